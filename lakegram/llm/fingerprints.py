@@ -6,51 +6,37 @@ the lowest bid is the text's sample, identified by (word, t). Two texts agree in
 generalised Jaccard similarity, sum of minima over sum of maxima of the weights, so the share of samples that
 agree estimates it.
 
-The gamma draws come from tables of 4,096 quantiles, made from the distribution by a rule; b has 32 bits, so bids hardly
-tie. Bid and identity are packed into one long, which keeps all samples in one hash aggregation with
+The gamma draws are -ln(u v) of uniform u and v taken from the bits of two hashes. Bid and identity are packed into one long,
+which keeps all samples in one hash aggregation with
 long buffers. A text's rows stay in the task that its key is dealt to: counting words and taking minima need no further
 exchange.
 """
 
 from __future__ import annotations
 
-import math
-from functools import lru_cache
-
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from lakegram.llm.common import WORD, cut
 
-SAMPLES = 64
-QUANTILES = 4096
+SAMPLES = 32
 NULL_KEY = -(2**63)
 
 
-@lru_cache
-def gamma2_quantiles(n: int = QUANTILES) -> list[float]:
-    """Quantiles of Gamma(2, 1) at (i + 0.5)/n, by bisection of 1 - (1 + x) e^-x."""
-    out = []
-    for i in range(n):
-        p, lo, hi = (i + 0.5) / n, 0.0, 40.0
-        for _ in range(60):
-            mid = (lo + hi) / 2
-            if 1 - (1 + mid) * math.exp(-mid) < p:
-                lo = mid
-            else:
-                hi = mid
-        out.append((lo + hi) / 2)
-    return out
+def _uniform(h: Column, shift: int, bits: int) -> Column:
+    """Bits of a hash as a number in (0, 1)."""
+    part = F.shiftrightunsigned(h, shift) if shift else h
+    return (part.bitwiseAND(F.lit(2**bits - 1)).cast("double") + F.lit(0.5)) * F.lit(2.0**-bits)
 
 
-def bid(term: Column, log_weight: Column, j: Column, tables: tuple[Column, Column]) -> Column:
+def bid(term: Column, log_weight: Column, j: Column) -> Column:
     """A term's bid in sample j, packed: 39 bits of the bid above 24 bits of its identity."""
-    h = F.xxhash64(term, j)
-    r = F.get(tables[0], h.bitwiseAND(F.lit(QUANTILES - 1)).cast("int"))
-    ln_c = F.get(tables[1], F.shiftright(h, 12).bitwiseAND(F.lit(QUANTILES - 1)).cast("int"))
-    b = F.shiftright(h, 24).bitwiseAND(F.lit(2**32 - 1)) * F.lit(2.0**-32)
+    h1, h2 = F.xxhash64(term, j), F.xxhash64(term, j, F.lit(1))
+    r = -F.ln(_uniform(h1, 0, 24) * _uniform(h1, 24, 24))
+    ln_c = F.ln(-F.ln(_uniform(h2, 0, 31) * _uniform(h2, 31, 31)))
+    b = _uniform(h1, 48, 16)
     t = F.floor(log_weight / r + b)
-    value = ((ln_c - r * (t - b + F.lit(1.0)) + F.lit(40.0)) * F.lit(2.0**33)).cast("long")
+    value = ((ln_c - r * (t - b + F.lit(1.0)) + F.lit(80.0)) * F.lit(2.0**32)).cast("long")
     return F.shiftleft(value, 24).bitwiseOR(F.xxhash64(term, t).bitwiseAND(F.lit(2**24 - 1)))
 
 
@@ -65,13 +51,11 @@ def fingerprints(texts: DataFrame, keys: list[str], text_col: str, name: str, sa
     """
     words = texts.select(*keys, F.explode(F.split(F.col(text_col), r"[\x20\x09-\x0D]+")).alias("word"))
     counts = words.where("word != ''").select(*keys, F.xxhash64("word").alias("term")).groupBy(*keys, "term").agg(F.count(F.lit(1)).alias("n"))
-    q = gamma2_quantiles()
-    tables = (F.lit(q), F.lit([math.log(x) for x in q]))
     blocks = range(samples // WIDTH)
     weighted = counts.select(*keys, "term", F.ln(F.col("n").cast("double")).alias("lw"))
     spread = weighted.withColumn("block", F.explode(F.array(*[F.lit(b) for b in blocks])))
     sampled = spread.groupBy(*keys, "block").agg(
-        *[F.min(bid(F.col("term"), F.col("lw"), F.col("block") * WIDTH + i, tables)).alias(f"m{i}") for i in range(WIDTH)])
+        *[F.min(bid(F.col("term"), F.col("lw"), F.col("block") * WIDTH + i)).alias(f"m{i}") for i in range(WIDTH)])
 
     def packed(four: list[int]) -> Column:
         out = F.lit(0).cast("long")
