@@ -70,14 +70,14 @@ def join_sketches(a: DataFrame, b: DataFrame) -> DataFrame:
     r = b.select("token", F.col("n").alias("bn"), F.col("lin").alias("bl"), F.col("quad").alias("bq"))
     scaled = lambda arr, n: F.transform(arr, lambda x: x * n)
     return a.join(r, "token").select(
-        "token", (F.col("n") * F.col("bn")).alias("n"), scaled(F.col("lin"), F.col("bn")).alias("lin_a"), scaled(F.col("bl"), F.col("n")).alias("lin_b"),
+        "token", (F.col("n") * F.col("bn")).alias("pairs"), scaled(F.col("lin"), F.col("bn")).alias("lin_a"), scaled(F.col("bl"), F.col("n")).alias("lin_b"),
         scaled(F.col("quad"), F.col("bn")).alias("quad_a"), scaled(F.col("bq"), F.col("n")).alias("quad_b"),
-        F.flatten(F.transform("lin", lambda x: F.transform("bl", lambda y: x * y))).alias("cross"))
+        F.flatten(F.transform("lin", lambda x: F.transform("bl", lambda y: x * y))).alias("cross")).withColumnRenamed("pairs", "n")
 
 
 def token_major(z: DataFrame, qs: DataFrame, order: list[str], classes: list | None = None) -> DataFrame:
     """(n, idx, val[, k]): per token the weights (one, or one per class) and its candidates' standardised values, sparse."""
-    number = F.create_map(*[x for i, c in enumerate(order) for x in (F.lit(c), F.lit(i))]) if len(order) <= 4000 else None
+    number = F.create_map(*[x for i, c in enumerate(order) for x in (F.lit(c), F.lit(i))]) if 0 < len(order) <= 4000 else None
     spark = z.sparkSession
     if number is not None:
         d = z.select("token", number[F.col("cand_id")].alias("i"), "z")

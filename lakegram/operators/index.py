@@ -1,7 +1,8 @@
 """The sketch index: per (table, key column, token) a moment sketch, with a catalogue of what its positions mean.
 
-Postings are the plain columns token, table_id, key_col_id; retrieval reads these only. Files are partitioned by a
-bucket of the token, so a token's entries of all tables lie together and a touched bucket can be rewritten alone.
+Postings are the plain columns token, table_id, key_col_id; retrieval reads these only. Each key column has its own folder, so
+tables are written at the same time, dropped and excluded by partition; inside, files are partitioned by a bucket of
+the token, which a touched token's rewrite is confined to.
 """
 
 from __future__ import annotations
@@ -63,7 +64,7 @@ def table_sketches(df: DataFrame, table_id: int, name: str, opts: IndexOptions)
         for pos, c in enumerate(cols):
             agg, _, src = c.partition("_")
             features.append(Feature(table_id, name, kid, key, pos, f"{name}.{key}.{c}", src, agg))
-        frames.append(moment_sketch(wide, cols, opts.store_cross).withColumn("table_id", F.lit(table_id)).withColumn("key_col_id", F.lit(kid)))
+        frames.append(moment_sketch(wide, cols, opts.store_cross))
     return frames, features
 
 
@@ -71,9 +72,10 @@ def bucket(token, buckets: int):
     return F.pmod(F.xxhash64(token), F.lit(buckets)).cast("int")
 
 
-def write_entries(frames: list[DataFrame], path: str, buckets: int, mode: str = "append") -> None:
-    for f in frames:
-        f.withColumn("bucket", bucket("token", buckets)).repartition("bucket").sortWithinPartitions("bucket", "token").write.mode(mode).partitionBy("bucket", "table_id", "key_col_id").parquet(f"{path}/entries")
+def write_entries(frames: list[DataFrame], table_id: int, path: str, buckets: int, mode: str = "overwrite") -> None:
+    for kid, f in enumerate(frames):
+        f.withColumn("bucket", bucket("token", buckets)).repartition("bucket").sortWithinPartitions("bucket", "token").write.mode(mode).partitionBy("bucket").parquet(
+            f"{path}/entries/table_id={table_id}/key_col_id={kid}")
 
 
 class SketchIndex:
@@ -111,7 +113,7 @@ def build_index(spark: SparkSession, lake, path: str, opts: IndexOptions | None
 
     def one(name: str) -> list[Feature]:
         frames, features = table_sketches(lake.table(name), lake.id_of(name), name, opts)
-        write_entries(frames, path, opts.buckets)
+        write_entries(frames, lake.id_of(name), path, opts.buckets)
         return features
 
     with ThreadPoolExecutor(threads) as pool:
