@@ -15,6 +15,7 @@ from __future__ import annotations
 import hashlib
 import re
 from collections.abc import Iterator
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
@@ -62,23 +63,26 @@ def _jumps(nodes: DataFrame) -> tuple[DataFrame, list[DataFrame]]:
     linked = nodes.join(known.select(F.col("tree").alias("k_tree"), F.col("node").alias("k_node")),
                         (F.col("tree") == F.col("k_tree")) & (F.col("parent") == F.col("k_node")) & (F.col("parent") != F.col("node")), "left")
     level = cut(linked.select("tree", "node", F.col("k_node").alias("up"), F.col("score").alias("total"), F.lit(1).cast("long").alias("steps")), "chat-up")
-    tables = []
+    most = level.count().bit_length() + 1  # jumps double, so no path that ends takes more rounds
+    done, active, tables = [level.where("up is null")], level.where("up is not null"), []
     while True:
-        tables.append(level.select("tree", "node", "up").where("up is not null"))
-        if tables[-1].isEmpty():
-            return level.select("tree", "node", F.col("steps").alias("depth"), F.col("total").alias("path_score")), tables
-        if len(tables) > 62:
-            raise AssertionError("cycles are cut before")
-        far = level.select(F.col("tree").alias("f_tree"), F.col("node").alias("f_node"), F.col("up").alias("f_up"), F.col("total").alias("f_total"), F.col("steps").alias("f_steps"))
-        level = cut(
-            level.join(far, (F.col("tree") == F.col("f_tree")) & (F.col("up") == F.col("f_node")), "left").select(
-                "tree", "node", F.col("f_up").alias("up"), (F.col("total") + F.coalesce("f_total", F.lit(0.0))).alias("total"),
-                (F.col("steps") + F.coalesce("f_steps", F.lit(0))).alias("steps")), "chat-up")
-        if len(tables) == 40:  # deeper than any table has rows: what is left walks in a cycle, so each such message becomes a root
-            loops = level.where("up is not null").select(F.col("tree").alias("c_tree"), F.col("node").alias("c_node"))
+        tables.append(active.select("tree", "node", "up"))
+        if active.isEmpty():
+            rows = reduce(DataFrame.unionByName, done)
+            return rows.select("tree", "node", F.col("steps").alias("depth"), F.col("total").alias("path_score")), tables
+        if len(tables) > most:  # what is left walks in a cycle, so each such message becomes a root
+            loops = active.select(F.col("tree").alias("c_tree"), F.col("node").alias("c_node"))
             free = nodes.join(loops, (F.col("tree") == F.col("c_tree")) & (F.col("node") == F.col("c_node")), "left").withColumn(
                 "parent", F.when(F.col("c_node").isNull(), F.col("parent"))).drop("c_tree", "c_node")
             return _jumps(cut(free, "chat-free"))
+        far = reduce(DataFrame.unionByName, [*done, active]).select(
+            F.col("tree").alias("f_tree"), F.col("node").alias("f_node"), F.col("up").alias("f_up"), F.col("total").alias("f_total"), F.col("steps").alias("f_steps"))
+        # only messages whose jump has not passed their root go on, so long threads cost their own length
+        level = cut(
+            active.join(far, (F.col("tree") == F.col("f_tree")) & (F.col("up") == F.col("f_node"))).select(
+                "tree", "node", F.col("f_up").alias("up"), (F.col("total") + F.col("f_total")).alias("total"), (F.col("steps") + F.col("f_steps")).alias("steps")), "chat-up")
+        done.append(level.where("up is null"))
+        active = level.where("up is not null")
 
 
 def best_paths(nodes: DataFrame, per_tree: int = 1) -> DataFrame:
