@@ -182,7 +182,7 @@ def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path
         tok = ChunkTokens(path, frozenset(), ids=True)
         for b in batches:
             out = []
-            for i, chunks in zip(b["doc_id"], tok.batch(b["text"].tolist())):
+            for i, chunks in zip(b["doc_id"], tok.batch(b["text"])):
                 ids = b"".join(chunks) + end
                 for p, at in enumerate(range(0, len(ids), 4 * capacity)):
                     part = ids[at : at + 4 * capacity]

@@ -11,7 +11,8 @@ remembered up to a fixed number.
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from itertools import islice
 
 import numpy as np
 import pandas as pd
@@ -20,10 +21,11 @@ from pyspark.sql import functions as F
 
 from lakegram.llm.common import documents
 
-#: The tokenizer's pre-token rule for printable ASCII, lower-cased (fixed values: the English clitics).
-PRE_TOKEN = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\sa-z0-9]+")
-PLAIN = re.compile(rb"[\x21-\x7e]+")
-REMEMBER = 500_000
+#: The tokenizer's pre-token rule for lower-cased ASCII and Latin-1 letters (fixed values: the English clitics).
+PRE_TOKEN = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^\sa-z0-9ß-öø-ÿ]+")
+#: UTF-8 of printable ASCII and Latin-1 letters: composed already, lower-cased one by one, and in the rule above.
+PLAIN = re.compile(rb"(?:[\x21-\x7e]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+")
+REMEMBER = 400_000
 
 
 def default_path(name: str = "word_bpe_49k.json") -> str:
@@ -41,6 +43,17 @@ def prove_whole_tokens(path: str) -> frozenset[str]:
     return frozenset(v for v, e in zip(ends, tok.encode_batch(ends, add_special_tokens=False)) if len(e.ids) == 1)
 
 
+def byte_symbols() -> dict[int, str]:
+    """Letter -> the symbols that a byte-level model has for its UTF-8 bytes.
+
+    Printable Latin-1 bytes stand for themselves and the others, in order, for the characters from 256 on.
+    """
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in own]
+    symbol = {b: chr(b) for b in own} | {b: chr(256 + i) for i, b in enumerate(rest)}
+    return {c: "".join(symbol[b] for b in chr(c).encode()) for c in range(0xDF, 0x100)}
+
+
 class ChunkTokens:
     """Counts (or ids) of white-space chunks, remembered; ``whole`` is the proven shortcut set."""
 
@@ -48,55 +61,66 @@ class ChunkTokens:
         from tokenizers import Tokenizer
 
         self.tok, self.whole, self.ids, self.known = Tokenizer.from_file(path), whole, ids, {}
+        self.model, self.symbols = self.tok.model, byte_symbols()
+
+    def _merge(self, piece: str):
+        """A plain pre-token by the model alone: what the library does with it after splitting."""
+        found = self.model.tokenize(piece if piece.isascii() else piece.translate(self.symbols))
+        return np.asarray([t.id for t in found], "<u4").tobytes() if self.ids else len(found)
 
     def _library(self, pieces: list[str]) -> list:
-        found = self.tok.encode_batch(pieces, add_special_tokens=False)
-        if self.ids:
-            return [np.asarray(e.ids, "<u4").tobytes() for e in found]
-        return [len(e.ids) for e in found]
+        """Counts or ids of pieces, each on its own; one call per 50,000, as calls cost more than short words."""
+        out = []
+        for at in range(0, len(pieces), 50_000):
+            part = pieces[at : at + 50_000]
+            e = self.tok.encode(part, is_pretokenized=True, add_special_tokens=False)
+            n = np.bincount(np.asarray(e.word_ids, np.int64), minlength=len(part)).tolist()
+            if self.ids:
+                raw, end = np.asarray(e.ids, "<u4").tobytes(), 0
+                for k in n:
+                    out.append(raw[end : end + 4 * k])
+                    end += 4 * k
+            else:
+                out += n
+        return out
 
     def learn(self, chunks: set[bytes]) -> None:
-        """Resolve chunks that are not remembered: shortcut, then the library for what is left, in one batch."""
-        if len(self.known) + len(chunks) > REMEMBER:
-            self.known.clear()
-        hard: dict[str, list] = {}
-        split: dict[bytes, list[str]] = {}
+        """Resolve chunks: the shortcut, the model for other plain pre-tokens, the library for the rest."""
+        merged: dict[str, object] = {}
+        other = []
         for c in chunks:
             if PLAIN.fullmatch(c) and b"<|" not in c:
-                parts = PRE_TOKEN.findall(c.decode().lower())
-                split[c] = parts
-                for p in parts:
-                    if self.ids or p not in self.whole:
-                        hard[p] = None
-            else:
-                text = c.decode()
-                split[c] = [text]
-                hard[text] = None
-        for piece, r in zip(hard, self._library(list(hard))):
-            hard[piece] = r
-        for c, parts in split.items():
-            if self.ids:
-                self.known[c] = b"".join(hard[p] for p in parts)
+                out = []
+                for p in PRE_TOKEN.findall(c.decode().lower()):
+                    r = merged.get(p)
+                    if r is None:
+                        r = merged[p] = 1 if not self.ids and p in self.whole else self._merge(p)
+                    out.append(r)
+                self.known[c] = b"".join(out) if self.ids else sum(out)
             else:
-                self.known[c] = sum(hard[p] if p in hard else 1 for p in parts)
-
-    def batch(self, texts: list[str]) -> Iterator[list]:
-        """For each text the results of its chunks, in order."""
-        split = [t.encode().split() for t in texts]
-        at = 0
-        while at < len(split):  # learn for about a million chunks at a time, so memory is bounded
-            upto, n = at, 0
-            while upto < len(split) and (n == 0 or n + len(split[upto]) <= 1_000_000):
-                n += len(split[upto])
-                upto += 1
-            new = set().union(*split[at:upto]).difference(self.known)
-            if new:
-                self.learn(new)
-                if any(c not in self.known for t in split[at:upto] for c in t):  # the memory was emptied
-                    self.learn(set().union(*split[at:upto]))
-            for t in split[at:upto]:
-                yield list(map(self.known.__getitem__, t))
-            at = upto
+                other.append(c)
+        for c, r in zip(other, self._library([c.decode() for c in other])):
+            self.known[c] = r
+
+    def batch(self, texts: Iterable[str], at_once: int = 200_000) -> Iterator[list]:
+        """For each text the results of its chunks, in order; chunks are split for about ``at_once`` at a time."""
+        held: list[list[bytes]] = []
+        n = 0
+        for t in texts:
+            held.append(t.encode().split())
+            n += len(held[-1])
+            if n >= at_once:
+                yield from self._resolve(held)
+                held, n = [], 0
+        yield from self._resolve(held)
+
+    def _resolve(self, held: list[list[bytes]]) -> Iterator[list]:
+        every = set().union(*held) if held else set()
+        if len(self.known) + len(every) > REMEMBER:  # the first half holds the frequent ones
+            self.known = dict(islice(self.known.items(), REMEMBER // 2))
+        self.learn(every.difference(self.known))
+        for chunks in held:
+            yield list(map(self.known.__getitem__, chunks))
 
 
 def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None, limit: int = 2048) -> DataFrame:
@@ -112,7 +136,7 @@ def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         tok = ChunkTokens(path, whole)
         for b in batches:
-            n = [sum(x) for x in tok.batch(b["text"].tolist())]
+            n = [sum(x) for x in tok.batch(b["text"])]
             yield pd.DataFrame({"doc_id": b["doc_id"], "n_bytes": [len(t.encode()) for t in b["text"]], "n_tokens": n})
 
     out = d.mapInPandas(run, f"doc_id {d.schema['doc_id'].dataType.simpleString()}, n_bytes long, n_tokens long")
