@@ -11,11 +11,13 @@ remembered up to a fixed number.
 from __future__ import annotations
 
 import re
+import sys
+import types
 from collections.abc import Iterable, Iterator
-from itertools import islice
+from itertools import chain, islice
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,7 +27,7 @@ from lakegram.llm.common import documents
 PRE_TOKEN = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^\sa-z0-9ß-öø-ÿ]+")
 #: UTF-8 of printable ASCII and Latin-1 letters: composed already, lower-cased one by one, and in the rule above.
 PLAIN = re.compile(rb"(?:[\x21-\x7e]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+")
-REMEMBER = 400_000
+REMEMBER = 600_000
 
 
 def default_path(name: str = "word_bpe_49k.json") -> str:
@@ -54,19 +56,28 @@ def byte_symbols() -> dict[int, str]:
     return {c: "".join(symbol[b] for b in chr(c).encode()) for c in range(0xDF, 0x100)}
 
 
+def loaded(path: str):
+    """The tokenizer of a file, loaded once per process: it takes a second, and Spark reuses its Python workers."""
+    from tokenizers import Tokenizer
+
+    home = sys.modules.setdefault("lakegram_worker_memory", types.ModuleType("lakegram_worker_memory")).__dict__
+    if path not in home:
+        home[path] = Tokenizer.from_file(path)
+    return home[path]
+
+
 class ChunkTokens:
     """Counts (or ids) of white-space chunks, remembered; ``whole`` is the proven shortcut set."""
 
     def __init__(self, path: str, whole: frozenset[str], ids: bool = False):
-        from tokenizers import Tokenizer
-
-        self.tok, self.whole, self.ids, self.known = Tokenizer.from_file(path), whole, ids, {}
+        self.tok, self.whole, self.ids, self.known = loaded(path), whole, ids, {}
         self.model, self.symbols = self.tok.model, byte_symbols()
+        self.packed = [i.to_bytes(4, "little") for i in range(self.tok.get_vocab_size())]
 
     def _merge(self, piece: str):
         """A plain pre-token by the model alone: what the library does with it after splitting."""
         found = self.model.tokenize(piece if piece.isascii() else piece.translate(self.symbols))
-        return np.asarray([t.id for t in found], "<u4").tobytes() if self.ids else len(found)
+        return b"".join([self.packed[t.id] for t in found]) if self.ids else len(found)
 
     def _library(self, pieces: list[str]) -> list:
         """Counts or ids of pieces, each on its own; one call per 50,000, as calls cost more than short words."""
@@ -87,27 +98,33 @@ class ChunkTokens:
     def learn(self, chunks: set[bytes]) -> None:
         """Resolve chunks: the shortcut, the model for other plain pre-tokens, the library for the rest."""
         merged: dict[str, object] = {}
-        other = []
+        known, ids, other = self.known, self.ids, []
+
+        def piece(p: str):
+            r = merged.get(p)
+            if r is None:
+                r = merged[p] = 1 if not ids and p in self.whole else self._merge(p)
+            return r
+
         for c in chunks:
-            if PLAIN.fullmatch(c) and b"<|" not in c:
-                out = []
-                for p in PRE_TOKEN.findall(c.decode().lower()):
-                    r = merged.get(p)
-                    if r is None:
-                        r = merged[p] = 1 if not self.ids and p in self.whole else self._merge(p)
-                    out.append(r)
-                self.known[c] = b"".join(out) if self.ids else sum(out)
+            if c.isalpha():  # ASCII letters: one pre-token
+                known[c] = piece(c.decode().lower())
+            elif c[:-1].isalpha() and c[-1:] in b".,":  # a word and a symbol run
+                known[c] = piece(c[:-1].decode().lower()) + piece(c[-1:].decode())
+            elif PLAIN.fullmatch(c) and b"<|" not in c:
+                out = [piece(p) for p in PRE_TOKEN.findall(c.decode().lower())]
+                known[c] = b"".join(out) if ids else sum(out)
             else:
                 other.append(c)
         for c, r in zip(other, self._library([c.decode() for c in other])):
             self.known[c] = r
 
-    def batch(self, texts: Iterable[str], at_once: int = 200_000) -> Iterator[list]:
-        """For each text the results of its chunks, in order; chunks are split for about ``at_once`` at a time."""
+    def batch(self, texts: Iterable[bytes], at_once: int = 200_000) -> Iterator[list]:
+        """For each UTF-8 text the results of its chunks, in order; chunks are split for about ``at_once`` at a time."""
         held: list[list[bytes]] = []
         n = 0
         for t in texts:
-            held.append(t.encode().split())
+            held.append(t.split())
             n += len(held[-1])
             if n >= at_once:
                 yield from self._resolve(held)
@@ -115,12 +132,20 @@ class ChunkTokens:
         yield from self._resolve(held)
 
     def _resolve(self, held: list[list[bytes]]) -> Iterator[list]:
-        every = set().union(*held) if held else set()
-        if len(self.known) + len(every) > REMEMBER:  # the first half holds the frequent ones
-            self.known = dict(islice(self.known.items(), REMEMBER // 2))
-        self.learn(every.difference(self.known))
-        for chunks in held:
-            yield list(map(self.known.__getitem__, chunks))
+        chunks = list(chain.from_iterable(held))
+        found = list(map(self.known.get, chunks))
+        if gaps := [i for i, r in enumerate(found) if r is None]:
+            new = {chunks[i] for i in gaps}
+            if len(self.known) + len(new) > REMEMBER:  # the first half holds the frequent ones
+                for c in list(islice(self.known, REMEMBER // 2, None)):
+                    del self.known[c]
+            self.learn(new)
+            for i in gaps:
+                found[i] = self.known[chunks[i]]
+        at = 0
+        for part in held:
+            yield found[at : at + len(part)]
+            at += len(part)
 
 
 def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None, limit: int = 2048) -> DataFrame:
@@ -133,11 +158,12 @@ def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     whole = prove_whole_tokens(path)
     d = documents(docs, id_col, text_col)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tok = ChunkTokens(path, whole)
         for b in batches:
-            n = [sum(x) for x in tok.batch(b["text"])]
-            yield pd.DataFrame({"doc_id": b["doc_id"], "n_bytes": [len(t.encode()) for t in b["text"]], "n_tokens": n})
+            texts = b.column(1).cast(pa.large_binary()).to_pylist()
+            n = [sum(x) for x in tok.batch(texts)]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(list(map(len, texts)), pa.int64()), pa.array(n, pa.int64())], ["doc_id", "n_bytes", "n_tokens"])
 
-    out = d.mapInPandas(run, f"doc_id {d.schema['doc_id'].dataType.simpleString()}, n_bytes long, n_tokens long")
+    out = d.mapInArrow(run, f"doc_id {d.schema['doc_id'].dataType.simpleString()}, n_bytes long, n_tokens long")
     return out.withColumn("over_limit", F.col("n_tokens") > limit)

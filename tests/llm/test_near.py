@@ -128,3 +128,9 @@ def test_edited_likeness_of_nothing_and_of_one(spark, empty):
     assert fingerprints.edited_likeness(empty).count() == 0
     one = fingerprints.edited_likeness(spark.createDataFrame([(1, "a b c d e f")], "doc_id long, text string")).first()
     assert one["near_next"] == 1
+
+
+def test_rows_without_id_are_kept(docs):
+    n = docs.distinct().count()
+    assert simhash.near_duplicates(docs).count() == n
+    assert fingerprints.edited_likeness(docs).count() == n

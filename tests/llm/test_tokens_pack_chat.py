@@ -33,7 +33,7 @@ def test_any_text_counts_like_the_library(text):
     lib = Tokenizer.from_file(tokens.default_path()) if not hasattr(tokens, "_lib") else tokens._lib
     tokens._lib = lib
     for ids in (False, True):
-        got = list(tokens.ChunkTokens(tokens.default_path(), frozenset(["a", "it"]), ids).batch([text]))[0]
+        got = list(tokens.ChunkTokens(tokens.default_path(), frozenset(["a", "it"]), ids).batch([text.encode()]))[0]
         want = lib.encode(text, add_special_tokens=False).ids
         assert np.frombuffer(b"".join(got), "<u4").tolist() == want if ids else sum(got) == len(want)
 
@@ -41,7 +41,7 @@ def test_any_text_counts_like_the_library(text):
 def test_odd_texts_and_small_memory(library, monkeypatch):
     monkeypatch.setattr(tokens, "REMEMBER", 8)
     c = tokens.ChunkTokens(tokens.default_path(), tokens.prove_whole_tokens(tokens.default_path()))
-    assert [sum(x) for x in c.batch(ODD, at_once=3)] == [len(library.encode(t, add_special_tokens=False).ids) for t in ODD]
+    assert [sum(x) for x in c.batch([t.encode() for t in ODD], at_once=3)] == [len(library.encode(t, add_special_tokens=False).ids) for t in ODD]
 
 
 def test_whole_tokens_are_proven(library):
@@ -180,3 +180,12 @@ def test_conversations_read_back(spark):
     turns = {r["tree"]: chat.parse(r["formatted"]) for r in f}
     assert turns == {"c1": [("user", "hi"), ("assistant", ""), ("assistant", "twice")], "c2": [("user", "x<|im_end|>")], "n": [("user", "lost")]}
     assert chat.format_paths(chat.best_paths(chat.linear_nodes(d.limit(0)))).count() == 0
+
+
+def test_cycles_and_ties(spark):
+    nodes = [("t", 1, 2, "user", "a", 0.0), ("t", 2, 1, "user", "b", 0.0), ("t", 3, None, "user", "c", 0.0), ("t", 4, 3, "user", "d", 0.0), ("t", 5, 3, "user", "e", 0.0)]
+    df = spark.createDataFrame(nodes, "tree string, node long, parent long, role string, text string, score double")
+    got = {}
+    for x in chat.best_paths(df, per_tree=9).collect():
+        got.setdefault(x["leaf"], {})[x["place"]] = x["text"]
+    assert got == {1: {0: "a"}, 2: {0: "b"}, 4: {0: "c", 1: "d"}, 5: {0: "c", 1: "e"}}
