@@ -84,11 +84,13 @@ class SketchIndex:
     def __init__(self, spark: SparkSession, path: str):
         self.spark, self.path = spark, path
         rows = spark.read.parquet(f"{path}/catalogue").orderBy("build", "table_id", "key_col_id", "pos").collect()
-        self.features = [Feature(**{k: r[k] for k in Feature.__dataclass_fields__}) for r in rows]
+        self.gone = _dropped(spark, path)
+        self.features = [Feature(**{k: r[k] for k in Feature.__dataclass_fields__}) for r in rows if r["table_id"] not in self.gone]
 
     @property
     def entries(self) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/entries")
+        e = self.spark.read.parquet(f"{self.path}/entries")
+        return e.where(~F.col("table_id").isin(self.gone)) if self.gone else e
 
     def postings(self) -> DataFrame:
         return self.entries.select("token", "table_id", "key_col_id")
@@ -100,6 +102,36 @@ class SketchIndex:
         return any(f.table == name for f in self.features)
 
 
+def _dropped(spark: SparkSession, path: str) -> list[int]:
+    try:
+        return sorted({r["table_id"] for r in spark.read.parquet(f"{path}/dropped").collect()})
+    except Exception as e:  # noqa: BLE001
+        if "PATH_NOT_FOUND" not in str(e):
+            raise
+        return []
+
+
+def drop_table(index: SketchIndex, name: str) -> SketchIndex:
+    """Take a table out: its id is noted, and its partitions are no longer read. Nothing is rewritten."""
+    ids = sorted({f.table_id for f in index.features if f.table == name})
+    if ids:
+        index.spark.createDataFrame([(i,) for i in ids], "table_id int").coalesce(1).write.mode("append").parquet(f"{index.path}/dropped")
+    return SketchIndex(index.spark, index.path)
+
+
+def rebase_table(spark: SparkSession, lake, path: str, name: str, opts: IndexOptions | None = None) -> SketchIndex:
+    """Rebuild a table's entries from all its rows, over the old ones."""
+    opts = opts or IndexOptions()
+    frames, _ = table_sketches(lake.table(name), lake.id_of(name), name, opts)
+    write_entries(frames, lake.id_of(name), path, opts.buckets)
+    return SketchIndex(spark, path)
+
+
+def write_bucketed(df: DataFrame, table: str, buckets: int = BUCKETS, by: str = "token") -> None:
+    """A bucketed and sorted catalogue table: joins by the token of two such tables need no exchange."""
+    df.write.mode("overwrite").bucketBy(buckets, by).sortBy(by).saveAsTable(table)
+
+
 def _write_catalogue(spark: SparkSession, features: list[Feature], path: str, build: int, mode: str) -> None:
     rows = [asdict(f) | {"build": build} for f in features]
     schema = "table_id int, table string, key_col_id int, key string, pos int, cand_id string, source_col string, agg string, power int, build int"

@@ -518,3 +518,50 @@ def augment_rowcount(spark, sf_dir):
     a = augment.augment_wide(o, "o_orderkey", line_features(spark, sf_dir), ["nz_flag"])
     counts = a.agg(F.count(F.lit(1)).alias("rows_after"), F.count_if(F.col("nz_flag").isNull()).alias("missing"))
     return counts.select(F.lit(o.count()).cast("long").alias("rows_before"), "rows_after", "missing")
+
+
+@query("trial_batches_orders", f"""{_sweep_sql(0)} SELECT s.i AS cand_id, round(((SELECT v FROM g0 WHERE i = 'y' AND j = 'y') - s.v * s.v / d.v) / n / power(1 - 2 / n, 2), 5) AS loss
+FROM g0 s JOIN g0 d ON d.i = s.i AND d.j = s.i, tot WHERE s.j = 'y' AND s.i <> 'y'""")
+def trial_batches_orders(spark, sf_dir):
+    """Every candidate's loss in the first round, scored in batches on the executors."""
+    from lakegram.functions import gso
+    from lakegram.plans import batches
+
+    p = _stats(spark, sf_dir)
+    scored = batches.evaluate_batches(batches.candidate_rows(spark, p, []), gso.empty(), p.n, p.yy)
+    return scored.select("cand_id", F.round("loss", 5).alias("loss"))
+
+
+@query("qr_slope_orders", f"{JOINED_SQL} SELECT round(regr_slope(y, x), 5) AS slope FROM j WHERE cand_id = 'max_price'")
+def qr_slope_orders(spark, sf_dir):
+    """Least squares by block QR of the rows: intercept and one feature."""
+    from lakegram.functions.solvers import qr_rows
+
+    y = revenue(spark, sf_dir)
+    j = augment.augment_wide(y, "o_orderkey", line_features(spark, sf_dir), ["max_price"]).withColumn("one", F.lit(1.0))
+    _, beta = qr_rows(j, ["one", "max_price"], "y")
+    return spark.createDataFrame([(float(beta[1]),)], "slope double").select(F.round("slope", 5).alias("slope"))
+
+
+@query("udaf_gram_orders", f"{JOINED_SQL} SELECT cand_id, round(avg(x * y) / 1000000, 5) AS xy FROM j GROUP BY 1")
+def udaf_gram_orders(spark, sf_dir):
+    """Query-candidate products by a grouped pandas aggregate."""
+    from lakegram.functions.udfs import udaf_gram
+
+    y = revenue(spark, sf_dir).select(profile.to_token("o_orderkey").alias("token"), (F.col("y") / 1e6).alias("y"))
+    j = line_pool(spark, sf_dir).join(y, "token")
+    g = j.groupBy("cand_id").agg(udaf_gram()(F.lit(1.0), F.col("x"), F.col("y")).alias("v"))
+    return g.join(j.groupBy("cand_id").count(), "cand_id").select("cand_id", F.round(F.col("v") / F.col("count"), 5).alias("xy"))
+
+
+@query("bucketed_join_tokens", "SELECT count(*) AS matched FROM customer JOIN (SELECT DISTINCT o_custkey FROM orders) ON o_custkey = c_custkey")
+def bucketed_join_tokens(spark, sf_dir):
+    """Overlap of two bucketed token tables; the join needs no exchange."""
+    import uuid
+
+    from lakegram.operators.index import write_bucketed
+
+    tag = uuid.uuid4().hex[:8]
+    for name, table, key in (("a", "customer", "c_custkey"), ("b", "orders", "o_custkey")):
+        write_bucketed(retrieve.query_tokens(load(spark, sf_dir, table), key), f"lg_tokens_{name}_{tag}", 4)
+    return spark.table(f"lg_tokens_a_{tag}").join(spark.table(f"lg_tokens_b_{tag}").hint("merge"), "token").agg(F.count(F.lit(1)).alias("matched"))

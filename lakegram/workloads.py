@@ -7,6 +7,11 @@ root and finds it again. Targets that are raw columns are negative controls, der
 from __future__ import annotations
 
 import hashlib
+import json
+import os
+import resource
+import subprocess
+import sys
 import tempfile
 import time
 from dataclasses import replace
@@ -118,28 +123,48 @@ def trace_report(wid: str, spark: SparkSession, sf_dir: str, **kw) -> DataFrame:
     return _frame(spark, [{"query": wid, "round": x[0], "cand_id": x[1], "loss": float(x[2]), "gain": float(x[3])} for x in r.trace.rows], "query string, round int, cand_id string, loss double, gain double")
 
 
-def accuracy_report(spark: SparkSession, sf_dir: str, wids=("W1", "W3", "W8", "W11"), regimes=("key",), models=("forest",), folds: int = 3) -> DataFrame:
-    """Held-out loss with and without augmentation, by regime and model (H1, H2)."""
+#: Base columns of the queries' own tables: (table, key, numeric, categorical).
+BASE = {"W1": ("orders", "o_orderkey", [], ["o_orderstatus", "o_orderpriority"]), "W11": ("orders", "o_orderkey", [], ["o_orderstatus", "o_orderpriority"]),
+        "W3": ("customer", "c_custkey", ["c_acctbal"], ["c_mktsegment"])}
+
+
+def with_regime(wid: str, spark: SparkSession, sf_dir: str, q: DataFrame, spec: d.QuerySpec, regime: str) -> tuple[DataFrame, list[str]]:
+    """The query with its base columns in a regime: none, categoricals as dummies, or also numerics in four dummy-coded bins."""
+    if regime == "key" or wid not in BASE:
+        return q, [c for c in spec.features if regime != "key"]
+    table, key, numeric, categorical = BASE[wid]
+    own = L.load(spark, sf_dir, table).select(F.col(key).alias("__k"), *numeric, *categorical)
+    wide = q.join(own, F.col(spec.key) == F.col("__k"), "left").drop("__k")
+    out, cols = relational.apply_regime(wide, spec.key, spec.target, numeric, categorical, regime)
+    names = [f"b{i}" for i in range(len(cols))]
+    return out.toDF(spec.key, spec.target, *names), names
+
+
+def accuracy_report(spark: SparkSession, sf_dir: str, wids=("W1", "W3", "W8", "W11"), regimes=("key", "categorical", "binned"), models=("forest",), folds: int = 3) -> DataFrame:
+    """Held-out loss with and without augmentation, by regime and model."""
     rows = []
     for wid in wids:
-        began = time.time()
-        r, q, spec, _ = discover_one(wid, spark, sf_dir)
-        took = time.time() - began
-        names = [f"f{i}" for i in range(len(r.selected))]
-        table = r.augmented.toDF(*[c for c in q.columns], *names).cache()
+        q0, spec0, lake = query_table(wid, spark, sf_dir)
+        _, index = index_for(spark, sf_dir, **lake)
         for regime in regimes:
-            base_cols = spec.features if regime != "key" else []
+            q, cols = with_regime(wid, spark, sf_dir, q0, spec0, regime)
+            spec = replace(spec0, features=cols)
+            began = time.time()
+            r = d.discover(q, spec, index, config(spec))
+            took = time.time() - began
+            names = [f"f{i}" for i in range(len(r.selected))]
+            table = r.augmented.toDF(*q.columns, *names).cache()
             for model in models:
-                b = cv_loss(table, spec, base_cols, model, folds)
-                a = cv_loss(table, spec, [*base_cols, *names], model, folds)
+                b = cv_loss(table, spec, cols, model, folds)
+                a = cv_loss(table, spec, [*cols, *names], model, folds)
                 rows.append({"method": "OURS", "query": wid, "regime": regime, "model": model, "metric": "rmse" if spec.task == "regression" else "1-f1", "base": float(b), "augmented": float(a),
                              "delta_pct": float((b - a) / b * 100 if b else 0.0), "seconds": took})
-        table.unpersist()
+            table.unpersist()
     return _frame(spark, rows, evaluate.EVAL_SCHEMA)
 
 
 def rival_report(spark: SparkSession, sf_dir: str, wid: str = "W1", folds: int = 3) -> DataFrame:
-    """Tab-3-like comparison on one query: every augmenter with the same candidates from the order lines."""
+    """All augmenters on one query, with the same candidates from the order lines."""
     from lakegram.queries.core import NAMES, line_features
 
     q, spec, _ = query_table(wid, spark, sf_dir)
@@ -341,12 +366,40 @@ def overlap_stress(spark: SparkSession, sf_dir: str, n_tables: int = 20) -> Data
     return retrieve.overlap_topk(relational.union_parts(parts), retrieve.query_tokens(q, "o_orderkey"), 5)
 
 
+def parallel_scaling(spark: SparkSession, sf_dir: str, cores=(1, 2, 4), wid: str = "W1") -> DataFrame:
+    """Seconds of one query in a session of its own per number of cores, and the share that is not task time."""
+    rows = []
+    for c in cores:
+        out = subprocess.run([sys.executable, "-m", "lakegram.workloads", wid, sf_dir, str(c)], capture_output=True, text=True, check=True, cwd=os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+        rows.append({"cores": c} | json.loads(out.stdout.strip().splitlines()[-1]))
+    return _frame(spark, rows, "cores int, seconds double, selection double, overhead_share double")
+
+
+def _one_session(wid: str, sf_dir: str, cores: str) -> dict:
+    """The measures of one run in a fresh local session."""
+    spark = SparkSession.builder.master(f"local[{cores}]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", cores).getOrCreate()
+    index_for(spark, sf_dir, **query_table(wid, spark, sf_dir)[2])
+    began = time.time()
+    r, *_ = discover_one(wid, spark, sf_dir)
+    total = time.time() - began
+    t0 = time.process_time()
+    selection.forward_select(_noise_pool(60), 10)
+    compute = time.process_time() - t0
+    spark.stop()
+    return {"seconds": total, "selection": r.seconds["selection"], "overhead_share": evaluate.overhead_share(r.seconds["selection"] + compute, compute)}
+
+
+def resource_report(index: SketchIndex) -> dict:
+    """Peak memory of this process in MB and bytes of the index."""
+    return {"peak_mb": resource.getrusage(resource.RUSAGE_SELF).ru_maxrss / 1024, "bytes": file_bytes(index.path)}
+
+
 WORKLOADS = {
     **{w: (lambda spark, sf_dir, w=w: trace_report(w, spark, sf_dir, **({"eps": "auto"} if w.startswith("W5") or w == "W9" else {}))) for w in ("W1", "W2", "W3", "W4", "W5", "W5b", "W6", "W7", "W8", "W9", "W10", "W11")},
     "W12": hidden_keys, "W13": leave_one_out, "W14": accuracy_report,
     "W15": lambda spark, sf_dir: evaluate.anytime_curve(accuracy_report(spark, sf_dir)),
     "W16": step_breakdown, "W17": lambda spark, sf_dir: offline_cost(spark, sf_dir, f"{_root(spark)}/offline-{time.time_ns()}"),
-    "W18": retrieval_engines, "W19": sweep_k, "W20": sweep_tau, "W21": lambda spark, sf_dir: incremental_vs_refit(spark),
+    "W18": retrieval_engines, "W19": sweep_k, "W20": sweep_tau, "W21": lambda spark, sf_dir: incremental_vs_refit(spark), "W22": parallel_scaling,
     "W23": lambda spark, sf_dir: maintenance(spark, sf_dir, f"{_root(spark)}/maintain-{time.time_ns()}"),
     "W24": powers, "W24square": lambda spark, sf_dir: powers(spark, sf_dir, "W24square"), "W25": forward_vs_backward, "W26": lambda spark, sf_dir: reuse_ablation(spark), "W27": aggregate_ablation, "W28": preprocess,
     "rivals": rival_report, "web_like": overlap_stress,
@@ -355,3 +408,7 @@ WORKLOADS = {
 
 def run(wid: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     return WORKLOADS[wid](spark, sf_dir)
+
+
+if __name__ == "__main__":
+    print(json.dumps(_one_session(*sys.argv[1:4])))

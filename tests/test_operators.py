@@ -245,3 +245,32 @@ def test_augment_missing_and_rowcount(spark):
     q = spark.createDataFrame([("p", 1), ("p", 2), ("x", 3), (None, 4)], "k string, i int")
     f = spark.createDataFrame([("p", 9.0)], "token string, v double")
     assert rows(augment.augment_wide(q, "k", f, ["v"]).select("i", "v"), "i") == [(1, 9.0), (2, 9.0), (3, None), (4, None)]
+
+
+def test_drop_rebase_and_buckets(spark, tmp_path):
+    from lakegram.operators.index import drop_table, rebase_table
+
+    cat = L.base(spark, SF, derived=False, noise=False)
+    cat.entries = [e for e in cat.entries if e.name in ("orders", "supplier")]
+    ix = build_index(spark, cat, str(tmp_path))
+    n = ix.entries.count()
+    assert rebase_table(spark, cat, str(tmp_path), "supplier").entries.count() == n
+    less = drop_table(ix, "supplier")
+    assert not less.is_indexed("supplier") and less.is_indexed("orders")
+    assert {r[0] for r in less.postings().select("table_id").distinct().collect()} == {cat.id_of("orders")}
+    assert core.bucketed_join_tokens(spark, SF).first()[0] > 0
+
+
+def test_batches_score_like_the_selector(spark):
+    from lakegram.functions import gso
+    from lakegram.functions.udfs import udf_score
+    from lakegram.plans import batches
+
+    p = core._stats(spark, SF)
+    t = selection.forward_select(p, 2)
+    first = p.names.index(t.selected[0])
+    basis = gso.append(gso.empty(), np.zeros(0), p.gamma[first] * (1 + 1e-6), p.S_c[first])
+    name, loss = batches.best_trial(batches.evaluate_batches(batches.candidate_rows(spark, p, [first]), basis, p.n, p.yy))
+    assert name == t.selected[1] and loss == pytest.approx(t.rows[1][2], rel=1e-6)
+    d = spark.createDataFrame([(2.0, 4.0), (1.0, 0.0)], "s double, g double")
+    assert [r[0] for r in d.select(udf_score()("s", "g")).collect()] == [1.0, None]

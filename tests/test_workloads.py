@@ -81,5 +81,5 @@ def test_measures(spark):
     assert evaluate.overhead_share(10, 4) == pytest.approx(0.6)
     e = spark.createDataFrame([("M", "q", "key", "forest", "rmse", 10.0, 5.0, 50.0, 2.0), ("M", "r", "key", "forest", "rmse", 1.0, 1.0, 0.0, 8.0)], evaluate.EVAL_SCHEMA)
     assert evaluate.mean_improvement(e).first()["mean_delta"] == 25 and evaluate.runtime_summary(e).first()["geo_mean"] == pytest.approx(4)
-    r = W.accuracy_report(spark, SF, wids=("W1",), folds=2).first()
-    assert r["delta_pct"] > 10
+    r = W.accuracy_report(spark, SF, wids=("W1",), regimes=("key", "categorical"), folds=2).collect()
+    assert [x["regime"] for x in r] == ["key", "categorical"] and all(x["delta_pct"] > 10 for x in r)
