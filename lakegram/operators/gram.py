@@ -75,16 +75,9 @@ def join_sketches(a: DataFrame, b: DataFrame) -> DataFrame:
         F.flatten(F.transform("lin", lambda x: F.transform("bl", lambda y: x * y))).alias("cross")).withColumnRenamed("pairs", "n")
 
 
-def token_major(z: DataFrame, qs: DataFrame, order: list[str], classes: list | None = None) -> DataFrame:
-    """(n, idx, val[, k]): per token the weights (one, or one per class) and its candidates' standardised values, sparse."""
-    number = F.create_map(*[x for i, c in enumerate(order) for x in (F.lit(c), F.lit(i))]) if 0 < len(order) <= 4000 else None
-    spark = z.sparkSession
-    if number is not None:
-        d = z.select("token", number[F.col("cand_id")].alias("i"), "z")
-    else:
-        ids = spark.createDataFrame([(c, i) for i, c in enumerate(order)], "cand_id string, i int")
-        d = z.join(ids, "cand_id").select("token", "i", "z")
-    rows = d.where("i is not null").groupBy("token").agg(F.collect_list("i").alias("idx"), F.collect_list("z").alias("val"))
+def token_major(z: DataFrame, qs: DataFrame) -> DataFrame:
+    """(cand_id, i, token, z) -> (token, idx, val, n): per token its weight and its candidates' standardised values, sparse."""
+    rows = z.groupBy("token").agg(F.collect_list("i").alias("idx"), F.collect_list("z").alias("val"))
     return rows.join(qs.select("token", "n"), "token")
 
 

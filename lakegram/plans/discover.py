@@ -98,8 +98,10 @@ def assemble(pool: DataFrame, q: DataFrame, spec: QuerySpec, n: int, keep: list[
     blk = {(r["i"], r["j"]): r["v"] for r in sketch.query_block(q.select(*cols), cols).collect()}
     sym = lambda a, b: blk.get((a, b), blk.get((b, a)))
     G_bb = np.array([[sym(a, b) for b in spec.features] for a in spec.features], float).reshape(len(spec.features), len(spec.features))
-    z = gram.standardize_long(pool, gram.candidate_moments(pool, qs, []))
-    block = gram.token_major(z, qs, names)
+    # the moments are on the driver already, one row per candidate: no second aggregation over the pool
+    stats = pool.sparkSession.createDataFrame([(c, i, float(a), float(b)) for i, (c, a, b) in enumerate(zip(names, mean, sd))], "cand_id string, i int, mean double, sd double")
+    z = pool.join(F.broadcast(stats), "cand_id").select("cand_id", "i", "token", ((F.col("x") - F.col("mean")) / F.col("sd")).alias("z"))
+    block = gram.token_major(z, qs)
     mass, shift = None, None
     if cls:
         qc = sketch.query_sketch(q, spec.key, spec.features, cls)
@@ -180,7 +182,8 @@ def discover(q: DataFrame, spec: QuerySpec, index: SketchIndex, cfg: DiscoveryCo
     hits = retrieve.overlap_topk(index.postings(), tokens, cfg.k, cfg.unit, cfg.exclude, cfg.min_overlap, cfg.min_coverage, n_tokens=n_tokens).collect()
     found = [(r["table_id"], r["key_col_id"]) for r in hits]
     lap("retrieval")
-    pool = retrieve.to_long(retrieve.fetch_sketches(index.entries, found, tokens, n_tokens), index.catalogue())
+    sketches = retrieve.fetch_sketches(index.entries, found, tokens, n_tokens).persist()  # read once, used by each step below
+    pool = retrieve.to_long(sketches, index.catalogue())
     scored = {r["cand_id"]: r["score"] for r in score_pool(pool, clean, spec, cfg.prune_measure).collect() if r["score"] is not None}
     tau = cfg.tau_cls if spec.task == "classification" else cfg.tau_reg
     keep = sorted(c for c, s in scored.items() if tau <= abs(s) <= (cfg.guard if spec.task == "regression" else 1.0))
@@ -202,4 +205,5 @@ def discover(q: DataFrame, spec: QuerySpec, index: SketchIndex, cfg: DiscoveryCo
     out = augment(q, spec.key, chosen, index.entries)
     lap("augmentation")
     tokens.unpersist()
+    sketches.unpersist()
     return DiscoveryResult(chosen, trace, out, seconds, {"retrieved": len(scored), "kept": len(stats.names), "selected": len(trace.picks), "tables": len(found)})

@@ -313,7 +313,8 @@ def _z_wide(spark, sf_dir):
 def mapinarrow_gram(spark, sf_dir):
     q, qs, z = _z_wide(spark, sf_dir)
     order = sorted(NAMES)
-    G = gram.pool_gram(gram.token_major(z, qs, order), len(order)) / q.count()
+    ids = spark.createDataFrame([(c, i) for i, c in enumerate(order)], "cand_id string, i int")
+    G = gram.pool_gram(gram.token_major(z.join(F.broadcast(ids), "cand_id"), qs), len(order)) / q.count()
     return spark.createDataFrame([(order[i], order[j], float(G[i, j])) for i in range(len(order)) for j in range(i, len(order))], "i string, j string, r double").withColumn("r", F.round("r", 5))
 
 
