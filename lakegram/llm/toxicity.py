@@ -5,7 +5,8 @@ trained on whole texts both would hold the same common words and their lengths w
 therefore holds what its own texts repeat and the other's do not: spans of words covered by character n-grams that
 mark its label. A text is cut into windows of whole words; each window is compressed with both dictionaries, and the
 difference of the two lengths is its evidence. How many windows reach each threshold, and the largest difference, go
-into a logistic calibration that is fitted on documents the dictionaries have not seen.
+into a logistic calibration. Dictionaries trained without a fold of the documents are calibrated on that fold, and the
+mean of the folds' scores counts.
 
 Training takes at most ``max_rows`` labelled rows of each label, in the order of a hash of the id.
 """
@@ -24,30 +25,32 @@ from pyspark.sql.functions import pandas_udf
 from lakegram.llm.common import documents
 
 WINDOW = 40
-GAPS = (2, 3, 4, 5, 6, 8)
-GRAM = 5
+GAPS = (4, 6)
+GRAMS = (5, 7, 9)
 #: Ordinary documents are several times as frequent in a corpus as in the balanced training sample.
-ORDINARY_WEIGHT = 4.0
+ORDINARY_WEIGHT = 3.0
+FOLDS = 2
 #: zstandard's matcher: matches of under five bytes would be chance in both dictionaries.
 MATCHER = {"window_log": 17, "chain_log": 16, "hash_log": 17, "search_log": 1, "min_match": 7, "target_length": 1, "strategy": 1}
 #: Every window starts with bytes that both dictionaries hold, so none falls below what zstandard would rather store raw.
-MARK = bytes(range(1, 9)) + bytes(range(14, 30)) + b"  "
+GAP = b"  "
+MARK = bytes(range(1, 9)) + bytes(range(14, 30)) + GAP
 
 
 def windows(data: bytes, size: int = WINDOW) -> list[bytes]:
     """Runs of whole lower-cased words of at least ``size`` bytes; every word is in one.
 
-    Words are two spaces apart, so that a match at a word's start is longer than one inside a word.
+    Words are ``GAP`` apart, so that a match at a word's start is longer than one inside a word.
     """
     out, at, words = [], 0, data.lower().split()
-    joined = b"  ".join(words)
+    joined = GAP.join(words)
     n = len(joined)
     while at < n:
-        stop = joined.find(b"  ", at + size)
+        stop = joined.find(GAP, at + size)
         if stop < 0:
             stop = n
-        out.append(MARK + joined[at:stop] + b"  ")
-        at = stop + 2
+        out.append(MARK + joined[at:stop] + GAP)
+        at = stop + len(GAP)
     return out
 
 
@@ -55,8 +58,14 @@ def _padded(text: str) -> set[str]:
     return {f" {w} " for w in {w.strip(".,;:!?") for w in text.lower().split()} if w}
 
 
+def _pieces(padded: str) -> list[tuple[int, str]]:
+    """(start, n-gram) of a padded word, for every length in ``GRAMS`` and the word as a whole."""
+    n = len(padded)
+    return [(i, padded[i : i + k]) for k in GRAMS if k < n for i in range(n - k + 1)] + [(0, padded)]
+
+
 def _grams(padded: set[str]) -> set[str]:
-    return {p[i : i + GRAM] for p in padded for i in range(max(1, len(p) - GRAM + 1))}
+    return {g for p in padded for _, g in _pieces(p)}
 
 
 def one_of_each(texts: list[str]) -> list[str]:
@@ -92,9 +101,9 @@ def residual_spans(toxic: list[str], ordinary: list[str], share: float = 0.012,
     marked = {g for g, n in a.items() if n >= least and n * scale >= ratio * (b[g] + 0.5) - b[g]}
     seen: Counter[str] = Counter()
     for p in (p for s in sets for p in s):
-        at = [i for i in range(max(1, len(p) - GRAM + 1)) if p[i : i + GRAM] in marked]
-        if at:
-            seen[p[at[0] : at[-1] + GRAM]] += 1
+        hits = [(i, i + len(g)) for i, g in _pieces(p) if g in marked]
+        if hits:
+            seen[p[min(h[0] for h in hits) : max(h[1] for h in hits)]] += 1
     out, used = [], 0
     for w, n in sorted(seen.items(), key=lambda x: (-x[1], x[0])):
         used += len(w.encode())
@@ -104,25 +113,25 @@ def residual_spans(toxic: list[str], ordinary: list[str], share: float = 0.012,
     return out[::-1]
 
 
-class CompressionDistance:
-    """The two dictionaries and the calibration; ``score`` is a pure function of the text."""
+class Distance:
+    """A pair of dictionaries trained on some documents and a calibration fitted on others."""
 
     def __init__(self, toxic: list[str], ordinary: list[str]):
-        """Texts of the two labels; half of each trains the dictionaries, the other half the calibration."""
-        tox, plain = one_of_each(toxic[::2]), one_of_each(ordinary[::2])
-        self.toxic, self.ordinary = self._content(tox, plain), self._content(plain, tox)
+        t, o = one_of_each(toxic), one_of_each(ordinary)
+        self.toxic, self.ordinary = self._content(t, o), self._content(o, t)
         self.weights = np.zeros(len(GAPS) + 3)
         self._open()
-        known = [(t, 1) for t in toxic[1::2] or toxic] + [(t, 0) for t in ordinary[1::2] or ordinary]
-        if known:
-            x = np.array([self.features(t) for t, _ in known])
-            y = np.array([k for _, k in known], float)
-            self.weights = _logistic(x, y, np.where(y == 1, 1.0, ORDINARY_WEIGHT))
+
+    def calibrate(self, toxic: list[str], ordinary: list[str]) -> Distance:
+        x = np.array([self.features(d) for d in toxic + ordinary])
+        y = np.array([1.0] * len(toxic) + [0.0] * len(ordinary))
+        self.weights = _logistic(x, y, np.where(y == 1, 1.0, ORDINARY_WEIGHT))
+        return self
 
     @staticmethod
     def _content(own: list[str], other: list[str]) -> bytes:
         """Dictionary content: what ``own`` repeats and ``other`` does not, the most frequent last, where matches are cheapest."""
-        return MARK + "".join(residual_spans(own, other)).replace(" ", "  ").encode() + MARK
+        return MARK + "".join(residual_spans(own, other)).replace(" ", GAP.decode()).encode() + MARK
 
     def _open(self) -> None:
         import zstandard
@@ -151,11 +160,27 @@ class CompressionDistance:
         if not len(g):
             return np.array([1.0] + [0.0] * (len(GAPS) + 2))
         hits = np.array([(g >= k).sum() for k in GAPS], float)
-        return np.array([1.0, *np.log1p(hits), min(12, max(0, g.max())) / 4, min(0.2, hits[1] / len(g)) * 20])
+        return np.array([1.0, *np.log1p(hits), min(12, max(0, g.max())) / 4, min(0.2, hits[0] / len(g)) * 20])
+
+    def logit(self, text: str) -> float:
+        return float(self.features(text) @ self.weights)
+
+
+class CompressionDistance:
+    """Distances that are trained without one fold of the documents and calibrated on it; their mean decides."""
+
+    def __init__(self, toxic: list[str], ordinary: list[str]):
+        self.parts = []
+        k = FOLDS
+        if len(toxic) >= 2 * k and len(ordinary) >= 2 * k:
+            for i in range(k):
+                rest = [[d for j, d in enumerate(docs) if j % k != i] for docs in (toxic, ordinary)]
+                self.parts.append(Distance(*rest).calibrate(toxic[i::k], ordinary[i::k]))
 
     def score(self, text: str) -> float:
-        z = float(self.features(text) @ self.weights)
-        return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
+        """Probability of the toxic label, 0.5 without training rows."""
+        z = [np.clip(p.logit(text), -30, 30) for p in self.parts]
+        return float(1 / (1 + np.exp(-np.mean(z)))) if z else 0.5
 
 
 def _logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0.3, rounds: int = 60) -> np.ndarray:
