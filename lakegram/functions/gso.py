@@ -35,6 +35,11 @@ def project(basis: Basis, g: np.ndarray) -> np.ndarray:
     return basis.C.T @ g
 
 
+def rotate(basis: Basis, S: np.ndarray) -> np.ndarray:
+    """Right-hand sides in the orthogonal basis: CᵀS. Squared entries are the residual's falls, column by column."""
+    return basis.C.T @ np.asarray(S, float).reshape(basis.size, -1)
+
+
 def residual(basis: Basis, g: np.ndarray, gamma: float) -> float:
     """Squared length of what is left of a column after its projection."""
     a = project(basis, g)

@@ -26,3 +26,10 @@ def augment(q: DataFrame, key: str, selected: list[Feature], entries: DataFrame)
             F.col("token").alias(f"__t{i}"), *[F.pow(F.col("feat")[f.pos], f.power).alias(f.cand_id) if f.power > 1 else F.col("feat")[f.pos].alias(f.cand_id) for f in fs])
         out = out.join(part, to_token(key) == F.col(f"__t{i}"), "left").drop(f"__t{i}")
     return out
+
+
+def score_lda(df: DataFrame, model: dict, cols: list[str], labels: list, name: str = "prediction") -> DataFrame:
+    """The label with the largest discriminant, as a column expression; ``model`` is from fit_lda on these centred columns."""
+    scores = [sum((F.col(c) * F.lit(float(w)) for c, w in zip(cols, row)), F.lit(float(b))) for row, b in zip(model["weights"], model["offsets"])]
+    best = F.array_max(F.array(*[F.struct(s.alias("score"), F.lit(-i).alias("i")) for i, s in enumerate(scores)]))
+    return df.withColumn(name, F.element_at(F.array(*[F.lit(x) for x in labels]), 1 - best["i"]))

@@ -13,7 +13,7 @@ import time
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import asdict, dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from lakegram.operators.aggregate import AGGS, feature_table
@@ -173,6 +173,15 @@ def file_bytes(path: str) -> int:
     return sum(os.path.getsize(os.path.join(d, f)) for d, _, fs in os.walk(path) for f in fs)
 
 
+def location_ids(entries: DataFrame) -> DataFrame:
+    """Entries with a row number inside their (table, key column), by token; a window per key column, so not for huge ones.
+
+    A token is unique inside its key column, which is why nothing else here needs row numbers.
+    """
+    w = Window.partitionBy("table_id", "key_col_id").orderBy("token")
+    return entries.withColumn("row_id", (F.row_number().over(w) - 1).cast("long"))
+
+
 def describe(features: list[Feature]) -> str:
     return json.dumps([asdict(f) for f in features])
 

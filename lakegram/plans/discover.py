@@ -207,3 +207,8 @@ def discover(q: DataFrame, spec: QuerySpec, index: SketchIndex, cfg: DiscoveryCo
     tokens.unpersist()
     sketches.unpersist()
     return DiscoveryResult(chosen, trace, out, seconds, {"retrieved": len(scored), "kept": len(stats.names), "selected": len(trace.picks), "tables": len(found)})
+
+
+def chosen_aggregates(result: DiscoveryResult) -> list[tuple[str, str, str]]:
+    """(table, source column, aggregate) of every pick: which aggregate won where several competed."""
+    return [(f.table, f.source_col, f.agg) for f in result.selected]

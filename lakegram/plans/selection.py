@@ -249,6 +249,17 @@ def best_subset(pool: PoolGram, size: int, ridge: float = 1e-6) -> tuple[float,
     return best
 
 
+def leaky(pool: PoolGram, most_r: float = 0.99, most_r2: float = 0.999) -> list[str]:
+    """Candidates that are the target in disguise: alone (|r|), or together with the base columns (R²)."""
+    base = gso.decompose(pool.G_bb, pool.S_b) if len(pool.G_bb) else gso.empty(1)
+    A = gso.project(base, pool.G_bc)
+    rho2 = pool.gamma - (A**2).sum(0)
+    left = pool.S_c[:, 0] - A.T @ base.d[:, 0]
+    r = np.abs(pool.S_c[:, 0]) / np.sqrt(np.maximum(pool.gamma * pool.yy, 1e-300))
+    r2 = ((base.d**2).sum() + np.where(rho2 > gso.SPAN * pool.gamma, left**2 / np.maximum(rho2, 1e-300), 0.0)) / pool.yy
+    return [n for n, a, b in zip(pool.names, r, r2) if a > most_r or b > most_r2]
+
+
 def guard_degree(task: str, degree: int) -> int:
     """Powers do nothing for linear discriminants of the same column, so classification uses degree 1."""
     if task == "classification" and degree > 1:

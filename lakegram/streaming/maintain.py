@@ -112,6 +112,12 @@ class StateStore:
         self._move(p)
         return True
 
+    def report(self) -> dict:
+        """Rows of state per kind, versions written and batches merged."""
+        p = self._pointer()
+        rows = {k: (self.read(k).count() if p[k] else 0) for k in ("numeric", "category")}
+        return rows | {"version": p["version"], "batches": len(p["batches"])}
+
     def features(self) -> DataFrame:
         return state_features(self.read("numeric"), self.read("category"))
 

@@ -6,15 +6,18 @@ root and finds it again. Targets that are raw columns are negative controls, der
 
 from __future__ import annotations
 
+import atexit
 import hashlib
 import json
 import os
 import resource
+import shutil
 import subprocess
 import sys
 import tempfile
 import time
 from dataclasses import replace
+from functools import lru_cache
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -38,7 +41,14 @@ def _root(spark: SparkSession) -> str:
         return root.rstrip("/")
     if not spark.sparkContext.master.startswith("local"):
         raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
-    return f"{tempfile.gettempdir()}/lakegram-scratch"
+    return _local()
+
+
+@lru_cache
+def _local() -> str:
+    path = tempfile.mkdtemp(prefix="lakegram-")
+    atexit.register(shutil.rmtree, path, ignore_errors=True)
+    return path
 
 
 def index_for(spark: SparkSession, sf_dir: str, opts: IndexOptions | None = None, tables: list[str] | None = None, **lake) -> tuple[L.LakeCatalog, SketchIndex]:

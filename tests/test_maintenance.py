@@ -18,6 +18,7 @@ def test_append_equals_rebase_with_new_keys_and_categories(spark, tmp_path):
     s = maintain.StateStore(spark, str(tmp_path), "k", ["x"], ["c"], 4)
     assert s.append(base, 0) and s.append(batch, 1) and not s.append(batch, 1)
     assert exact(s.features()) == exact(maintain.rebase(base.unionByName(batch), "k", ["x"], ["c"]))
+    assert s.report() == {"numeric": 3, "category": 4, "version": 2, "batches": 2}
     med = {r["token"]: r["x"] for r in s.features().where("agg = 'median'").collect()}
     assert med["a"] == 3.0
 

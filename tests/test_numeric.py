@@ -171,3 +171,16 @@ def test_degenerate_pools():
     assert selection.forward_select(e).rows == []
     tiny = _noise_pool(5, n=3)
     assert len(selection.forward_select(tiny, 5).rows) <= 2
+
+
+def test_rotation_and_leaks():
+    X, y = data()
+    G, s = X.T @ X, X.T @ y
+    b = gso.decompose(G, s)
+    assert np.allclose(gso.rotate(b, s), b.d)
+    x, base = X[:, 0] / X[:, 0].std(), X[:, 1] / X[:, 1].std()
+    t = 2 * x - base
+    t = t / t.std()
+    C = np.column_stack([x, t, X[:, 3] / X[:, 3].std()])
+    pool = selection.PoolGram(["partner", "leak", "clean"], 200, float(t @ t), np.array([[base @ base]]), np.array([[base @ t]]), (base @ C)[None, :], (C**2).sum(0), (C.T @ t)[:, None], G_cc=C.T @ C)
+    assert selection.leaky(pool) == ["partner", "leak"]

@@ -156,6 +156,11 @@ def test_index_discovery_and_augmentation(spark, tmp_path):
     price = [f for f in r.selected if "max_amount" in f.cand_id or "max_l_extendedprice" in f.cand_id]
     assert len(price) == 1  # redundant copies are not both chosen
     assert r.augmented.count() == q.count() and [x["o_orderkey"] for x in r.augmented.orderBy("o_orderkey").limit(5).collect()] == [x["o_orderkey"] for x in q.orderBy("o_orderkey").limit(5).collect()]
+    assert all(a in ("max", "min", "mean", "median", "nonzero") for _, _, a in D.chosen_aggregates(r))
+    from lakegram.operators.index import location_ids
+
+    ids = location_ids(ix.postings()).groupBy("table_id", "key_col_id").agg(F.count("*").alias("n"), F.max("row_id").alias("m")).collect()
+    assert all(x["n"] == x["m"] + 1 for x in ids)
     few = D.discover(q, spec, ix, D.DiscoveryConfig(tau_reg=0.5))
     assert few.counts["kept"] <= r.counts["kept"]
     cat.add("part", lambda: L.load(spark, SF, "part"))
@@ -274,3 +279,18 @@ def test_batches_score_like_the_selector(spark):
     assert name == t.selected[1] and loss == pytest.approx(t.rows[1][2], rel=1e-6)
     d = spark.createDataFrame([(2.0, 4.0), (1.0, 0.0)], "s double, g double")
     assert [r[0] for r in d.select(udf_score()("s", "g")).collect()] == [1.0, None]
+
+
+def test_discriminants_as_expressions(spark):
+    from lakegram.functions import score
+
+    r = np.random.default_rng(1)
+    X, c = r.normal(size=(300, 2)), r.integers(0, 3, 300)
+    X[:, 1] += 2 * c
+    X -= X.mean(0)
+    n = np.bincount(c).astype(float)
+    M = np.array([X[c == k].mean(0) for k in range(3)])
+    m = score.fit_lda(score.within(X.T @ X, M, n), M, n)
+    d = spark.createDataFrame([(i, float(a), float(b)) for i, (a, b) in enumerate(X)], "i int, a double, b double")
+    got = [x["prediction"] for x in augment.score_lda(d, m, ["a", "b"], ["p", "q", "r"]).orderBy("i").collect()]
+    assert got == ["pqr"[k] for k in score.predict_lda(m, X)]
