@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-import os
+import atexit
+import shutil
 import tempfile
 import uuid
+from functools import lru_cache
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,15 +18,28 @@ WORD = r"[^\x20\x09-\x0D]+"
 def scratch_root(spark: SparkSession) -> str:
     """The folder that all executors share, as the cluster names it in ``spark.checkpoint.dir``.
 
-    A local session without that setting uses a temporary folder; a cluster without it is an error, because a
-    machine-local folder would not be seen by other executors.
+    A local session without that setting uses a temporary folder that goes with the process; a cluster without it is an
+    error, because a machine-local folder would not be seen by other executors.
     """
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root.rstrip("/")
     if not spark.sparkContext.master.startswith("local"):
         raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
-    return os.path.join(tempfile.gettempdir(), "lakegram-scratch")
+    return _local()
+
+
+@lru_cache
+def _local() -> str:
+    path = tempfile.mkdtemp(prefix="lakegram-")
+    atexit.register(shutil.rmtree, path, ignore_errors=True)
+    return path
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete what ``cut`` has written under the shared folder, once no result that reads it is needed."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{scratch_root(spark)}/lakegram")
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def cut(df: DataFrame, tag: str) -> DataFrame:
