@@ -198,17 +198,19 @@ def _logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0
     return w
 
 
-def train(docs: DataFrame, labels: DataFrame, keep: Column, label_col: str = "toxic", max_rows: int = 1500, id_col: str = "doc_id", text_col: str = "text") -> CompressionDistance:
+def train(docs: DataFrame, labels: DataFrame, keep: Column, label_col: str = "toxic", max_rows: int = 1500, max_chars: int = 500_000,
+          id_col: str = "doc_id", text_col: str = "text") -> CompressionDistance:
     """Fit on labelled rows where ``keep`` holds (a condition on doc_id), at most ``max_rows`` of each label.
 
-    The ids are chosen on the labels table first, so only their texts reach the driver. Rows with a null label or id are
+    The ids are chosen on the labels table first, so only their texts reach the driver, of each at most ``max_chars``
+    characters (training only; scores read whole texts). Rows with a null label or id are
     not used; without rows of both labels every text scores 0.5.
     """
     lab = labels.select(F.col(id_col).alias("doc_id"), F.col(label_col).alias("label")).where(keep & F.col("label").isin(0, 1) & F.col("doc_id").isNotNull()).distinct()
     order = F.xxhash64("doc_id")
     chosen = lab.where("label = 1").orderBy(order, "doc_id").limit(max_rows).unionByName(lab.where("label = 0").orderBy(order, "doc_id").limit(max_rows))
     picked = documents(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id")  # at most 2 * max_rows rows
-    rows = picked.select("doc_id", "label", "text").toPandas().sort_values(["doc_id", "label", "text"])
+    rows = picked.select("doc_id", "label", F.substring("text", 1, max_chars).alias("text")).toPandas().sort_values(["doc_id", "label", "text"])
     parts = [rows[rows["label"] == k]["text"].tolist() for k in (1, 0)]
     return CompressionDistance(*parts) if all(parts) else CompressionDistance([], [])
 
