@@ -119,7 +119,7 @@ class ChunkTokens:
         for c, r in zip(other, self._library([c.decode() for c in other])):
             self.known[c] = r
 
-    def batch(self, texts: Iterable[bytes], at_once: int = 200_000) -> Iterator[list]:
+    def batch(self, texts: Iterable[bytes], at_once: int = 50_000) -> Iterator[list]:
         """For each UTF-8 text the results of its chunks, in order; chunks are split for about ``at_once`` at a time."""
         held: list[list[bytes]] = []
         n = 0
