@@ -46,6 +46,7 @@ class Trace:
     rows: list[tuple[int, str, float, float, float]]
     picks: list[int]
     ops: dict
+    loss: float = float("nan")
 
     @property
     def selected(self) -> list[str]:
@@ -124,7 +125,7 @@ def forward_select(pool: PoolGram, budget: int = 10, eps: float | str = 1e-3, ri
         now = _loss(pool, explained, df)
         rows.append((len(rows) + 1, pool.names[groups[g][0]], now, loss - now, df))
         loss = now
-    return Trace(rows, picks, dict(pool.ops))
+    return Trace(rows, picks, dict(pool.ops), loss)
 
 
 def forward_refit(pool: PoolGram, budget: int = 10, eps: float | str = 1e-3, ridge: float = 1e-6, solver: str = "cholesky", reuse: str = "none",
@@ -181,7 +182,7 @@ def forward_refit(pool: PoolGram, budget: int = 10, eps: float | str = 1e-3, rid
         alive.remove(i)
         rows.append((len(rows) + 1, pool.names[i], best, loss - best, 1.0 + len(chosen)))
         loss = best
-    return Trace(rows, [c - q for c in chosen[q:]], dict(pool.ops))
+    return Trace(rows, [c - q for c in chosen[q:]], dict(pool.ops), loss)
 
 
 def drop_collinear(G: np.ndarray, tau: float) -> list[int]:
@@ -225,7 +226,7 @@ def backward_eliminate(pool: PoolGram, eps: float | str = 1e-3, ridge: float = 1
             break
         rows.append((len(rows) + 1, pool.names[keep[at] - q], new, loss - new, 1.0 + len(rest)))
         keep, fall, loss = rest, f2, new
-    return Trace(rows, [c - q for c in keep if c >= q], dict(pool.ops))
+    return Trace(rows, [c - q for c in keep if c >= q], dict(pool.ops), loss)
 
 
 def best_subset(pool: PoolGram, size: int, ridge: float = 1e-6) -> tuple[float, tuple[str, ...]]:

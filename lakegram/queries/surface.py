@@ -126,7 +126,7 @@ def levenshtein_keys(spark, sf_dir):
     return relational.fuzzy_join(b.select(F.col("p_brand").alias("a")), b.select(F.col("p_brand").alias("b")), "a", "b").where("a < b").select("a", "b", "dist")
 
 
-@query("noise_features", "SELECT c_custkey, (c_custkey * 7919 + 13) % 1000 / 1000.0::DOUBLE AS noise0 FROM customer")
+@query("noise_features", "SELECT c_custkey, (c_custkey * 6029 + 29) % 1000 / 1000.0::DOUBLE AS noise0 FROM customer")
 def noise_features(spark, sf_dir):
     return noise_table(load(spark, sf_dir, "customer"), "c_custkey").select("c_custkey", "noise0")
 

@@ -65,7 +65,7 @@ def event_k(events: DataFrame) -> DataFrame:
 
 def noise_table(keys: DataFrame, key: str) -> DataFrame:
     k = F.col(key).cast("long")
-    return keys.select(key, *[(F.pmod(k * m + a, F.lit(1000)) / 1000.0).alias(f"noise{i}") for i, (m, a) in enumerate(((7919, 13), (104729, 7), (15485863, 3)))])
+    return keys.select(key, *[(F.pmod(k * m + a, F.lit(1000)) / 1000.0).alias(f"noise{i}") for i, (m, a) in enumerate(((6029, 29), (104729, 7), (15485863, 3)))])
 
 
 def redundant_lineitem(lineitem: DataFrame) -> DataFrame:

@@ -265,7 +265,7 @@ def sweep_k(spark: SparkSession, sf_dir: str, wid: str = "W1", ks=(5, 10, 20, 50
     """Loss and pool against the number of joinable tables."""
     def one(k: int) -> dict:
         r, *_ = discover_one(wid, spark, sf_dir, k=k)
-        return {"pool": r.counts["kept"], "loss": float(r.trace.rows[-1][2]) if r.trace.rows else 1.0, "seconds": sum(r.seconds.values())}
+        return {"pool": r.counts["kept"], "loss": float(r.trace.loss), "seconds": sum(r.seconds.values())}
     return _frame(spark, evaluate.sweep(one, [{"k": k} for k in ks]), "k int, pool int, loss double, seconds double")
 
 
@@ -273,7 +273,7 @@ def sweep_tau(spark: SparkSession, sf_dir: str, wid: str = "W1", taus=(0.1, 0.3,
     """Candidates kept and loss against the pruning threshold."""
     def one(tau: float) -> dict:
         r, *_ = discover_one(wid, spark, sf_dir, tau_reg=tau, tau_cls=tau)
-        return {"pool": r.counts["kept"], "loss": float(r.trace.rows[-1][2]) if r.trace.rows else 1.0, "seconds": sum(r.seconds.values())}
+        return {"pool": r.counts["kept"], "loss": float(r.trace.loss), "seconds": sum(r.seconds.values())}
     return _frame(spark, evaluate.sweep(one, [{"tau": t} for t in taus]), "tau double, pool int, loss double, seconds double")
 
 
@@ -319,7 +319,7 @@ def powers(spark: SparkSession, sf_dir: str, wid: str = "W24cube", degrees=(1, 2
     """Loss against the degree of power groups."""
     def one(degree: int) -> dict:
         r, *_ = discover_one(wid, spark, sf_dir, degree=degree, tau_reg=0.0, guard=1.0, budget=3)
-        return {"loss": float(r.trace.rows[-1][2]) if r.trace.rows else 1.0, "pick": r.trace.rows[0][1] if r.trace.rows else None, "seconds": sum(r.seconds.values())}
+        return {"loss": float(r.trace.loss), "pick": r.trace.rows[0][1] if r.trace.rows else None, "seconds": sum(r.seconds.values())}
     return _frame(spark, evaluate.sweep(one, [{"degree": g} for g in degrees]), "degree int, loss double, pick string, seconds double")
 
 
@@ -329,7 +329,7 @@ def forward_vs_backward(spark: SparkSession, sf_dir: str, wid: str = "W1", taus=
     for tau in taus:
         for algo in ("forward", "backward"):
             r, *_ = discover_one(wid, spark, sf_dir, tau_reg=tau, algo=algo, budget=None if algo == "backward" else 10)
-            rows.append({"tau": tau, "algo": algo, "features": len(r.selected), "loss": float(r.trace.rows[-1][2]) if r.trace.rows else 1.0, "seconds": r.seconds["selection"]})
+            rows.append({"tau": tau, "algo": algo, "features": len(r.selected), "loss": float(r.trace.loss), "seconds": r.seconds["selection"]})
     return _frame(spark, rows, "tau double, algo string, features int, loss double, seconds double")
 
 
@@ -348,7 +348,7 @@ def aggregate_ablation(spark: SparkSession, sf_dir: str, wid: str = "W1") -> Dat
     rows = []
     for name, aggs in (("adaptive", ("max", "min", "mean", "median")), ("mean", ("mean",))):
         r, *_ = discover_one(wid, spark, sf_dir, IndexOptions(sample=100_000, aggs=aggs))
-        rows.append({"aggregates": name, "loss": float(r.trace.rows[-1][2]) if r.trace.rows else 1.0, "features": len(r.selected)})
+        rows.append({"aggregates": name, "loss": float(r.trace.loss), "features": len(r.selected)})
     return _frame(spark, rows, "aggregates string, loss double, features int")
 
 
@@ -405,7 +405,7 @@ def resource_report(index: SketchIndex) -> dict:
 
 
 WORKLOADS = {
-    **{w: (lambda spark, sf_dir, w=w: trace_report(w, spark, sf_dir, **({"eps": "auto"} if w.startswith("W5") or w == "W9" else {}))) for w in ("W1", "W2", "W3", "W4", "W5", "W5b", "W6", "W7", "W8", "W9", "W10", "W11")},
+    **{w: (lambda spark, sf_dir, w=w: trace_report(w, spark, sf_dir, **({"eps": "auto"} if w.startswith("W5") or w == "W9" else {"tau_reg": 0.03} if w == "W4" else {}))) for w in ("W1", "W2", "W3", "W4", "W5", "W5b", "W6", "W7", "W8", "W9", "W10", "W11")},
     "W12": hidden_keys, "W13": leave_one_out, "W14": accuracy_report,
     "W15": lambda spark, sf_dir: evaluate.anytime_curve(accuracy_report(spark, sf_dir)),
     "W16": step_breakdown, "W17": lambda spark, sf_dir: offline_cost(spark, sf_dir, f"{_root(spark)}/offline-{time.time_ns()}"),

@@ -12,7 +12,7 @@ SF = "/root/testdata/sf0.001"
 
 def test_planted_support_is_recovered(spark):
     t = W.run("W7", spark, SF).collect()
-    assert [r["cand_id"].split(".")[-1] for r in t[:2]] == ["max_l_extendedprice", "nonzero_l_returnflag"]
+    assert [r["cand_id"].split(".")[-1] for r in t] == ["max_l_extendedprice", "nonzero_l_returnflag"]
 
 
 def test_negative_control_selects_nothing(spark):
