@@ -134,3 +134,36 @@ def test_rows_without_id_are_kept(docs):
     n = docs.distinct().count()
     assert simhash.near_duplicates(docs).count() == n
     assert fingerprints.edited_likeness(docs).count() == n
+
+
+def test_near_copies_against_brute_force(spark):
+    """Pairs between 0.8 and 0.95, which four bits of a fingerprint seldom link, are found; those below 0.8 stay."""
+    from lakegram.llm import near_copies
+
+    def jaccard(a, b):
+        a, b = ({tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (a.lower().split(), b.lower().split()))
+        return len(a & b) / len(a | b)
+
+    r = random.Random(11)
+    vocab = [f"w{i}" for i in range(5000)]
+    rows, near, far = [], 0, 0
+    for i in range(150):
+        text = [r.choice(vocab) for _ in range(r.randint(100, 400))]
+        edited = list(text)
+        for at in range(r.randrange(20), len(text), r.choice([25, 60, 90])):
+            edited[at] = r.choice(vocab)
+        rows += [(2 * i, " ".join(text)), (2 * i + 1, " ".join(edited).upper())]
+    rows += [(1000 + i, " ".join([*rows[0][1].split(), f"end{i}"])) for i in range(120)] + [(2000, "one two"), (2001, "One  two"), (2002, " "), (2003, None), (None, "nobody knows")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    left = {x["doc_id"] for x in near_copies.drop_near_copies(docs).collect()}
+    found = 0
+    for i in range(150):
+        if jaccard(rows[2 * i][1], rows[2 * i + 1][1]) >= 0.8:
+            near += 1
+            found += 2 * i + 1 not in left
+        else:
+            far += 1
+            assert 2 * i + 1 in left
+        assert 2 * i in left
+    assert near > 40 and far > 20 and found >= 0.97 * near
+    assert not left & set(range(1000, 1120)) and {2000, 2002, None} <= left and not left & {2001, 2003}
