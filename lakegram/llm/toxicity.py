@@ -178,9 +178,9 @@ class CompressionDistance:
                 self.parts.append(Distance(*rest).calibrate(toxic[i::k], ordinary[i::k]))
 
     def score(self, text: str) -> float:
-        """Probability of the toxic label, 0.5 without training rows."""
+        """Probability of the toxic label; 0 when too few rows of a label left nothing to calibrate, so no text is judged toxic."""
         z = [np.clip(p.logit(text), -30, 30) for p in self.parts]
-        return float(1 / (1 + np.exp(-np.mean(z)))) if z else 0.5
+        return float(1 / (1 + np.exp(-np.mean(z)))) if z else 0.0
 
 
 def _logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0.3, rounds: int = 60) -> np.ndarray:
@@ -204,7 +204,7 @@ def train(docs: DataFrame, labels: DataFrame, keep: Column, label_col: str = "to
 
     The ids are chosen on the labels table first, so only their texts reach the driver, of each at most ``max_chars``
     characters (training only; scores read whole texts). Rows with a null label or id are
-    not used; without rows of both labels every text scores 0.5.
+    not used; with fewer than 2 * FOLDS rows of either label every text scores 0.
     """
     lab = labels.select(F.col(id_col).alias("doc_id"), F.col(label_col).alias("label")).where(keep & F.col("label").isin(0, 1) & F.col("doc_id").isNotNull()).distinct()
     order = F.xxhash64("doc_id")

@@ -79,3 +79,15 @@ def test_queries_on_the_smallest_tables(spark):
         assert QUERIES[name](spark, SF).count() == n
     keep = exact_dedup.exact_dedup(spark.read.parquet(f"{SF}/documents.parquet"))
     assert keep.where("kept").select(F.count_distinct("text_sha256")).first()[0] == keep.where("kept").count()
+
+
+@pytest.mark.parametrize("toxic", [0, 3])
+def test_few_labels_reject_nothing(spark, toxic, tmp_path):
+    """Without a calibrated model no document is toxic: with under four rows of a label all of them stay."""
+    from lakegram.llm.queries import QUERIES
+
+    docs = spark.createDataFrame([(i, f"text number {i} of a few", "en", "s", 0) for i in range(30)], "doc_id long, text string, lang string, source string, n_chars long")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(i, 1, int(i < toxic)) for i in range(30)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    assert dict(corpus_pipeline.STAGES)["toxicity"](spark, docs, str(tmp_path)).count() == 30
+    assert {r["predicted"] for r in QUERIES["op8_compression_toxicity"](spark, str(tmp_path)).collect()} == {0}
