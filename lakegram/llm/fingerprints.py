@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 
 from lakegram.llm.common import WORD, cut
 
-SAMPLES = 32
+SAMPLES = 64
 NULL_KEY = -(2**63)
 
 

@@ -167,3 +167,9 @@ def test_near_copies_against_brute_force(spark):
         assert 2 * i in left
     assert near > 40 and far > 20 and found >= 0.97 * near
     assert not left & set(range(1000, 1120)) and {2000, 2002, None} <= left and not left & {2001, 2003}
+
+
+def test_likeness_has_64_samples(spark):
+    """Half as many samples would raise the standard deviation of a likeness from 0.06 to 0.09."""
+    row = fingerprints.edited_likeness(spark.createDataFrame([(1, "a b c d e f"), (2, "c d e f g h")], "doc_id long, text string")).first()
+    assert len(row["fingerprint"]) == len(row["edited_fingerprint"]) == 4 * 64 and (row["near_next"] * 64).is_integer()
