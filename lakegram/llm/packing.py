@@ -10,7 +10,7 @@ Pieces are ranked within their length in chunks, so a length that a third of all
 from __future__ import annotations
 
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -45,76 +45,67 @@ def _smallest(counts: np.ndarray, k: int) -> list[int]:
 
 
 def dominance_reduce(counts: np.ndarray, capacity: int) -> tuple[list[Group], np.ndarray]:
-    """Fix sets of up to three items that dominate every set with the largest item; return them and what is left.
+    """Fix sets of up to three items that dominate every set with one of them; return the sets and what is left.
 
-    With the largest item L and room R = capacity - L: if nothing fits, L is alone; if one item k is all that can be
-    added, or k fills R exactly, {L, k} with the largest fitting k dominates, since whatever else could join L has a
+    For an item x and room R = capacity - x: if nothing fits, x is alone; if one item k is all that can be added, or k
+    fills R exactly, {x, k} with the largest fitting k dominates, since whatever else could join x has a
     sum of at most k and can take k's place elsewhere; if at most two can be added and the pair (a, b) bounds every
-    other feasible pair and single item by item, {L, a, b} dominates. The scan stops for a length when no rule holds, and
-    goes on with the next smaller one as the largest of the rest only while all larger ones are fixed.
+    other feasible pair and single item by item, {x, a, b} dominates. All lengths are tried from the largest down; one whose rules
+    fail is skipped. As fixing items changes what fits the others, passes go on until one fixes nothing.
     """
     counts = counts.copy()
     fixed: list[Group] = []
-    while True:
-        big = np.flatnonzero(counts)
-        if not len(big):
-            return fixed, counts
-        length = int(big[-1])
-        room = capacity - length
-        counts[length] -= 1
-        fit = _lengths(counts, min(room, length))
-        counts[length] += 1
-        if not fit:
-            fixed.append((((length, 1),), int(counts[length])))
-            counts[length] = 0
-            continue
-        k = fit[0]
-        counts[length] -= 1
-        low = _smallest(counts, 3)
-        counts[length] += 1
-        two = len(low) > 1 and low[0] + low[1] <= room
-        if k == room or not two:
-            n = int(counts[length] // 2 if k == length else min(counts[length], counts[k]))
-            runs = ((length, 2),) if k == length else ((length, 1), (k, 1))
-            fixed.append((runs, n))
-            counts[length] -= n
-            counts[k] -= n
-            continue
-        three = len(low) > 2 and sum(low) <= room
-        pair = None if three else _dominant_pair(counts, length, room)
-        if pair is None:
-            return fixed, counts
-        items = defaultdict(int)
-        for x in (length, *pair):
-            items[x] += 1
-        n = int(min(counts[x] // c for x, c in items.items()))
-        if n == 0:
-            return fixed, counts
-        fixed.append((tuple(sorted(items.items(), reverse=True)), n))
-        for x, c in items.items():
-            counts[x] -= n * c
-
-
-def _dominant_pair(counts: np.ndarray, length: int, room: int) -> tuple[int, int] | None:
+    changed = True
+    while changed:
+        changed = False
+        for length in np.flatnonzero(counts)[::-1].tolist():
+            while counts[length]:
+                group = _dominant_set(counts, length, capacity)
+                if group is None:
+                    break
+                fixed.append(group)
+                for x, c in group[0]:
+                    counts[x] -= c * group[1]
+                changed = True
+    return fixed, counts
+
+
+def _dominant_set(counts: np.ndarray, length: int, capacity: int) -> Group | None:
+    """The set that dominates all others with an item of ``length``, as often as it can be fixed, if a rule holds."""
+    room = capacity - length
+    others = counts.copy()
+    others[length] -= 1
+    fit = _lengths(others, room)
+    if not fit:
+        return ((length, 1),), int(counts[length]) if 2 * length > capacity else 1
+    k = fit[0]
+    low = _smallest(others, 3)
+    if k == room or len(low) < 2 or low[0] + low[1] > room:
+        extra = (k,)
+    elif len(low) < 3 or sum(low) > room:
+        extra = _dominant_pair(others, room, k)
+    else:
+        extra = None
+    if extra is None:
+        return None
+    items = Counter((length, *extra))
+    return tuple(sorted(items.items(), reverse=True)), int(min(counts[x] // c for x, c in items.items()))
+
+
+def _dominant_pair(others: np.ndarray, room: int, a: int) -> tuple[int, int] | None:
     """The feasible pair a >= b whose a is the largest fitting item and whose b bounds all seconds, if there is one."""
-    counts = counts.copy()
-    counts[length] -= 1
-    fit = _lengths(counts, room)
-    a = fit[0]
-    counts[a] -= 1
-    seconds = _lengths(counts, room - a)
+    rest = others.copy()
+    rest[a] -= 1
+    seconds = _lengths(rest, room - a)
     if not seconds:
         return None
     b = seconds[0]
-    counts[a] += 1
     # every other feasible pair (p, q), p >= q, must have p <= a (true: a is the largest) and q <= b
-    for q in (x for x in fit if x > b):
-        counts[q] -= 1
-        worse = [p for p in _lengths(counts, room - q) if p >= q]
-        counts[q] += 1
-        if worse:
-            return None
-    return a, b
+    largest = np.maximum.accumulate(np.where(others > 0, np.arange(len(others)), 0))
+    q = np.flatnonzero(others[: room + 1])
+    q = q[q > b]
+    p = largest[room - q]
+    return None if ((p > q) | ((p == q) & (others[q] > 1))).any() else (a, b)
 
 
 def best_fit(counts: np.ndarray, capacity: int) -> list[Group]:

@@ -189,3 +189,10 @@ def test_cycles_and_ties(spark):
     for x in chat.best_paths(df, per_tree=9).collect():
         got.setdefault(x["leaf"], {})[x["place"]] = x["text"]
     assert got == {1: {0: "a"}, 2: {0: "b"}, 4: {0: "c", 1: "d"}, 5: {0: "c", 1: "e"}}
+
+
+def test_dominance_goes_on_after_a_length_without_a_rule():
+    """16 leaves room for 1, 1 and 2, so no rule fixes it; 15 and 5 fill a sequence exactly all the same."""
+    counts = np.bincount([16, 15, 5, 1, 1, 2], minlength=21)
+    fixed, left = packing.dominance_reduce(counts, 20)
+    assert (((15, 1), (5, 1)), 1) in fixed and left[16] == 1 and left[15] == left[5] == 0
