@@ -38,7 +38,8 @@ class Feature:
 
 @dataclass
 class IndexOptions:
-    sample: int = 10_000
+    #: rows that are profiled, drawn across the whole table; None profiles all rows, with approximate distinct counts
+    sample: int | None = None
     min_card: float = 0.01
     max_null: float = 0.8
     max_len: float = 100.0
@@ -54,7 +55,8 @@ class IndexOptions:
 def table_sketches(df: DataFrame, table_id: int, name: str, opts: IndexOptions) -> tuple[list[DataFrame], list[Feature]]:
     """The table's index rows, a frame per key column, and what their positions hold."""
     df = normalise_types(df)
-    verdicts = judge_columns(profile_columns(sample_rows(df, opts.sample), opts.exact_profile), opts.min_card, opts.max_null, opts.max_len, strict=opts.strict).collect()
+    rows = df if opts.sample is None else sample_rows(df, opts.sample, total=df.count())
+    verdicts = judge_columns(profile_columns(rows, opts.exact_profile and opts.sample is not None), opts.min_card, opts.max_null, opts.max_len, strict=opts.strict).collect()
     keys, _, _ = split_columns(df, verdicts)
     frames, features = [], []
     for kid, key in enumerate(keys):

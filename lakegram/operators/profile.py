@@ -36,7 +36,7 @@ def sample_rows(df: DataFrame, n: int = 10_000, seed_cols: list[str] | None = No
     if seed_cols:
         return df.orderBy(F.md5(F.concat_ws("|", *[F.col(c).cast("string") for c in seed_cols])), *seed_cols).limit(n)
     if total and total > n:
-        return df.sample(fraction=min(1.0, 1.2 * n / total), seed=42).limit(n)
+        return df.sample(fraction=min(1.0, 1.2 * n / total), seed=42).orderBy(F.rand(42)).limit(n)  # a limit alone would leave out the last rows
     return df.limit(n)
 
 

@@ -294,3 +294,14 @@ def test_discriminants_as_expressions(spark):
     d = spark.createDataFrame([(i, float(a), float(b)) for i, (a, b) in enumerate(X)], "i int, a double, b double")
     got = [x["prediction"] for x in augment.score_lda(d, m, ["a", "b"], ["p", "q", "r"]).orderBy("i").collect()]
     assert got == ["pqr"[k] for k in score.predict_lda(m, X)]
+
+
+@pytest.mark.parametrize("sample", [None, 2000])
+def test_profile_sees_the_whole_sorted_table(spark, sample):
+    """Columns that are constant or null in the first 10,000 rows still vary: they must be features."""
+    from lakegram.operators.index import table_sketches
+
+    df = spark.range(0, 24_000, 1, 4).selectExpr("id % 4000 as k", "if(id < 18000, 1.0D, id * 1.0D) as late", "if(id < 12000, null, id % 7) as missing")
+    _, features = table_sketches(df, 0, "t", IndexOptions(sample=sample))
+    cols = {f.cand_id for f in features}
+    assert any(c.endswith("_late") for c in cols) and any(c.endswith("_missing") for c in cols)
