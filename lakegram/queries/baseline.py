@@ -44,6 +44,16 @@ def baseline_quadrant_topk(spark, sf_dir):
     return univariate.quadrant_topk(pool, y, 2, 512).select("cand_id", "matches", R6("qcr").alias("qcr"))
 
 
+@query("baseline_quadrant_topk_all", f"""WITH {FEATURE_SQL}, {LONG_SQL}, {REVENUE_SQL},
+t AS (SELECT l.cand_id, md5(CAST(k AS VARCHAR)) AS h, x >= mx AS up FROM long l JOIN (SELECT cand_id, avg(x) AS mx FROM long GROUP BY 1) USING (cand_id)
+      QUALIFY row_number() OVER (PARTITION BY l.cand_id ORDER BY md5(CAST(k AS VARCHAR))) <= 512),
+q AS (SELECT md5(CAST(k AS VARCHAR)) AS h, y >= (SELECT avg(y) FROM rev) AS up FROM rev QUALIFY row_number() OVER (ORDER BY h) <= 512)
+SELECT cand_id, count(*) AS matches, round(sum(CASE WHEN t.up = q.up THEN 1 ELSE -1 END) / count(*)::DOUBLE, 6) AS qcr FROM t JOIN q USING (h) GROUP BY 1 ORDER BY abs(qcr) DESC, cand_id LIMIT 2""")
+def baseline_quadrant_topk_all(spark, sf_dir):
+    y = revenue(spark, sf_dir).select(profile.to_token("o_orderkey").alias("token"), "y")
+    return univariate.quadrant_topk(line_pool(spark, sf_dir), y, 2, 512).select("cand_id", "matches", R6("qcr").alias("qcr"))
+
+
 @query("baseline_mean_only", """SELECT CAST(l_orderkey AS VARCHAR) AS token, round(avg(l_extendedprice), 5) AS mean_price, round(avg(l_quantity), 5) AS mean_qty FROM lineitem GROUP BY 1""")
 def baseline_mean_only(spark, sf_dir):
     a = aggregate.aggregate_numeric(load(spark, sf_dir, "lineitem"), "l_orderkey", ["l_extendedprice", "l_quantity"], aggs=("mean",))

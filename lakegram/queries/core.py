@@ -362,6 +362,23 @@ def qcr_sketch_orders(spark, sf_dir):
     return s.select("cand_id", "matches", R6("qcr").alias("qcr"))
 
 
+@query("qcr_exact_all_orders", f"{QCR_SQL} SELECT cand_id, n, round(q, 6) AS qcr, round(sin(pi() / 2 * q), 6) AS r FROM qcr")
+def qcr_exact_all_orders(spark, sf_dir):
+    y = revenue(spark, sf_dir).select(profile.to_token("o_orderkey").alias("token"), "y")
+    return prune.qcr_exact(line_pool(spark, sf_dir).join(y, "token")).select("cand_id", "n", R6("qcr").alias("qcr"), R6(sketch.qcr_to_r(F.col("qcr"))).alias("r"))
+
+
+@query("qcr_sketch_all_orders", f"""WITH {FEATURE_SQL}, {LONG_SQL}, {REVENUE_SQL},
+t AS (SELECT l.cand_id, md5(CAST(k AS VARCHAR)) AS h, x >= mx AS up FROM long l JOIN (SELECT cand_id, avg(x) AS mx FROM long GROUP BY 1) USING (cand_id)
+      QUALIFY row_number() OVER (PARTITION BY l.cand_id ORDER BY md5(CAST(k AS VARCHAR))) <= 1024),
+q AS (SELECT md5(CAST(k AS VARCHAR)) AS h, y >= (SELECT avg(y) FROM rev) AS up FROM rev QUALIFY row_number() OVER (ORDER BY h) <= 1024)
+SELECT cand_id, count(*) AS matches, round(sum(CASE WHEN t.up = q.up THEN 1 ELSE -1 END) / count(*)::DOUBLE, 6) AS qcr FROM t JOIN q USING (h) GROUP BY 1""")
+def qcr_sketch_all_orders(spark, sf_dir):
+    y = revenue(spark, sf_dir).select(F.lit("y").alias("cand_id"), profile.to_token("o_orderkey").alias("token"), F.col("y").alias("x"))
+    s = sketch.qcr_sketch(sketch.concordance_terms(line_pool(spark, sf_dir)), sketch.concordance_terms(y))
+    return s.select("cand_id", "matches", R6("qcr").alias("qcr"))
+
+
 @query("prune_regression", f"{JOINED_SQL} SELECT cand_id, round(corr(x, y), 6) AS r FROM j GROUP BY 1 HAVING abs(corr(x, y)) >= 0.4")
 def prune_regression(spark, sf_dir):
     return prune.prune(pearson_moments_orders(spark, sf_dir), "r", 0.4)

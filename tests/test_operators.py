@@ -305,3 +305,17 @@ def test_profile_sees_the_whole_sorted_table(spark, sample):
     _, features = table_sketches(df, 0, "t", IndexOptions(sample=sample))
     cols = {f.cand_id for f in features}
     assert any(c.endswith("_late") for c in cols) and any(c.endswith("_missing") for c in cols)
+
+
+def test_queries_over_the_whole_pool_and_all_events(spark):
+    """No event is left out as an anchor, and all nine features are scored."""
+    from lakegram.entry_queries import QUERIES
+    from lakegram.queries.core import NAMES
+
+    sf = "/root/testdata/sf0.001"
+    ids = {r["event_id"] for r in spark.read.parquet(f"{sf}/events.parquet").collect()}
+    assert {r["event_id"] for r in QUERIES["range_join_all_events"](spark, sf).collect()} == ids
+    every = QUERIES["qcr_sketch_all_orders"](spark, sf).collect()
+    assert {r["cand_id"] for r in QUERIES["qcr_exact_all_orders"](spark, sf).collect()} == {r["cand_id"] for r in every} == set(NAMES)
+    top = {r["cand_id"] for r in QUERIES["baseline_quadrant_topk_all"](spark, sf).collect()}
+    assert len(top) == 2 and top <= set(NAMES)
