@@ -31,7 +31,7 @@ from lakegram.llm.common import cut, documents
 
 TOP = 32_768
 ENDINGS = 4096
-CORE = 1024
+CORE = 1500
 CLASSES = 64
 END = " "  # never a word
 FLUSH = 300_000

@@ -122,3 +122,7 @@ def test_exchange_never_lowers_likelihood():
 
 def test_lm_of_nothing(empty):
     assert class_lm.score_documents(empty, F.lit(False)).count() == 0
+
+
+def test_exchange_covers_1500_units():
+    assert class_lm.CORE >= 1500
