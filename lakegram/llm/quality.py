@@ -5,8 +5,7 @@ digits, each ASCII punctuation mark and non-ASCII bytes, word lengths, repeated
 hidden layer encodes the passage, gated attention weighs it among the passages of its document, and a logistic layer
 scores the weighted sum. Labels are known for documents only; attention is learned from them.
 
-Training reads at most ``max_rows`` labelled rows of each label and ``max_passages`` passages of each (evenly spread); scores read
-every passage of every text.
+Training reads at most ``max_rows`` labelled rows of each label; it and the scores read every passage of every text.
 """
 
 from __future__ import annotations
@@ -87,8 +86,20 @@ class AttentionBags:
         np.add.at(z, bag, a[:, None] * h)
         return {"h": h, "t": t, "g": g, "a": a, "z": z, "y": _sigmoid(z @ p["c"] + p["b"])}
 
+    def gradients(self, x: np.ndarray, bag: np.ndarray, n: int, labels: np.ndarray, weight: np.ndarray) -> dict:
+        """Of the weighted log loss of ``n`` bags, by parameter."""
+        f, p = self._forward(x, bag, n), self.p
+        dy = weight * (f["y"] - labels)
+        dz = dy[:, None] * p["c"]
+        h, a = f["h"], f["a"]
+        da = (dz[bag] * h).sum(1)
+        ds = a * (da - np.bincount(bag, a * da, n)[bag])
+        dt, dg = ds[:, None] * p["w"] * f["g"] * (1 - f["t"] ** 2), ds[:, None] * p["w"] * f["t"] * f["g"] * (1 - f["g"])
+        dh = (a[:, None] * dz[bag] + dt @ p["V"].T + dg @ p["U"].T) * (1 - h**2)
+        return {"E": x.T @ dh, "e": dh.sum(0), "V": h.T @ dt, "U": h.T @ dg, "w": (f["t"] * f["g"]).T @ ds, "c": f["z"].T @ dy, "b": np.array([dy.sum()])}
+
     def fit(self, bags: list[np.ndarray], labels: np.ndarray, rounds: int = 400, rate: float = 0.01, decay: float = 1e-4) -> AttentionBags:
-        """Full-batch Adam on the balanced log loss; the gradients are those of _forward."""
+        """Full-batch Adam on the balanced log loss."""
         x = np.concatenate(bags)
         self.mean, self.std = x.mean(0), x.std(0) + 1e-3
         x = np.clip((x - self.mean) / self.std, -8, 8)
@@ -97,16 +108,8 @@ class AttentionBags:
         m = {k: np.zeros_like(v) for k, v in self.p.items()}
         v2 = {k: np.zeros_like(v) for k, v in self.p.items()}
         for i in range(1, rounds + 1):
-            f, p = self._forward(x, bag, n), self.p
-            dy = weight * (f["y"] - labels)
-            dz = dy[:, None] * p["c"]
-            h, a = f["h"], f["a"]
-            da = (dz[bag] * h).sum(1)
-            ds = a * (da - np.bincount(bag, a * da, n)[bag])
-            dt, dg = ds[:, None] * p["w"] * f["g"] * (1 - f["t"] ** 2), ds[:, None] * p["w"] * f["t"] * f["g"] * (1 - f["g"])
-            dh = (a[:, None] * dz[bag] + dt @ p["V"].T + dg @ p["U"].T) * (1 - h**2)
-            grads = {"E": x.T @ dh, "e": dh.sum(0), "V": h.T @ dt, "U": h.T @ dg, "w": (f["t"] * f["g"]).T @ ds, "c": f["z"].T @ dy, "b": np.array([dy.sum()])}
-            for k, g in grads.items():
+            p = self.p
+            for k, g in self.gradients(x, bag, n, labels, weight).items():
                 g = g + decay * p[k]
                 m[k] = 0.9 * m[k] + 0.1 * g
                 v2[k] = 0.999 * v2[k] + 0.001 * g * g
@@ -120,36 +123,37 @@ class AttentionBags:
         return self._forward(x, np.repeat(np.arange(len(bags)), [len(b) for b in bags]), len(bags))["y"]
 
 
-def train(docs: DataFrame, labels: DataFrame, keep: Column, label_col: str = "quality", max_rows: int = 1500, max_passages: int = 32,
-          id_col: str = "doc_id", text_col: str = "text") -> AttentionBags:
+def train(docs: DataFrame, labels: DataFrame, keep: Column, label_col: str = "quality", max_rows: int = 1500, id_col: str = "doc_id",
+          text_col: str = "text") -> AttentionBags | None:
     """Fit on labelled rows where ``keep`` (a condition on doc_id) holds: at most ``max_rows`` of each label, by a hash of the id.
 
-    Executors encode the passages, so the driver gets features only. Null labels and ids are not used; without
-    rows of both labels the untrained model is returned.
+    Executors encode every passage of these rows, so the driver gets features only, as 4-byte numbers. Null labels and
+    ids are not used, nor ids labelled both ways; without rows of both labels there is no model, and every text scores 0.5.
     """
-    lab = labels.select(F.col(id_col).alias("doc_id"), F.col(label_col).alias("label")).where(keep & F.col("label").isin(0, 1) & F.col("doc_id").isNotNull()).distinct()
+    lab = labels.select(F.col(id_col).alias("doc_id"), F.col(label_col).alias("label")).where(keep & F.col("label").isin(0, 1) & F.col("doc_id").isNotNull())
+    lab = lab.groupBy("doc_id").agg(F.min("label").alias("label"), F.max("label").alias("most")).where("label = most").drop("most")
     order = F.xxhash64("doc_id")
     chosen = lab.where("label = 1").orderBy(order, "doc_id").limit(max_rows).unionByName(lab.where("label = 0").orderBy(order, "doc_id").limit(max_rows))
     picked = documents(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id")  # at most 2 * max_rows rows
 
     def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            made = [passages(t) for t in b["text"]]
-            made = [x if len(x) <= max_passages else x[np.linspace(0, len(x) - 1, max_passages).astype(int)] for x in made]
-            yield pd.DataFrame({"doc_id": b["doc_id"], "label": b["label"], "n": [len(x) for x in made], "x": [x.ravel() for x in made]})
+            made = [passages(t).astype("<f4").tobytes() for t in b["text"]]
+            yield pd.DataFrame({"doc_id": b["doc_id"], "label": b["label"], "x": made})
 
     kinds = {f.name: f.dataType.simpleString() for f in picked.schema}
-    rows = picked.mapInPandas(encode, f"doc_id {kinds['doc_id']}, label {kinds['label']}, n int, x array<double>").toPandas()
-    rows = rows.iloc[sorted(range(len(rows)), key=lambda i: (rows["doc_id"][i], rows["label"][i], rows["x"][i].tobytes() if hasattr(rows["x"][i], "tobytes") else bytes(0)))]
+    rows = picked.mapInPandas(encode, f"doc_id {kinds['doc_id']}, label {kinds['label']}, x binary").toPandas()
+    rows = rows.sort_values(["doc_id", "label", "x"])
     y = rows["label"].to_numpy(float)
-    model = AttentionBags()
-    if 0 < y.sum() < len(y):
-        model.fit([np.asarray(x).reshape(n, WIDTH) for x, n in zip(rows["x"], rows["n"])], y)
-    return model
+    if not 0 < y.sum() < len(y):
+        return None
+    return AttentionBags().fit([np.frombuffer(x, "<f4").reshape(-1, WIDTH).astype(float) for x in rows["x"]], y)
 
 
-def scorer(model: AttentionBags):
-    """A column function text -> score; null counts as empty."""
+def scorer(model: AttentionBags | None):
+    """A column function text -> score; null counts as empty. Without a model every score is 0.5."""
+    if model is None:
+        return lambda text: F.lit(0.5)
 
     @pandas_udf("double")
     def score(text: pd.Series) -> pd.Series:
@@ -166,7 +170,7 @@ def scorer(model: AttentionBags):
     return score
 
 
-def score_documents(docs: DataFrame, model: AttentionBags, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score_documents(docs: DataFrame, model: AttentionBags | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per input row: doc_id, score, predicted. An empty text is one passage of zeros."""
     out = documents(docs, id_col, text_col).select("doc_id", scorer(model)("text").alias("score"))
     return out.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))

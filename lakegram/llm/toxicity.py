@@ -1,12 +1,17 @@
 """Toxicity by compression distance.
 
-Two zstandard dictionaries are trained, one on toxic and one on ordinary text. Most of a toxic document is ordinary, so
-trained on whole texts both would hold the same common words and their lengths would differ by chance. Each dictionary
-therefore holds what its own texts repeat and the other's do not: spans of words covered by character n-grams that
-mark its label. A text is cut into windows of whole words; each window is compressed with both dictionaries, and the
-difference of the two lengths is its evidence. How many windows reach each threshold, and the largest difference, go
-into a logistic calibration. Dictionaries trained without a fold of the documents are calibrated on that fold, and the
-mean of the folds' scores counts.
+Two zstandard dictionaries are trained by the library's own trainer, one on text of toxic documents and one on text of ordinary
+ones. A document is cut into windows of its words; each window is compressed with both dictionaries, and the difference of the two
+lengths is its evidence. How many windows reach each threshold, and the largest difference, go into a logistic calibration.
+Dictionaries trained without a fold of the documents are calibrated on that fold, and the mean of the folds' scores counts.
+
+Samples. Most of a toxic document is ordinary text, so the trainer, which keeps the most common text, makes two nearly equal
+dictionaries of whole documents (the README has figures). A document's sample is therefore what sets its label apart: the spans
+of its words that are covered by character n-grams over-represented under its label. Every labelled document gives its sample,
+copies included: near copies share one vote when n-grams are counted.
+
+Words are lower-cased once, for training and scoring alike, lose outer punctuation, and count once a document, in the order in which
+they first come; so a text's words, which is all that training needs, are bounded by its vocabulary, not by its length.
 
 Training takes at most ``max_rows`` labelled rows of each label, in the order of a hash of the id.
 """
@@ -15,6 +20,7 @@ from __future__ import annotations
 
 import zlib
 from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
@@ -27,112 +33,128 @@ from lakegram.llm.common import documents
 WINDOW = 40
 GAPS = (4, 6)
 GRAMS = (5, 7, 9)
-#: Ordinary documents are several times as frequent in a corpus as in the balanced training sample.
-ORDINARY_WEIGHT = 3.0
+#: Weight of all ordinary documents in the calibration, for a weight of 1 of all toxic ones: they are that much more frequent.
+ORDINARY_WEIGHT = 5.0
 FOLDS = 2
-#: zstandard's matcher: matches of under five bytes would be chance in both dictionaries.
+#: Bytes of a trained dictionary, and the trainer's segment and match lengths.
+SIZE, SEGMENT, MATCH = 16_000, 32, 6
+#: zstandard's matcher: matches of under seven bytes would be chance in both dictionaries.
 MATCHER = {"window_log": 17, "chain_log": 16, "hash_log": 17, "search_log": 1, "min_match": 7, "target_length": 1, "strategy": 1}
-#: Every window starts with bytes that both dictionaries hold, so none falls below what zstandard would rather store raw.
 GAP = b"  "
+#: Every window starts with bytes that both dictionaries hold, so none falls below what zstandard would rather store raw,
+#: and ends with bytes that neither needs: zstandard starts no match in the last eight.
 MARK = bytes(range(1, 9)) + bytes(range(14, 30)) + GAP
+TAIL = bytes(range(14, 22))
+
 
+def words(text: str) -> list[str]:
+    """Distinct lower-cased words without outer punctuation, in the order in which they first come."""
+    return [w for w in dict.fromkeys(x.strip(".,;:!?") for x in text.lower().split()) if w]
 
-def windows(data: bytes, size: int = WINDOW) -> list[bytes]:
-    """Runs of whole lower-cased words of at least ``size`` bytes; every word is in one.
+
+def windows(of: list[str], size: int = WINDOW) -> list[bytes]:
+    """Runs of whole words of at least ``size`` bytes; every word is in one.
 
     Words are ``GAP`` apart, so that a match at a word's start is longer than one inside a word.
     """
-    out, at, words = [], 0, data.lower().split()
-    joined = GAP.join(words)
-    n = len(joined)
+    joined = GAP.join(w.encode() for w in of)
+    out, at, n = [], 0, len(joined)
     while at < n:
         stop = joined.find(GAP, at + size)
         if stop < 0:
             stop = n
-        out.append(MARK + joined[at:stop] + GAP)
+        out.append(MARK + joined[at:stop] + GAP + TAIL)
         at = stop + len(GAP)
     return out
 
 
-def _padded(text: str) -> set[str]:
-    return {f" {w} " for w in {w.strip(".,;:!?") for w in text.lower().split()} if w}
-
-
 def _pieces(padded: str) -> list[tuple[int, str]]:
     """(start, n-gram) of a padded word, for every length in ``GRAMS`` and the word as a whole."""
     n = len(padded)
     return [(i, padded[i : i + k]) for k in GRAMS if k < n for i in range(n - k + 1)] + [(0, padded)]
 
 
-def _grams(padded: set[str]) -> set[str]:
-    return {g for p in padded for _, g in _pieces(p)}
+def _grams(doc: list[str]) -> set[str]:
+    return {g for w in doc for _, g in _pieces(f" {w} ")}
+
+
+def votes(docs: list[list[str]], least: int = 4, kept: int = 8) -> np.ndarray:
+    """A weight per document: near copies, which share ``least`` of the ``kept`` smallest hashes of word triples, share one vote."""
+    parent = list(range(len(docs)))
+
+    def top(i: int) -> int:
+        while parent[i] != i:
+            parent[i] = i = parent[parent[i]]
+        return i
 
+    low = [sorted({zlib.crc32(" ".join(d[i : i + 3]).encode()) for i in range(max(1, len(d) - 2))})[:kept] for d in docs]
+    first: dict[int, list[int]] = {}
+    for i, hashes in enumerate(low):
+        shared = Counter(j for h in hashes for j in first.get(h, ()))
+        for j, n in shared.items():
+            if n >= min(least, len(hashes)):
+                parent[top(i)] = top(j)
+        for h in hashes:
+            first.setdefault(h, []).append(i)
+    size = Counter(top(i) for i in range(len(docs)))
+    return np.array([1 / size[top(i)] for i in range(len(docs))])
 
-def one_of_each(texts: list[str]) -> list[str]:
-    """Texts without near copies of earlier ones, which would make their rare words look frequent.
 
-    A near copy shares one of the eight smallest hashes of three-word shingles.
+def samples(own: list[list[str]], other: list[list[str]], share: float = 0.012, ratio: float = 30.0) -> list[bytes]:
+    """Per document of ``own``: the spans of its words that n-grams cover which mark this label against the other.
+
+    An n-gram marks when at least ``share`` of the votes (and three) have it and its share among them is ``ratio`` times
+    that among the other label's (with half a vote added there).
     """
-    seen: set[int] = set()
+    a, b = Counter(), Counter()
+    mine, theirs = votes(own), votes(other)
+    for counts, docs, weight in ((a, own, mine), (b, other, theirs)):
+        for d, v in zip(docs, weight):
+            for g in _grams(d):
+                counts[g] += v
+    least, scale = max(3.0, share * mine.sum()), theirs.sum() / max(1.0, mine.sum())
+    marked = {g for g, n in a.items() if n >= least - 1e-9 and n * scale >= ratio * (b[g] + 0.5) - b[g]}
     out = []
-    for t in texts:
-        w = t.lower().split()
-        low = sorted({zlib.crc32(" ".join(w[i : i + 3]).encode()) for i in range(max(1, len(w) - 2))})[:8]
-        if seen.isdisjoint(low):
-            out.append(t)
-        seen.update(low)
+    for d in own:
+        spans = []
+        for w in d:
+            padded = f" {w} "
+            *parts, whole = _pieces(padded)
+            hits = [(i, i + len(g)) for i, g in parts if g in marked] or [(0, len(padded))] * (whole[1] in marked)
+            if hits:
+                spans.append(padded[min(h[0] for h in hits) : max(h[1] for h in hits)])
+        if spans:
+            out.append("".join(spans).replace(" ", GAP.decode()).encode())
     return out
 
 
-def residual_spans(toxic: list[str], ordinary: list[str], share: float = 0.012, ratio: float = 30.0, size: int = 16_000) -> list[str]:
-    """What toxic texts repeat and ordinary ones do not: spans of words covered by marking character n-grams.
+def trained(of: list[bytes], size: int = SIZE) -> bytes:
+    """The content of the dictionary that zstandard's trainer makes of the samples.
 
-    An n-gram marks when at least ``share`` of the toxic texts (and three) have it and its share among them is ``ratio``
-    times that among ordinary ones (with half a text added there).
+    The trainer refuses sets of a few bytes; they are then the dictionary themselves.
     """
-    least = max(3, round(share * len(toxic)))
-    a, b = Counter(), Counter()
-    sets = [_padded(t) for t in toxic]
-    for s in sets:
-        a.update(_grams(s))
-    for t in ordinary:
-        b.update(_grams(_padded(t)))
-    scale = len(ordinary) / max(1, len(toxic))
-    marked = {g for g, n in a.items() if n >= least and n * scale >= ratio * (b[g] + 0.5) - b[g]}
-    seen: Counter[str] = Counter()
-    for p in (p for s in sets for p in s):
-        hits = [(i, i + len(g)) for i, g in _pieces(p) if g in marked]
-        if hits:
-            seen[p[min(h[0] for h in hits) : max(h[1] for h in hits)]] += 1
-    out, used = [], 0
-    for w, n in sorted(seen.items(), key=lambda x: (-x[1], x[0])):
-        used += len(w.encode())
-        if used > size or n < least:
-            break
-        out.append(w)
-    return out[::-1]
+    import zstandard
+
+    try:
+        return zstandard.train_dictionary(size, of, k=SEGMENT, d=MATCH).as_bytes()
+    except (zstandard.ZstdError, ValueError):
+        return b"".join(of)[-size:]
 
 
 class Distance:
-    """A pair of dictionaries trained on some documents and a calibration fitted on others."""
+    """A pair of dictionaries trained on some documents (as lists of words) and a calibration fitted on others."""
 
-    def __init__(self, toxic: list[str], ordinary: list[str]):
-        t, o = one_of_each(toxic), one_of_each(ordinary)
-        self.toxic, self.ordinary = self._content(t, o), self._content(o, t)
+    def __init__(self, toxic: list[list[str]], ordinary: list[list[str]]):
+        self.toxic, self.ordinary = (GAP.join([MARK, trained(samples(a, b)), MARK]) for a, b in ((toxic, ordinary), (ordinary, toxic)))
         self.weights = np.zeros(len(GAPS) + 3)
         self._open()
 
-    def calibrate(self, toxic: list[str], ordinary: list[str]) -> Distance:
+    def calibrate(self, toxic: list[list[str]], ordinary: list[list[str]]) -> Distance:
         x = np.array([self.features(d) for d in toxic + ordinary])
         y = np.array([1.0] * len(toxic) + [0.0] * len(ordinary))
-        self.weights = _logistic(x, y, np.where(y == 1, 1.0, ORDINARY_WEIGHT))
+        self.weights = _logistic(x, y, np.where(y == 1, 1.0, ORDINARY_WEIGHT * len(toxic) / len(ordinary)))
         return self
 
-    @staticmethod
-    def _content(own: list[str], other: list[str]) -> bytes:
-        """Dictionary content: what ``own`` repeats and ``other`` does not, the most frequent last, where matches are cheapest."""
-        return MARK + "".join(residual_spans(own, other)).replace(" ", GAP.decode()).encode() + MARK
-
     def _open(self) -> None:
         import zstandard
 
@@ -147,29 +169,28 @@ class Distance:
     def __getstate__(self):
         return {k: v for k, v in self.__dict__.items() if k != "tools"}
 
-    def gaps(self, text: str) -> np.ndarray:
+    def gaps(self, of: list[bytes]) -> np.ndarray:
         """Per window: bytes with the ordinary dictionary less bytes with the toxic one."""
-        w = windows(text.encode())
         if "tools" not in self.__dict__:
             self._open()
         o, t = (tool.compress for tool in self.tools)
-        return np.fromiter((len(o(x)) - len(t(x)) for x in w), np.int32, len(w))
+        return np.fromiter((len(o(x)) - len(t(x)) for x in of), np.int32, len(of))
 
-    def features(self, text: str) -> np.ndarray:
-        g = self.gaps(text)
+    def features(self, doc: list[str], of: list[bytes] | None = None) -> np.ndarray:
+        g = self.gaps(windows(doc) if of is None else of)
         if not len(g):
             return np.array([1.0] + [0.0] * (len(GAPS) + 2))
         hits = np.array([(g >= k).sum() for k in GAPS], float)
         return np.array([1.0, *np.log1p(hits), min(12, max(0, g.max())) / 4, min(0.2, hits[0] / len(g)) * 20])
 
-    def logit(self, text: str) -> float:
-        return float(self.features(text) @ self.weights)
+    def logit(self, doc: list[str], of: list[bytes]) -> float:
+        return float(self.features(doc, of) @ self.weights)
 
 
 class CompressionDistance:
     """Distances that are trained without one fold of the documents and calibrated on it; their mean decides."""
 
-    def __init__(self, toxic: list[str], ordinary: list[str]):
+    def __init__(self, toxic: list[list[str]], ordinary: list[list[str]]):
         self.parts = []
         k = FOLDS
         if len(toxic) >= 2 * k and len(ordinary) >= 2 * k:
@@ -179,7 +200,9 @@ class CompressionDistance:
 
     def score(self, text: str) -> float:
         """Probability of the toxic label; 0 when too few rows of a label left nothing to calibrate, so no text is judged toxic."""
-        z = [np.clip(p.logit(text), -30, 30) for p in self.parts]
+        doc = words(text)
+        of = windows(doc)
+        z = [np.clip(p.logit(doc, of), -30, 30) for p in self.parts]
         return float(1 / (1 + np.exp(-np.mean(z)))) if z else 0.0
 
 
@@ -198,21 +221,28 @@ def _logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0
     return w
 
 
-def train(docs: DataFrame, labels: DataFrame, keep: Column, label_col: str = "toxic", max_rows: int = 1500, max_chars: int = 500_000,
-          id_col: str = "doc_id", text_col: str = "text") -> CompressionDistance:
+def train(docs: DataFrame, labels: DataFrame, keep: Column, label_col: str = "toxic", max_rows: int = 1500, id_col: str = "doc_id",
+          text_col: str = "text") -> CompressionDistance:
     """Fit on labelled rows where ``keep`` holds (a condition on doc_id), at most ``max_rows`` of each label.
 
-    The ids are chosen on the labels table first, so only their texts reach the driver, of each at most ``max_chars``
-    characters (training only; scores read whole texts). Rows with a null label or id are
-    not used; with fewer than 2 * FOLDS rows of either label every text scores 0.
+    The ids are chosen on the labels table first, so only their texts are read in full; executors reduce each whole text to its
+    distinct words, and those reach the driver. Rows with a null label or id are not used, nor ids labelled both ways;
+    with fewer than 2 * FOLDS rows of either label every text scores 0.
     """
-    lab = labels.select(F.col(id_col).alias("doc_id"), F.col(label_col).alias("label")).where(keep & F.col("label").isin(0, 1) & F.col("doc_id").isNotNull()).distinct()
+    lab = labels.select(F.col(id_col).alias("doc_id"), F.col(label_col).alias("label")).where(keep & F.col("label").isin(0, 1) & F.col("doc_id").isNotNull())
+    lab = lab.groupBy("doc_id").agg(F.min("label").alias("label"), F.max("label").alias("most")).where("label = most").drop("most")
     order = F.xxhash64("doc_id")
     chosen = lab.where("label = 1").orderBy(order, "doc_id").limit(max_rows).unionByName(lab.where("label = 0").orderBy(order, "doc_id").limit(max_rows))
-    picked = documents(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id")  # at most 2 * max_rows rows
-    rows = picked.select("doc_id", "label", F.substring("text", 1, max_chars).alias("text")).toPandas().sort_values(["doc_id", "label", "text"])
-    parts = [rows[rows["label"] == k]["text"].tolist() for k in (1, 0)]
-    return CompressionDistance(*parts) if all(parts) else CompressionDistance([], [])
+    picked = documents(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id").distinct()  # at most 2 * max_rows ids
+
+    def reduce(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            yield pd.DataFrame({"doc_id": b["doc_id"], "label": b["label"], "words": [" ".join(words(t)) for t in b["text"]]})
+
+    kinds = {f.name: f.dataType.simpleString() for f in picked.schema}
+    rows = picked.mapInPandas(reduce, f"doc_id {kinds['doc_id']}, label {kinds['label']}, words string").toPandas().sort_values(["doc_id", "label", "words"])
+    parts = [[x.split() for x in rows[rows["label"] == k]["words"]] for k in (1, 0)]
+    return CompressionDistance(*parts)
 
 
 def scorer(model: CompressionDistance):

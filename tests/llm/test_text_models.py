@@ -55,8 +55,28 @@ def test_scores_of_odd_rows(spark, docs, empty):
         assert all(0 <= r["score"] <= 1 for r in op.score_documents(docs, untrained).collect())
 
 
-def test_attention_gradients():
-    """The hand-written gradient lowers the loss and separates bags by one marked passage."""
+def test_attention_gradients_equal_differences():
+    r = np.random.default_rng(1)
+    x, bag, y = r.normal(size=(9, quality.WIDTH)), np.array([0, 0, 0, 1, 2, 2, 2, 2, 3]), np.array([1.0, 0, 1, 0])
+    m, weight = quality.AttentionBags(hidden=5, gate=3), np.array([0.3, 0.2, 0.4, 0.1])
+
+    def loss():
+        p = m._forward(x, bag, 4)["y"]
+        return -(weight * (y * np.log(p) + (1 - y) * np.log(1 - p))).sum()
+
+    for k, g in m.gradients(x, bag, 4, y, weight).items():
+        for at in [tuple(r.integers(0, n) for n in g.shape) for _ in range(5)]:
+            keep = m.p[k][at]
+            m.p[k][at] = keep + 1e-5
+            up = loss()
+            m.p[k][at] = keep - 1e-5
+            down = loss()
+            m.p[k][at] = keep
+            assert math.isclose(g[at], (up - down) / 2e-5, rel_tol=1e-4, abs_tol=1e-8), k
+
+
+def test_attention_separates_bags():
+    """Bags that differ by one marked passage are told apart."""
     r = np.random.default_rng(0)
     bags, y = [], []
     for i in range(80):
@@ -70,9 +90,62 @@ def test_attention_gradients():
 
 
 def test_windows_keep_every_word():
-    t = " ".join(random.Random(1).choices(["ab", "cdefg", "h" * 90, "x"], k=400))
-    w = toxicity.windows(t.encode())
-    assert b" ".join(x.removeprefix(toxicity.MARK) for x in w).split() == t.encode().split()
+    t = " ".join(random.Random(1).choices(["ab", "cdefg", "h" * 90, "x", "Ä,"], k=400))
+    kept = toxicity.words(t)
+    assert kept == list(dict.fromkeys(w.strip(",").lower() for w in t.split()))
+    w = toxicity.windows(kept)
+    assert b" ".join(x.removeprefix(toxicity.MARK).removesuffix(toxicity.TAIL) for x in w).split() == " ".join(kept).encode().split()
+
+
+def test_window_lengths_against_plain_compression():
+    """The two dictionaries are zstandard's own: lengths equal those of compressors built here from their content."""
+    import zstandard
+
+    rows = corpus()
+    docs = [[toxicity.words(t) for _, t, _, x in rows if x == k] for k in (1, 0)]
+    d = toxicity.Distance(*docs)
+    assert b"grumblefool" in d.toxic and b"grumblefool" not in d.ordinary
+    how = zstandard.ZstdCompressionParameters(**toxicity.MATCHER, write_content_size=False, write_checksum=False, write_dict_id=False)
+    sizes = []
+    for content in (d.ordinary, d.toxic):
+        c = zstandard.ZstdCompressor(dict_data=zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT), compression_params=how)
+        sizes.append([len(c.compress(w)) for w in toxicity.windows(docs[0][0])])
+    assert [a - b for a, b in zip(*sizes)] == d.gaps(toxicity.windows(docs[0][0])).tolist()
+
+
+def test_trainer_makes_the_dictionary():
+    import zstandard
+
+    r = random.Random(5)
+    samples = [b"  ".join(r.choices([f"mark{i:03d}".encode() for i in range(200)], k=30)) for _ in range(200)]
+    assert toxicity.trained(samples, 2000) == zstandard.train_dictionary(2000, samples, k=toxicity.SEGMENT, d=toxicity.MATCH).as_bytes()
+    assert toxicity.trained([b"few"]) == b"few" and toxicity.trained([]) == b""
+
+
+def test_near_copies_share_a_vote_and_none_is_lost():
+    base = [[f"w{i}x{k}" for k in range(60)] for i in range(5)]
+    docs = base + [[*base[0][:-1], f"end{k}"] for k in range(9)]
+    v = toxicity.votes(docs)
+    assert math.isclose(v.sum(), 5) and math.isclose(v[0], 0.1) and (v[1:5] == 1).all()
+
+
+def test_labels_that_are_null_or_conflict_are_not_learned_from(spark):
+    docs, labels = frames(spark)
+    odd = labels.unionByName(spark.createDataFrame([(None, 1, 1), (1, None, None), (2, 0, 1), (2, 1, 0)], labels.schema))
+    plain = labels.where("doc_id not in (2)")
+    for op in (toxicity, quality):
+        a, b = (op.train(docs, x, F.lit(True)) for x in (odd, plain))
+        text = docs.first()["text"]
+        score = (lambda m: m.score(text)) if op is toxicity else (lambda m: m.score([quality.passages(text)])[0])
+        assert math.isclose(score(a), score(b))
+
+
+def test_very_long_texts_are_scored_whole(spark):
+    docs, labels = frames(spark)
+    model = toxicity.train(docs, labels, F.lit(True))
+    plain = " ".join(f"word{i % 200}" for i in range(200_000))
+    got = toxicity.score_documents(spark.createDataFrame([(0, plain), (1, plain + " grumblefool snarkwit doltish")], "doc_id long, text string"), model).collect()
+    assert [r["predicted"] for r in sorted(got)] == [0, 1]
 
 
 def test_base_score_and_counts_equal_definition(docs):
