@@ -1,27 +1,34 @@
 """SimHash near-deduplication over vantage-point trees.
 
-Fingerprints are 64-bit; two are linked when at most ``radius`` bits differ, and a component is all that links reach.
-
-Search. A vantage-point tree parts fingerprints by their Hamming distance to vantage points: at a node with point p
-and bound m, a fingerprint at distance d goes inside when d <= m and outside otherwise, and by the triangle inequality a
-ball of radius r about it meets the inside only when d <= m + r and the outside only when d > m - r. On all 64
-bits of well-mixed fingerprints distances crowd around 32 with a deviation of 4, so balls of radius 4 meet nearly all
-shards and a single tree prunes little (the README has figures). Therefore a forest is used: the 64 bits are cut into
-``parts`` bands, and each tree measures distance on a union of ``take`` bands only, a pseudo-metric with the same triangle
-inequality. Of ``radius`` differing bits at most ``radius * take // parts`` fall into the best of these unions, so searching
-every tree with that smaller radius finds every link. ``plan_forest`` takes more and wider unions as the corpus grows.
-``parts=1`` is the single tree on all bits.
-
-Shards. Every distinct fingerprint is at home in one leaf of each tree and visits the leaves that its ball overlaps. A leaf's
-task compares homes with homes and visitors on all 64 bits and reports a spanning forest, not all pairs. Leaves with
-over ``chunk`` rows are dealt as pairs of chunks, so no task holds an unbounded group. Only vantage points come from
-a bounded sample; which ones they are changes the shards' sizes, never the links.
+Two fingerprints are linked when at most ``radius`` bits differ, and a component is all that links reach.
+
+Trees. Every node parts fingerprints by their Hamming distance to a vantage point: at distance d a fingerprint goes inside when d
+<= bound and outside otherwise. On all 64 bits of well-mixed fingerprints distances crowd around 32 with a deviation of 4, so a
+ball of radius 4 crosses nearly every bound and a tree prunes little (the README has figures). Two things make the bounds prune:
+
+* A node measures distance on bits of its own: the masks of a path's nodes are disjoint. By the triangle inequality on each mask,
+  a partner on the other side of a bound differs in at least d - bound (or bound + 1 - d) of that node's bits; as the masks are
+  disjoint, these lower bounds add up along the path, and a branch is pruned once their sum exceeds the radius.
+* The bits are dealt to ``parts`` trees. Of ``radius`` differing bits at most ``radius // parts`` fall on the bits of the best tree, so
+  searching every tree with that radius finds every link. The plan takes the smallest radius of 1 or more whose trees have
+  bits enough for the depth that the corpus needs: three trees of radius 1 up to 2^21 shards each.
+
+The nodes of a level share vantage point, mask and bound, so a shard is a number with one bit a level, and the tree on the driver is
+one small row a level, however many shards it has.
+
+Shards. Every fingerprint is at home in one shard of each tree and visits the shards that its ball reaches, only those of
+smaller numbers, as both ends of a link reach each other's home. A shard's task compares homes with homes and visitors on all bits
+and reports a spanning forest, not all pairs. Shards with over ``chunk`` rows are dealt as pairs of chunks. Vantage points and bounds
+come from a bounded sample, which changes the shards' sizes, never the links.
+
+``likely_trees`` is for wider balls, whose exact search would be quadratic: one bit a node, radius 1, and as many trees as find a
+pair with the given share of differing bits with the given probability.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
-from itertools import combinations
 
 import numpy as np
 import pandas as pd
@@ -33,11 +40,23 @@ from pyspark.sql import functions as F
 from lakegram.llm.common import cut, documents
 
 SEED = 42
+LEAF_ROWS = 1024
+CHUNK = 100_000
 
 
 # ---- fingerprints
 
 
+def majority(hashes: np.ndarray, lanes: int = 1) -> np.ndarray:
+    """Bits that are set in over half of the hashes (n x lanes), as ``lanes`` 64-bit numbers."""
+    hashes = hashes.reshape(len(hashes), lanes)
+    ones = np.zeros(64 * lanes, np.int64)
+    for at in range(0, len(hashes), 255):  # sums of 255 bits fit a byte, and a long text needs no matrix of all its bits
+        bits = np.unpackbits(hashes[at : at + 255].astype(">u8").view(np.uint8).reshape(-1, 8 * lanes), axis=1)
+        ones += bits.sum(axis=0, dtype=np.uint8)
+    return np.packbits(ones * 2 > len(hashes)).view(">u8").astype(np.uint64)
+
+
 def simhash(data: bytes, words_per_shingle: int = 4) -> int:
     """Fingerprint of UTF-8 text: lower-cased A-Z, white-space words, shingles with repeats; 0 without words."""
     words = data.lower().split()
@@ -51,12 +70,7 @@ def simhash(data: bytes, words_per_shingle: int = 4) -> int:
     ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1)
     starts = [0, *ends[: n - 1].tolist()]
     stops = (ends[words_per_shingle - 1 :] - 1).tolist()
-    hashes = np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts, stops)), np.uint64, n)
-    ones = np.zeros(64, np.int64)
-    for at in range(0, n, 8192):  # a long text needs no matrix of all its bits
-        bits = np.unpackbits(hashes[at : at + 8192].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1)
-        ones += bits.sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(ones * 2 > n).tobytes(), "big")
+    return int(majority(np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts, stops)), np.uint64, n))[0])
 
 
 def _signed(x: int) -> int:
@@ -76,160 +90,176 @@ def fingerprint(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return d.mapInArrow(run, f"doc_id {d.schema['doc_id'].dataType.simpleString()}, fp long")
 
 
-# ---- the forest
+# ---- trees
 
 
-def plan_forest(n: int, radius: int, leaf: int = 4096) -> tuple[int, int]:
-    """(parts, take): the fewest bands for which a tree's bands tell apart about n / leaf values at search radius 0."""
-    for parts in range(radius + 1, 65):
-        take = parts - radius
-        if 2.0 ** (64 * take / parts) * leaf >= n:
-            return parts, take
-    return radius + 1, 1
+class Trees:
+    """Vantage-point trees: per tree its levels, each of a vantage point, a mask and a bound; and the radius of the search."""
+
+    def __init__(self, sample: np.ndarray, masks: list[np.ndarray], radius: int):
+        """``sample``: fingerprints (n x lanes); ``masks``: per tree one mask a level (levels x lanes), disjoint within a tree."""
+        rng = np.random.default_rng(SEED)
+        self.radius, self.levels = radius, []
+        for tree in masks:
+            points = sample[rng.integers(0, len(sample), len(tree))] if len(sample) else np.zeros_like(tree)
+            self.levels.append([(p, m, self._bound(sample, p, m)) for p, m in zip(points, tree)])
+
+    @staticmethod
+    def _bound(sample: np.ndarray, point: np.ndarray, mask: np.ndarray) -> int:
+        """The bound that parts the sample most evenly."""
+        if not len(sample):
+            return 0
+        inside = np.bincount(np.bitwise_count((sample ^ point) & mask).sum(axis=1)).cumsum()
+        return int(np.abs(2 * inside - len(sample)).argmin())
 
+    def place(self, fps: np.ndarray, tree: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(row, shard, home) of every home and every visit; the first rows are the homes."""
+        n = len(fps)
+        rows, shard, left, visit = np.arange(n), np.zeros(n, np.int64), np.full(n, self.radius), np.zeros(n, bool)
+        for level, (point, mask, bound) in reversed(list(enumerate(self.levels[tree]))):
+            d = np.bitwise_count((fps ^ point) & mask).sum(axis=1, dtype=np.int64)
+            outside = d > bound
+            least = np.where(outside, d - bound, bound + 1 - d)  # bits in which a partner beyond the bound must differ
+            side, cost = outside[rows], least[rows]
+            over = np.flatnonzero((cost <= left) & (visit | side))  # the first bound is crossed inwards: to a smaller number
+            rows = np.concatenate([rows, rows[over]])
+            shard = np.concatenate([shard | side.astype(np.int64) << level, shard[over] | (~side[over]).astype(np.int64) << level])
+            left = np.concatenate([left, left[over] - cost[over]])
+            visit = np.concatenate([visit, np.ones(len(over), bool)])
+        return rows, shard, ~visit
+
+
+def _mask(bits: np.ndarray, lanes: int) -> np.ndarray:
+    out = np.zeros(lanes, np.uint64)
+    for b in bits.tolist():
+        out[b // 64] |= np.uint64(1 << b % 64)
+    return out
+
+
+def _depth(n: int, leaf_rows: int) -> int:
+    return max(0, math.ceil(math.log2(max(1, n / leaf_rows))))
+
+
+def plan(n: int, radius: int, lanes: int = 1, leaf_rows: int = LEAF_ROWS) -> tuple[int, int, int]:
+    """(trees, search radius, levels) of an exact search: the smallest radius of 1 or more with a bit for every level."""
+    levels = _depth(n, leaf_rows)
+    for r in range(min(1, radius), radius + 1):
+        parts = radius // (r + 1) + 1
+        if 64 * lanes // parts >= levels:
+            return parts, r, levels
+    return 1, radius, 64 * lanes
+
+
+def exact_trees(sample: np.ndarray, n: int, radius: int, leaf_rows: int = LEAF_ROWS, parts: int | None = None) -> Trees:
+    """Trees that find every link of up to ``radius`` bits among ``n`` fingerprints; levels get odd numbers of bits."""
+    lanes = sample.shape[1]
+    trees, r, levels = plan(n, radius, lanes, leaf_rows)
+    if parts is not None:
+        trees, r = parts, radius // parts
+        levels = min(levels, 64 * lanes // parts)
+    masks = []
+    for bits in np.array_split(np.random.default_rng(SEED).permutation(64 * lanes), trees):
+        pairs = (len(bits) - levels) // 2  # each level takes one bit, and pairs as far as they go
+        widths = [1 + 2 * (pairs // levels + (i < pairs % levels)) for i in range(levels)] if levels else []
+        cuts = np.cumsum([0, *widths])
+        masks.append(np.array([_mask(bits[a:b], lanes) for a, b in zip(cuts, cuts[1:])], np.uint64).reshape(-1, lanes))
+    return Trees(sample, masks, r)
+
+
+def likely_trees(sample: np.ndarray, n: int, differ: float, recall: float = 0.99, leaf_rows: int = LEAF_ROWS) -> Trees:
+    """Trees that find a pair differing in a share ``differ`` of its bits with probability ``recall``, or a nearer one likelier.
+
+    A node measures one bit. A tree finds a pair when at most one of its levels parts it.
+    """
+    lanes = sample.shape[1]
+    levels = min(_depth(n, leaf_rows), 64 * lanes)
+    once = (1 - differ) ** levels + levels * differ * (1 - differ) ** max(0, levels - 1)
+    count = 1 if once >= recall else math.ceil(math.log(1 - recall) / math.log(1 - once))
+    rng, bits, masks = np.random.default_rng(SEED), np.array([], int), []
+    for _ in range(count):
+        if len(bits) < levels:
+            bits = rng.permutation(64 * lanes)
+        masks.append(np.array([_mask(b, lanes) for b in bits[:levels, None]], np.uint64).reshape(-1, lanes))
+        bits = bits[levels:]
+    return Trees(sample, masks, 1)
 
-def band_masks(parts: int, take: int) -> np.ndarray:
-    edges = [round(64 * i / parts) for i in range(parts + 1)]
-    bands = [((1 << (b - a)) - 1) << a for a, b in zip(edges, edges[1:])]
-    return np.array([sum(c) for c in combinations(bands, take)], np.uint64)
 
+# ---- the search in shards
 
-class Forest:
-    """Vantage-point trees on band unions. Nodes of a tree: (point, bound, inside, outside); leaves are ~shard numbers."""
 
-    def __init__(self, sample: np.ndarray, parts: int, take: int, radius: int, leaf_rows: int, depth: int):
-        self.masks, self.radius = band_masks(parts, take), radius * take // parts
-        self.full_radius, self.trees = radius, []
-        rng = np.random.default_rng(SEED)
-        for mask in self.masks:
-            nodes: list[tuple[int, int, int, int]] = []
-            self.shards = 0
-            root = self._grow(sample, mask, nodes, leaf_rows, depth, rng)
-            self.trees.append((nodes, root))
-
-    def _grow(self, points, mask, nodes, leaf_rows, depth, rng) -> int:
-        if depth and len(points) > leaf_rows:
-            for p in rng.choice(points, min(4, len(points)), replace=False):
-                d = np.bitwise_count((points ^ p) & mask)
-                bound = int(np.median(d))
-                near = d <= bound
-                if near.all():
-                    bound -= 1
-                    near = d <= bound
-                if near.any() and not near.all():
-                    at = len(nodes)
-                    nodes.append(None)
-                    inside = self._grow(points[near], mask, nodes, leaf_rows, depth - 1, rng)
-                    outside = self._grow(points[~near], mask, nodes, leaf_rows, depth - 1, rng)
-                    nodes[at] = (int(p), bound, inside, outside)
-                    return at
-        self.shards += 1
-        return -self.shards
+def spanning_links(fps: np.ndarray, home: np.ndarray, radius: int) -> np.ndarray:
+    """Row pairs (i, root) of a spanning forest of the links that have a home row on at least one end.
 
-    def place(self, fps: np.ndarray, tree: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(row, shard, home) for every home and every visit to a shard that a row's ball overlaps.
-
-        One visit suffices for a pair: a row outside visits the inside, as its home partner there cannot miss it.
-        """
-        nodes, root = self.trees[tree]
-        mask, r = self.masks[tree], self.radius
-        out, stack = [], [(root, np.arange(len(fps)), np.ones(len(fps), bool))]
-        while stack:
-            node, rows, home = stack.pop()
-            if not len(rows):
-                continue
-            if node < 0:
-                out.append((rows, np.full(len(rows), -node, np.int32), home))
-                continue
-            p, bound, inside, outside = nodes[node]
-            d = np.bitwise_count((fps[rows] ^ np.uint64(p)) & mask).astype(np.int16)
-            near = d <= bound
-            visit_in = ~near & (d <= bound + r)
-            visit_out = near & ~home & (d > bound - r)
-            stack.append((inside, np.concatenate([rows[near], rows[visit_in]]), np.concatenate([home[near], np.zeros(visit_in.sum(), bool)])))
-            stack.append((outside, np.concatenate([rows[~near], rows[visit_out]]), np.concatenate([home[~near], np.zeros(visit_out.sum(), bool)])))
-        return tuple(np.concatenate(x) for x in zip(*out)) if out else (np.array([], int), np.array([], np.int32), np.array([], bool))
-
-
-def spanning_links(fps: np.ndarray, mask: int, mask_radius: int, radius: int, block: int = 2048) -> np.ndarray:
-    """Row pairs (i, root) of a spanning forest of all links among ``fps``.
-
-    With search radius 0 only rows that agree on the tree's bands can link, so runs of equal band values are searched
-    one by one. A run is walked breadth first: a reached row is never compared again, so a dense group costs few
+    Groups are walked breadth first from home rows: a reached row is never compared again, so a dense group costs few
     passes instead of all its pairs.
     """
-    key = fps & np.uint64(mask) if mask_radius == 0 else np.zeros(len(fps), np.uint64)
-    order = np.argsort(key, kind="stable")
-    cuts = np.flatnonzero(np.diff(key[order])) + 1
-    found: list[tuple[int, int]] = []
-    for run in np.split(order, cuts):
-        if len(run) == 1:
-            continue
-        if len(run) == 2:
-            if int(fps[run[0]] ^ fps[run[1]]).bit_count() <= radius:
-                found.append((int(run[1]), int(run[0])))
-            continue
-        left = run
-        while len(left) > 1:
-            root, queue, left = left[0], left[:1], left[1:]
-            while len(queue) and len(left):
-                now, queue = queue[:64], queue[64:]
-                hit = np.zeros(len(left), bool)
-                for at in range(0, len(left), block):
-                    d = np.bitwise_count(fps[left[at : at + block], None] ^ fps[None, now])
-                    hit[at : at + block] = (d <= radius).any(axis=1)
-                if hit.any():
-                    new = left[hit]
-                    found.extend((int(x), int(root)) for x in new)
-                    queue, left = np.concatenate([queue, new]), left[~hit]
-    return np.array(found, np.int64).reshape(-1, 2)
-
-
-def links(fps: DataFrame, radius: int = 4, parts: int | None = None, take: int | None = None, leaf_rows: int = 4096,
-          sample_rows: int = 20_000, max_depth: int = 10, chunk: int = 100_000) -> DataFrame:
-    """Distinct (fp) -> (u, v): a spanning forest of the link graph per shard, so components are those of all links.
-
-    ``sample_rows`` bounds the sample that vantage points are drawn from; ``max_depth`` bounds a tree's shards to 2^depth,
-    so trees and shard counts stay small on the driver. Every row is searched in every tree.
-    """
-    n = fps.count()
-    if parts is None:
-        parts, take = plan_forest(n, radius)
-    elif take is None:
-        take = 1
-    rows = fps.orderBy(F.xxhash64("fp")).limit(sample_rows).toPandas()["fp"].to_numpy(np.int64) if n else np.array([], np.int64)
-    depth = min(max_depth, max(0, int(np.ceil(np.log2(max(1, n / leaf_rows))))))
-    forest = Forest(rows.view(np.uint64), parts, take, radius, max(1, len(rows) >> depth), depth)
-    trees = range(len(forest.trees))
-
-    def place(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    left = np.argsort(~home, kind="stable")
+    homes, held, found = int(home.sum()), fps[left], []
+    while homes and len(left) > 1:
+        root, queue, left, held = left[0], held[:1], left[1:], held[1:]
+        homes -= 1
+        while len(queue) and len(left):
+            now, queue = queue[:16], queue[16:]
+            hit = np.zeros(len(left), bool)
+            for x in now:
+                d = np.bitwise_count(held[:, 0] ^ x[0])
+                for lane in range(1, fps.shape[1]):
+                    d = d + np.bitwise_count(held[:, lane] ^ x[lane]).astype(np.uint16)
+                hit |= d <= radius
+            if hit.any():
+                found.append(np.stack([left[hit], np.full(hit.sum(), root)], axis=1))
+                queue = np.concatenate([queue, held[hit]])
+                homes -= int(home[left[hit]].sum())
+                left, held = left[~hit], held[~hit]
+    return np.concatenate(found) if found else np.zeros((0, 2), np.int64)
+
+
+def _array(column, lanes: int) -> np.ndarray:
+    return np.frombuffer(b"".join(column), ">u8").astype(np.uint64).reshape(-1, lanes)
+
+
+def sampled(nodes: DataFrame, lanes: int, rows: int = 4096) -> np.ndarray:
+    """A repeatable sample of at most ``rows`` fingerprints, from which vantage points and bounds come."""
+    return _array([r["fp"] for r in nodes.select("fp").orderBy(F.xxhash64("fp")).limit(rows).collect()], lanes)
+
+
+def placements(nodes: DataFrame, trees: Trees, lanes: int) -> DataFrame:
+    """(node, fp) -> (tree, shard, home, node, fp): homes and visits."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            x = b["fp"].to_numpy(np.int64)
-            for t in trees:
-                r, shard, home = forest.place(x.view(np.uint64), t)
-                yield pd.DataFrame({"tree": np.full(len(r), t, np.int32), "shard": shard, "fp": x[r]})
+            fps = _array(b.column(1).to_pylist(), lanes)
+            for t in range(len(trees.levels)):
+                rows, shard, home = trees.place(fps, t)
+                at = pa.array(rows)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(np.full(len(rows), t, np.int32)), pa.array(shard), pa.array(home), b.column(0).take(at), b.column(1).take(at)], ["tree", "shard", "home", "node", "fp"])
+
+    return nodes.select("node", "fp").mapInArrow(run, "tree int, shard long, home boolean, node long, fp binary")
+
 
-    placed = fps.mapInPandas(place, "tree int, shard int, fp long")
-    sizes = placed.groupBy("tree", "shard").count().where(F.col("count") > chunk) if n > chunk else None
-    big = [] if sizes is None else [(r["tree"], r["shard"], -(-r["count"] // chunk)) for r in sizes.collect()]
-    masks, mask_radius = [int(m) for m in forest.masks], forest.radius
+def links(nodes: DataFrame, trees: Trees, radius: int, lanes: int = 1, chunk: int = CHUNK) -> DataFrame:
+    """Distinct (node, fp) -> (u, v): a spanning forest of the links per shard, so components are those of all links found."""
+    placed = cut(placements(nodes, trees, lanes), "simhash-placed")
+    sizes = cut(placed.groupBy("tree", "shard").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("home").cast("long")).alias("homes")).where("n > 1 and homes > 0")
+                .select(F.col("tree").alias("s_tree"), F.col("shard").alias("s_shard"), F.ceil(F.col("n") / chunk).cast("long").alias("pieces")), "simhash-shards")
+    large = sizes.where("pieces > 1")  # at most a row per ``chunk`` placements
 
     def search(g: pd.DataFrame) -> pd.DataFrame:
-        x = g["fp"].to_numpy(np.int64)
-        pairs = spanning_links(x.view(np.uint64), masks[int(g["tree"].iloc[0])], mask_radius, radius)
+        x = g["node"].to_numpy(np.int64)
+        pairs = spanning_links(_array(g["fp"], lanes), g["home"].to_numpy(bool), radius)
         return pd.DataFrame({"u": x[pairs[:, 0]], "v": x[pairs[:, 1]]})
 
-    if not big:
-        dealt = placed.withColumn("a", F.lit(0)).withColumn("b", F.lit(0))
-    else:  # a large shard is dealt as all pairs of its chunks; the list has at most one row per shard
-        spark = fps.sparkSession
-        cuts = F.broadcast(spark.createDataFrame(big, "tree int, shard int, pieces long"))
+    if large.isEmpty():
+        dealt = placed.withColumn("a", F.lit(0).cast("long")).withColumn("b", F.lit(0).cast("long"))
+    else:  # a large shard is dealt as all pairs of its chunks
+        at = (F.col("tree") == F.col("s_tree")) & (F.col("shard") == F.col("s_shard"))
         dealt = (
-            placed.join(cuts, ["tree", "shard"], "left")
-            .withColumn("pieces", F.coalesce("pieces", F.lit(1)))
-            .withColumn("c", F.pmod(F.xxhash64("fp"), F.col("pieces")))
+            placed.join(large, at, "left")
+            .withColumn("pieces", F.coalesce("pieces", F.lit(1).cast("long")))
+            .withColumn("c", F.pmod(F.xxhash64("node"), F.col("pieces")))
             .withColumn("other", F.explode(F.expr("sequence(0L, pieces - 1)")))
-            .select("tree", "shard", "fp", F.least("c", "other").alias("a"), F.greatest("c", "other").alias("b"))
+            .select("tree", "shard", "home", "node", "fp", F.least("c", "other").alias("a"), F.greatest("c", "other").alias("b"))
         )
     return dealt.groupBy("tree", "shard", "a", "b").applyInPandas(search, "u long, v long").where("u != v").distinct()
 
@@ -260,7 +290,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 4, words_per_shingle: int = 4,
-                    parts: int | None = None, take: int | None = None, salts: int = 16, chunk: int = 100_000) -> DataFrame:
+                    parts: int | None = None, leaf_rows: int = LEAF_ROWS, salts: int = 16, chunk: int = CHUNK) -> DataFrame:
     """One row per document: doc_id, fingerprint (16 hex digits), component_id (smallest id reachable over links).
 
     Null and wordless texts have fingerprint zero and link like any other. Rows that repeat an id and a text give one
@@ -269,7 +299,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """
     d = cut(fingerprint(docs, id_col, text_col, words_per_shingle), "simhash")
     per = cut(d.groupBy("fp").agg(F.min("doc_id").alias("low"), F.count(F.lit(1)).alias("n")), "simhash-distinct")
-    comp = components(links(per.select("fp"), radius, parts, take, chunk=chunk))
+    nodes = per.select(F.col("fp").alias("node"), F.unhex(F.lpad(F.hex("fp"), 16, "0")).alias("fp"))
+    comp = components(links(nodes, exact_trees(sampled(nodes, 1), per.count(), radius, leaf_rows, parts), radius, chunk=chunk))
     # roots need their own row, so that a component's every fingerprint finds its name; unlinked single ones name themselves
     whole = comp.unionByName(comp.select(F.col("root").alias("node"), "root").distinct())
     named = cut(per.join(whole, F.col("fp") == F.col("node"), "left").where("n > 1 or node is not null")

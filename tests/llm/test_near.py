@@ -62,23 +62,57 @@ def clustered(n=600, seed=5):
     return sorted(out)
 
 
-def test_forest_finds_all_links_for_any_bands(spark):
+def as_nodes(spark, fps):
+    return spark.createDataFrame([(simhash._signed(f), f.to_bytes(8, "big")) for f in fps], "node long, fp binary")
+
+
+def groups_of(links, fps):
+    root = {r["node"]: r["root"] for r in simhash.components(links).collect()}
+    groups = {}
+    for f in fps:
+        groups.setdefault(root.get(simhash._signed(f), simhash._signed(f)), set()).add(f)
+    return {frozenset(g) for g in groups.values()}
+
+
+def test_trees_find_all_links(spark):
+    fps = clustered()
+    want = set(brute_components([(f, f) for f in fps]).values())
+    df = as_nodes(spark, fps)
+    sample = simhash.sampled(df, 1)
+    for parts, leaf, chunk in ((None, 32, 10**6), (None, 4, 10**6), (1, 32, 10**6), (2, 16, 10**6), (4, 16, 10**6), (5, 32, 10**6), (None, 32, 100)):
+        trees = simhash.exact_trees(sample, len(fps), 4, leaf, parts)
+        assert groups_of(simhash.links(df, trees, 4, chunk=chunk), fps) == want, (parts, leaf, chunk)
+
+
+def test_balls_cross_bounds_and_visits_are_needed(spark):
+    """The search radius is positive, rows visit shards beyond their home, and without the visits links are lost."""
     fps = clustered()
-    want = brute_components([(f, f) for f in fps])
-    df = spark.createDataFrame([(simhash._signed(f),) for f in fps], "fp long")
-    for parts, take, chunk in ((5, 1, 10**6), (1, 1, 10**6), (2, 1, 10**6), (4, 1, 10**6), (6, 2, 10**6), (5, 1, 100)):
-        e = simhash.links(df, 4, parts, take, leaf_rows=64, chunk=chunk)
-        root = {r["node"]: r["root"] for r in simhash.components(e).collect()}
-        groups = {}
-        for f in fps:
-            groups.setdefault(root.get(simhash._signed(f), simhash._signed(f)), set()).add(f)
-        assert {frozenset(g) for g in groups.values()} == set(want.values()), (parts, take, chunk)
-
-
-def test_plan_forest_grows_with_the_corpus():
-    assert simhash.plan_forest(10**6, 4) == (5, 1)
-    parts, take = simhash.plan_forest(10**11, 4)
-    assert take == parts - 4 > 1
+    want = set(brute_components([(f, f) for f in fps]).values())
+    df = as_nodes(spark, fps)
+    trees = simhash.exact_trees(simhash.sampled(df, 1), len(fps), 4, 32)
+    assert trees.radius >= 1 and len(trees.levels) == 3
+    x = np.array(fps, np.uint64)[:, None]
+    placed = [trees.place(x, t) for t in range(3)]
+    assert all(len(rows) > 2 * len(fps) and home.sum() == len(fps) for rows, _, home in placed)
+    assert all(len(np.unique(shard[home])) > 16 for _, shard, home in placed)
+    assert all(len(rows) < 0.5 * len(fps) * 2 ** len(trees.levels[0]) for rows, _, _ in placed)  # bounds prune most shards
+    homes_only = [trees.place(x, t) for t in range(3)]
+    lost = set()
+    for t, (rows, shard, home) in enumerate(homes_only):
+        code = shard[home]
+        for i in range(len(fps)):
+            for j in range(i):
+                if (fps[i] ^ fps[j]).bit_count() <= 4:
+                    (lost.discard if code[i] == code[j] else lambda p: lost.add(p) if t == 0 else None)((i, j))
+    assert lost
+    assert groups_of(simhash.links(df, trees, 4), fps) == want
+
+
+def test_plan_deepens_with_the_corpus():
+    assert simhash.plan(10**3, 4) == (3, 1, 0)
+    assert simhash.plan(10**6, 4) == (3, 1, 10)
+    assert simhash.plan(2 * 10**9, 4) == (3, 1, 21)
+    assert simhash.plan(10**11, 4) == (2, 2, 27)
 
 
 def test_near_duplicates_of_nothing(empty):
