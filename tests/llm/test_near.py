@@ -1,6 +1,7 @@
 import random
 
 import numpy as np
+import pytest
 import xxhash
 
 from lakegram.llm import fingerprints, simhash
@@ -170,7 +171,8 @@ def test_rows_without_id_are_kept(docs):
     assert fingerprints.edited_likeness(docs).count() == n
 
 
-def test_near_copies_against_brute_force(spark):
+@pytest.mark.parametrize("leaf_rows", [1024, 8])
+def test_near_copies_against_brute_force(spark, leaf_rows):
     """Pairs between 0.8 and 0.95, which four bits of a fingerprint seldom link, are found; those below 0.8 stay."""
     from lakegram.llm import near_copies
 
@@ -189,7 +191,7 @@ def test_near_copies_against_brute_force(spark):
         rows += [(2 * i, " ".join(text)), (2 * i + 1, " ".join(edited).upper())]
     rows += [(1000 + i, " ".join([*rows[0][1].split(), f"end{i}"])) for i in range(120)] + [(2000, "one two"), (2001, "One  two"), (2002, " "), (2003, None), (None, "nobody knows")]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
-    left = {x["doc_id"] for x in near_copies.drop_near_copies(docs).collect()}
+    left = {x["doc_id"] for x in near_copies.drop_near_copies(docs, leaf_rows=leaf_rows).collect()}
     found = 0
     for i in range(150):
         if jaccard(rows[2 * i][1], rows[2 * i + 1][1]) >= 0.8:
@@ -207,3 +209,19 @@ def test_likeness_has_64_samples(spark):
     """Half as many samples would raise the standard deviation of a likeness from 0.06 to 0.09."""
     row = fingerprints.edited_likeness(spark.createDataFrame([(1, "a b c d e f"), (2, "c d e f g h")], "doc_id long, text string")).first()
     assert len(row["fingerprint"]) == len(row["edited_fingerprint"]) == 4 * 64 and (row["near_next"] * 64).is_integer()
+
+
+def test_likely_trees_find_what_they_promise():
+    """Pairs that differ in 15 % of 256 bits share a home or a visited shard with a probability of 0.99."""
+    r = np.random.default_rng(3)
+    a = r.integers(0, 2**64, (4000, 4), dtype=np.uint64)
+    flips = np.packbits(r.random((4000, 256)) < 0.152, axis=1).view(np.uint64)
+    trees = simhash.likely_trees(a, 4000, 0.152, leaf_rows=8)
+    assert len(trees.levels) > 3 and all(len(t) == 9 for t in trees.levels)
+    found = np.zeros(4000, bool)
+    for t in range(len(trees.levels)):
+        for x, y in ((a, a ^ flips), (a ^ flips, a)):
+            rows, shard, _ = trees.place(x, t)
+            home = trees.place(y, t)[1][:4000]
+            np.logical_or.at(found, rows, shard == home[rows])
+    assert found.mean() > 0.98
