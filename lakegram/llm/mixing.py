@@ -86,7 +86,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
 
     ``spans`` lists (from_word, to_word, times) of the document that the mix takes, in order. Null texts have size 0,
     null sources form one source, ordered last. Repeated rows are streams of their own words each (ids tie, so copies
-    of a row are interchangeable). Sources without words get target 0. An empty table gives an empty result.
+    of a row are interchangeable); rows without an id are dealt to shards by size. Sources without words get target 0. An empty table gives an empty result.
     """
     d = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), n_words(F.col(text_col)).alias("size"))
     return mix_sizes(cut(d, "mix-sizes"), weights, epochs, cap, block_words, shard_words, seed)
@@ -103,7 +103,7 @@ def mix_sizes(d: DataFrame, weights=WEIGHTS, epochs: float = 1.5, cap: float = 2
     placed = (
         d.withColumn("key", F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("n")))
         .join(facts, F.col("key") == F.col("t_key"))
-        .withColumn("shard", F.pmod(seeded(seed, F.lit("shard"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))), F.col("shards")))
+        .withColumn("shard", F.pmod(seeded(seed, F.lit("shard"), F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("n"), F.col("size")))), F.col("shards")))
     )
     stream = Window.partitionBy("key", "shard").orderBy("doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
     placed = cut(placed.withColumn("from", F.coalesce(F.sum("size").over(stream), F.lit(0)))

@@ -4,7 +4,8 @@ Documents become token ids, then the end id; only those over the capacity are cu
 alone, and there are at most ``capacity`` of them, so it is planned on the histogram of lengths: sets that provably dominate
 every alternative are fixed first, in bulk, and the rest goes best-fit by decreasing length. The plan lists, for
 each length, which ranks go to which sequences and offsets; its size is bounded by the capacity, not by the documents.
-Pieces are ranked within their length in chunks, so a length that a third of all pieces share is many windows.
+Pieces are ranked within their length in chunks, as many as the length has pieces for, so a length that a third of all pieces share is
+many small windows.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from lakegram.llm.common import cut, documents
-from lakegram.llm.tokens import ChunkTokens, default_path
+from lakegram.llm.tokens import ChunkTokens, default_path, require_rule
 
 CAPACITY = 2048
 
@@ -167,6 +168,7 @@ def plan(counts: dict[int, int], capacity: int = CAPACITY) -> pd.DataFrame:
 def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None, capacity: int = CAPACITY, end_id: int = 0) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 of every document's ids and end id, cut only where over the capacity."""
     path = path or default_path()
+    require_rule(path)
     d = documents(docs, id_col, text_col)
     end = np.asarray([end_id], "<u4").tobytes()
 
@@ -190,22 +192,23 @@ def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path
 
 
 def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None, capacity: int = CAPACITY,
-         end_id: int = 0, chunk_rows: int = 200_000) -> DataFrame:
+         end_id: int = 0, chunk_rows: int = 2000) -> DataFrame:
     """pieces() with sequence_id and offset: every piece once, gapless from 0 in its sequence.
 
     Null and empty texts are the end id alone. Repeated rows are packed once each. An empty table gives an empty
     result. The length histogram (at most ``capacity`` rows) and the plan made of it are all that the driver holds.
     """
-    p = cut(pieces(docs, id_col, text_col, path, capacity, end_id), "pack-pieces")
+    # the written number parts rows that are equal in all else, and stays the same when a task runs again
+    p = cut(pieces(docs, id_col, text_col, path, capacity, end_id).withColumn("row", F.monotonically_increasing_id()), "pack-pieces")
     hist = {r["length"]: r["count"] for r in p.groupBy("length").count().collect()}
     table = plan(hist, capacity)
     by_length = {int(k): g.sort_values("lo")[["lo", "hi", "seq", "copies", "offset"]].to_numpy() for k, g in table.groupby("length")}
-    parts = max(1, -(-sum(hist.values()) // chunk_rows))
-    chunked = p.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(parts)))
+    sizes = p.sparkSession.createDataFrame([(int(k), -(-int(n) // chunk_rows)) for k, n in hist.items()], "c_length long, chunks long")
+    chunked = p.join(F.broadcast(sizes), F.col("length") == F.col("c_length")).withColumn("chunk", F.pmod(F.xxhash64("row"), F.col("chunks")))  # at most ``capacity`` rows
     before = Window.partitionBy("length").orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)  # one row per chunk
     base = chunked.groupBy("length", "chunk").count().withColumn("base", F.coalesce(F.sum("count").over(before), F.lit(0))).drop("count")
     base = base.withColumnRenamed("length", "b_length").withColumnRenamed("chunk", "b_chunk")
-    inside = Window.partitionBy("length", "chunk").orderBy("doc_id", "piece", "ids_crc32")
+    inside = Window.partitionBy("length", "chunk").orderBy("row")
     ranked = (
         chunked.withColumn("rank", F.row_number().over(inside) - 1)
         .join(base, (F.col("length") == F.col("b_length")) & (F.col("chunk") == F.col("b_chunk")))

@@ -267,6 +267,12 @@ def links(nodes: DataFrame, trees: Trees, radius: int, lanes: int = 1, chunk: in
 # ---- components
 
 
+def _beside(edges: DataFrame, low: DataFrame, salts: int = 8) -> DataFrame:
+    """Edges (u, v) with the least neighbour m of u from (w, m). A hub's edges are spread over salts, which Spark may split on."""
+    spread = low.select("w", "m", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("w_salt"))
+    return edges.join(spread, (F.col("u") == F.col("w")) & (F.pmod(F.xxhash64("v"), F.lit(salts)) == F.col("w_salt")))
+
+
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """(u, v) -> (node, root): every node's smallest reachable node, by alternating large-star and small-star rounds.
 
@@ -278,9 +284,9 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     for _ in range(max_rounds):
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")).withColumnRenamed("u", "w")
-        large = both.where("v > u").join(low, F.col("u") == F.col("w")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
+        large = _beside(both.where("v > u"), low).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
         low2 = large.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "w")
-        small = large.join(low2, F.col("u") == F.col("w")).select(F.explode(F.array(F.struct(F.col("v").alias("u"), F.col("m").alias("v")), F.struct("u", F.col("m").alias("v")))).alias("x")).select("x.u", "x.v").where("u != v").distinct()
+        small = _beside(large, low2).select(F.explode(F.array(F.struct(F.col("v").alias("u"), F.col("m").alias("v")), F.struct("u", F.col("m").alias("v")))).alias("x")).select("x.u", "x.v").where("u != v").distinct()
         e = cut(small, "cc")
         now = tuple(e.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         if now == mark:

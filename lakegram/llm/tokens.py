@@ -10,6 +10,7 @@ remembered up to a fixed number.
 
 from __future__ import annotations
 
+import json
 import re
 import sys
 import types
@@ -36,6 +37,22 @@ def default_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+#: The steps that a file must describe for the rules above to be its own (fixed values).
+NORMALIZERS = ["NFC", "Replace", "Lowercase"]
+SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+
+
+def require_rule(path: str) -> None:
+    """An error unless the file splits texts as this module does: other vocabularies would be counted wrongly."""
+    with open(path, encoding="utf-8") as f:
+        rule = json.load(f)
+    steps = [x["type"] for x in (rule.get("normalizer") or {}).get("normalizers", [])]
+    split = [x.get("pattern", {}).get("Regex") for x in (rule.get("pre_tokenizer") or {}).get("pretokenizers", []) if x["type"] == "Split"]
+    added = all("<|" in x["content"] for x in rule.get("added_tokens", []))
+    if (steps, split, rule["model"].get("end_of_word_suffix"), added, rule.get("truncation"), rule.get("padding")) != (NORMALIZERS, [SPLIT], "</w>", True, None, None):
+        raise ValueError(f"{path} does not split texts by the rule that this operator has: its shortcut cannot be proven")
+
+
 def prove_whole_tokens(path: str) -> frozenset[str]:
     """Vocabulary strings that end a word and encode alone as one token; found by encoding each of them."""
     from tokenizers import Tokenizer
@@ -155,6 +172,7 @@ def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     library's default has it. Repeated rows give a row each; extra columns are ignored.
     """
     path = path or default_path()
+    require_rule(path)
     whole = prove_whole_tokens(path)
     d = documents(docs, id_col, text_col)
 

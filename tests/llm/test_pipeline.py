@@ -91,3 +91,10 @@ def test_few_labels_reject_nothing(spark, toxic, tmp_path):
     spark.createDataFrame([(i, 1, int(i < toxic)) for i in range(30)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
     assert dict(corpus_pipeline.STAGES)["toxicity"](spark, docs, str(tmp_path)).count() == 30
     assert {r["predicted"] for r in QUERIES["op8_compression_toxicity"](spark, str(tmp_path)).collect()} == {0}
+
+
+def test_stages_keep_columns_whose_names_they_would_use(spark, folder):
+    docs = spark.read.parquet(f"{folder}/documents.parquet").withColumnsRenamed({"lang": "_id"}).withColumns({n: F.lit(n) for n in ("_sha", "_words", "_out_h", "__id", "_SIZE")})
+    for name, stage in corpus_pipeline.STAGES[:4]:
+        got = stage(spark, docs, folder)
+        assert got.columns == docs.columns and {r["_sha"] for r in got.collect()} == {"_sha"}, name

@@ -196,3 +196,22 @@ def test_dominance_goes_on_after_a_length_without_a_rule():
     counts = np.bincount([16, 15, 5, 1, 1, 2], minlength=21)
     fixed, left = packing.dominance_reduce(counts, 20)
     assert (((15, 1), (5, 1)), 1) in fixed and left[16] == 1 and left[15] == left[5] == 0
+
+
+def test_other_vocabularies_are_refused(tmp_path):
+    import json
+
+    with open(tokens.default_path(), encoding="utf-8") as f:
+        rule = json.load(f)
+    rule["pre_tokenizer"] = None
+    path = tmp_path / "other.json"
+    path.write_text(json.dumps(rule))
+    with pytest.raises(ValueError):
+        tokens.require_rule(str(path))
+
+
+def test_equal_rows_are_dealt_to_many_chunks(spark):
+    """Rows equal in id and text: each has a place of its own, and no window holds more than a chunk's share."""
+    docs = spark.createDataFrame([(1, "one two three")] * 500, "doc_id long, text string")
+    got = packing.pack(docs, chunk_rows=20).collect()
+    assert len(got) == 500 and len({(r["sequence_id"], r["offset"]) for r in got}) == 500
