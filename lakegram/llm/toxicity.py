@@ -106,14 +106,18 @@ def samples(own: list[list[str]], other: list[list[str]], share: float = 0.012,
     An n-gram marks when at least ``share`` of the votes (and three) have it and its share among them is ``ratio`` times
     that among the other label's (with half a vote added there).
     """
-    a, b = Counter(), Counter()
     mine, theirs = votes(own), votes(other)
-    for counts, docs, weight in ((a, own, mine), (b, other, theirs)):
-        for d, v in zip(docs, weight):
-            for g in _grams(d):
-                counts[g] += v
     least, scale = max(3.0, share * mine.sum()), theirs.sum() / max(1.0, mine.sum())
-    marked = {g for g, n in a.items() if n >= least - 1e-9 and n * scale >= ratio * (b[g] + 0.5) - b[g]}
+    a: Counter[str] = Counter()
+    for d, v in zip(own, mine):
+        for g in _grams(d):
+            a[g] += v
+    a = Counter({g: n for g, n in a.items() if n >= least - 1e-9})  # no other n-gram can mark
+    b: Counter[str] = Counter()
+    for d, v in zip(other, theirs):
+        for g in _grams(d) & a.keys():
+            b[g] += v
+    marked = {g for g, n in a.items() if n * scale >= ratio * (b[g] + 0.5) - b[g]}
     out = []
     for d in own:
         spans = []
