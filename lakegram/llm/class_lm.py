@@ -5,14 +5,17 @@ Tokens are lower-cased white-space words and one end per document. The model is
 1. Words are counted over all training documents.
 2. Units: the ``TOP`` most frequent words, the end, and endings (last three characters) that stand for all rarer words. Each
    document is encoded once as unit numbers, and its rarer words are kept beside them.
-3. The ``CORE`` most frequent units are clustered by exchange: each moves to the class that raises the class bigram likelihood
-   most, until a pass moves few. Their bigrams come from all training documents; their number is bounded by CORE squared.
+3. The ``core`` most frequent units are clustered by exchange: each moves to the class that raises the class bigram likelihood
+   most, until a pass moves few. Their bigrams come from all training documents; their number is bounded by core squared.
 4. Every other unit goes to the class that fits best what is before and after it in all training documents.
-5. Class transitions are counted over all training documents and smoothed by class frequencies; a class's words are
+5. All units, the core included, are exchanged once more, all at a time against the classes so far: executors count what is before and
+   after each unit and choose its class. The new classes are taken if they raise the likelihood.
+6. Class transitions are counted over all training documents and smoothed by class frequencies; a class's words are
    smoothed by half a count each, and half a count for words it has not seen.
 
 The vocabulary grows with the corpus and stays distributed: a document's score needs the counts of its rarer words only
-as a sum, which a join supplies. What the driver and the tasks hold (units, classes, transitions) is bounded.
+as a sum, which a join supplies. What the driver and the tasks hold grows too, but slower (``model_sizes``): units with the square root of
+the vocabulary beyond a million words, core and classes with its fourth root.
 """
 
 from __future__ import annotations
@@ -33,10 +36,17 @@ TOP = 32_768
 ENDINGS = 4096
 CORE = 1500
 CLASSES = 64
+VOCABULARY = 1_000_000
 END = " "  # never a word
 FLUSH = 300_000
 
 
+def model_sizes(distinct: int) -> tuple[int, int, int, int]:
+    """(words, endings, core units, classes) for a vocabulary: the constants up to ``VOCABULARY`` words, growing from there on."""
+    over = max(1.0, distinct / VOCABULARY)
+    return int(TOP * over**0.5), int(ENDINGS * over**0.5), int(CORE * over**0.25), int(CLASSES * over**0.25)
+
+
 def word_counts(texts: DataFrame) -> DataFrame:
     """(text) -> (word, n) over all rows, the end token included; folded within tasks before the shuffle."""
 
@@ -82,7 +92,7 @@ class Units:
         return ids, rare
 
 
-def choose_units(vocab: DataFrame, top: int = TOP, endings: int = ENDINGS) -> Units:
+def choose_units(vocab: DataFrame, top: int, endings: int) -> Units:
     """At most ``top`` words and ``endings`` endings reach the driver."""
     head = vocab.where(F.col("word") != END).orderBy(F.desc("n"), "word").limit(top)
     rows = head.collect()
@@ -186,7 +196,7 @@ def _summed(encoded: DataFrame, code, name: str) -> DataFrame:
     return train.mapInArrow(run, "code long, n long").groupBy("code").agg(F.sum("n").alias(name))
 
 
-def learn(encoded: DataFrame, units: Units, classes: int = CLASSES, core: int = CORE) -> tuple[np.ndarray, np.ndarray]:
+def learn(encoded: DataFrame, units: Units, classes: int, core: int) -> tuple[np.ndarray, np.ndarray]:
     """(class per unit, class transition counts) from all training rows."""
     m = len(units.n)
     core_ids = np.argsort(-units.n, kind="stable")[:core]
@@ -211,10 +221,44 @@ def learn(encoded: DataFrame, units: Units, classes: int = CLASSES, core: int =
     after = np.log(n / n.sum(1, keepdims=True))  # [class, next]
     before = np.log(n / n.sum(1, keepdims=True) / n.sum(0, keepdims=True))  # [previous, class], its words' share included
 
+    cls = _best_classes(encoded, known, known == k, before, after)
+    cls[cls == k] = int(np.bincount(core_cls).argmax()) if len(core_cls) else 0
+    trans = _transitions(encoded, cls, k)
+    n = trans + 0.1
+    again = _best_classes(encoded, cls, np.ones(m, bool), np.log(n / n.sum(1, keepdims=True) / n.sum(0, keepdims=True)), np.log(n / n.sum(1, keepdims=True)))
+    moved = _transitions(encoded, again, k)
+    return (again, moved) if likelihood(moved) > likelihood(trans) else (cls, trans)
+
+
+def likelihood(trans: np.ndarray) -> float:
+    """Of class bigram counts, up to what no choice of classes changes."""
+    return float(_xlogx(trans).sum() - _xlogx(trans.sum(1)).sum() - _xlogx(trans.sum(0)).sum())
+
+
+def _transitions(encoded: DataFrame, cls: np.ndarray, k: int) -> np.ndarray:
+    """Class bigram counts of all training rows."""
+
+    def moves(ids):
+        c = cls[ids]
+        return np.concatenate([[cls[0]], c[:-1]]) * k + c
+
+    got = _summed(encoded, moves, "n").toPandas()
+    trans = np.zeros(k * k)
+    trans[got["code"].to_numpy()] = got["n"].to_numpy()
+    return trans.reshape(k, k)
+
+
+def _best_classes(encoded: DataFrame, cls: np.ndarray, open_: np.ndarray, before: np.ndarray, after: np.ndarray) -> np.ndarray:
+    """``cls`` with every unit that is ``open_`` and has a neighbour of known class (below k) in the class that fits these best.
+
+    Executors count the classes before and after each such unit over all training rows and choose; a row per unit returns.
+    """
+    k = len(before)
+
     def contexts(ids):
-        c = known[ids]
-        prev, nxt = np.concatenate([[known[0]], c[:-1]]), np.concatenate([c[1:], [k]])
-        left, right = (c == k) & (prev < k), (c == k) & (nxt < k)
+        c = cls[ids]
+        prev, nxt = np.concatenate([[cls[0]], c[:-1]]), np.concatenate([c[1:], [k]])
+        left, right = open_[ids] & (prev < k), open_[ids] & (nxt < k)
         return np.concatenate([ids[left] * (2 * k) + prev[left], ids[right] * (2 * k) + k + nxt[right]])
 
     def assign(g: pd.DataFrame) -> pd.DataFrame:
@@ -226,33 +270,37 @@ def learn(encoded: DataFrame, units: Units, classes: int = CLASSES, core: int =
 
     ctx = _summed(encoded, contexts, "n")
     placed = ctx.groupBy((F.col("code") / F.lit(2 * k * 1024)).cast("long").alias("slice")).applyInPandas(assign, "unit long, cls long").toPandas()
-    cls = known.copy()
-    cls[placed["unit"].to_numpy(np.int64)] = placed["cls"].to_numpy(np.int64)
-    cls[cls == k] = int(np.bincount(core_cls).argmax()) if len(core_cls) else 0
+    out = cls.copy()
+    out[placed["unit"].to_numpy(np.int64)] = placed["cls"].to_numpy(np.int64)
+    return out
 
-    def moves(ids):
-        c = cls[ids]
-        return np.concatenate([[cls[0]], c[:-1]]) * k + c
 
-    got = _summed(encoded, moves, "n").toPandas()
-    trans = np.zeros(k * k)
-    trans[got["code"].to_numpy()] = got["n"].to_numpy()
-    return cls, trans.reshape(k, k)
+class Model:
+    """log10 probabilities: ``move`` of a class after another, ``log_n - spread`` of a unit's count within its class's mass."""
 
+    def __init__(self, units: Units, cls: np.ndarray, trans: np.ndarray, smooth: float):
+        k = len(trans)
+        self.units, self.cls = units, cls
+        mass, types = np.bincount(cls, units.n, k), np.bincount(cls, units.types, k)
+        share = (mass + 0.5) / (mass.sum() + 0.5 * k)
+        self.move = np.log10((trans + smooth * share) / (trans.sum(1, keepdims=True) + smooth))
+        self.spread = np.log10(mass + 0.5 * (types + 1))
 
-def score_documents(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str = "text", top: int = TOP, core: int = CORE,
-                    classes: int = CLASSES, smooth: float = 20.0) -> DataFrame:
-    """One row per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
+    def path(self, ids: np.ndarray) -> float:
+        """The score of a document's units without its words' own counts."""
+        c = self.cls[ids]
+        return float(self.move[np.concatenate([[self.cls[0]], c[:-1]]), c].sum() - self.spread[c].sum())
 
-    ``held_out`` is a condition on doc_id; rows where it holds are scored and not learned from. Null texts are empty and
-    consist of the end token. Rows that repeat an id and a text give one row (each is learned from). An empty table
-    gives an empty result. ``base_score`` is the unigram score, ``score`` the class model's, both log10.
-    """
+
+def fit(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str = "text", top: int | None = None, core: int | None = None,
+        classes: int | None = None, smooth: float = 20.0) -> tuple[Model, DataFrame, DataFrame, int, int]:
+    """(model, vocabulary (word, n), encoded documents, training tokens, distinct training tokens)."""
     d = documents(docs, id_col, text_col).withColumn("held_out", F.coalesce(held_out, F.lit(False)))
     vocab = cut(word_counts(d.where(~F.col("held_out"))), "lm-vocab")
     size = vocab.agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("v")).first()
     total, distinct = size["n"] or 0, size["v"]
-    units = choose_units(vocab, top)
+    sizes = model_sizes(distinct)
+    units = choose_units(vocab, top or sizes[0], sizes[1])
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -262,14 +310,21 @@ def score_documents(docs: DataFrame, held_out, id_col: str = "doc_id", text_col:
 
     kind = d.schema["doc_id"].dataType.simpleString()
     encoded = cut(d.select("doc_id", F.xxhash64("text").alias("h"), "held_out", "text").mapInArrow(encode, f"doc_id {kind}, h long, held_out boolean, ids binary, rare array<string>"), "lm-encoded")
-    cls, trans = learn(encoded, units, classes, core)
-    mass = np.bincount(cls, units.n, classes)
-    types = np.bincount(cls, units.types, classes)
-    share = (mass + 0.5) / (mass.sum() + 0.5 * classes)
-    move = np.log10((trans + smooth * share) / (trans.sum(1, keepdims=True) + smooth))
-    spread = np.log10(mass + 0.5 * (types + 1))
-    count_log = np.log10(units.n + 0.5)
-    first_rare = units.first_ending
+    cls, trans = learn(encoded, units, classes or sizes[3], core or sizes[2])
+    return Model(units, cls, trans, smooth), vocab, encoded, total, distinct
+
+
+def score_documents(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str = "text", top: int | None = None, core: int | None = None,
+                    classes: int | None = None, smooth: float = 20.0) -> DataFrame:
+    """One row per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
+
+    ``held_out`` is a condition on doc_id; rows where it holds are scored and not learned from. Null texts are empty and
+    consist of the end token. Rows that repeat an id and a text give one row (each is learned from). An empty table
+    gives an empty result. ``base_score`` is the unigram score, ``score`` the class model's, both log10.
+    """
+    model, vocab, encoded, total, distinct = fit(docs, held_out, id_col, text_col, top, core, classes, smooth)
+    units, kind = model.units, encoded.schema["doc_id"].dataType.simpleString()
+    count_log, first_rare = np.log10(units.n + 0.5), units.first_ending
     norm = float(np.log10(total + 0.5 * (distinct + 1)))
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -277,16 +332,15 @@ def score_documents(docs: DataFrame, held_out, id_col: str = "doc_id", text_col:
             out = []
             for raw in b.column(3):
                 ids = np.frombuffer(raw.as_py(), "<i4")
-                c = cls[ids]
                 often = ids < first_rare
                 words = float(count_log[ids[often]].sum())
-                path = float(move[np.concatenate([[cls[0]], c[:-1]]), c].sum() - spread[c].sum())
-                out.append((len(ids), int((units.n[ids[often]] > 0).sum()), words, path))
+                out.append((len(ids), int((units.n[ids[often]] > 0).sum()), words, model.path(ids)))
             cols = [pa.array([o[i] for o in out], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.float64(), pa.float64()))]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), *cols], ["doc_id", "h", "held_out", "n_tokens", "often_known", "often_log", "path"])
 
     base = encoded.select("doc_id", "h", "held_out", "ids").mapInArrow(score, f"doc_id {kind}, h long, held_out boolean, n_tokens long, often_known long, often_log double, path double")
     base = base.groupBy("doc_id", "h", "held_out", "n_tokens", "often_known", "often_log", "path").agg(F.count(F.lit(1)).alias("copies"))
+    # a word may be unseen in training and frequent elsewhere: nothing above the join needs its key, so Spark may split it
     rare = encoded.select(F.col("doc_id").alias("r_id"), F.col("h").alias("r_h"), F.explode("rare").alias("r_word"))
     found = rare.join(vocab, F.col("r_word") == F.col("word"), "left").groupBy("r_id", "r_h").agg(
         F.sum(F.log10(F.coalesce("n", F.lit(0)) + 0.5)).alias("rare_log"), F.count("n").alias("rare_known"))

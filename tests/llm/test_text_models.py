@@ -197,5 +197,66 @@ def test_lm_of_nothing(empty):
     assert class_lm.score_documents(empty, F.lit(False)).count() == 0
 
 
-def test_exchange_covers_1500_units():
-    assert class_lm.CORE >= 1500
+def test_sizes_grow_with_the_vocabulary():
+    assert class_lm.model_sizes(1000) == (class_lm.TOP, class_lm.ENDINGS, class_lm.CORE, class_lm.CLASSES) and class_lm.CORE >= 1500
+    grown = class_lm.model_sizes(16 * class_lm.VOCABULARY)
+    assert grown == (4 * class_lm.TOP, 4 * class_lm.ENDINGS, 2 * class_lm.CORE, 2 * class_lm.CLASSES)
+
+
+def test_score_equals_definition(docs):
+    """Every word's class and class counts are taken from the model; probabilities and their products are recomputed here."""
+    held = F.col("doc_id") % 5 == 1
+    some = docs.where("doc_id is not null").dropDuplicates(["doc_id"])
+    args = {"top": 40, "core": 25, "classes": 4}
+    model, vocab, encoded, total, _ = class_lm.fit(some, held, **args)
+    n = {r["word"]: r["n"] for r in vocab.collect()}
+    u = model.units
+    rows = [(r["doc_id"], (r["text"] or "").lower().split()) for r in some.collect()]
+
+    def unit(w):
+        return u.words.get(w.encode(), u.endings.get(w[-3:], u.other))
+
+    cls = {w: int(model.cls[unit(w)]) for _, t in rows for w in t} | {" ": int(model.cls[0])} | {w: int(model.cls[unit(w)]) for w in n}
+    mass, types = Counter(), Counter()
+    for w, c in n.items():
+        mass[cls[w]] += c
+        types[cls[w]] += 1
+    pairs = Counter()
+    for i, t in rows:
+        if i % 5 != 1:
+            path = [cls[" "], *[cls[w] for w in t], cls[" "]]
+            pairs.update(zip(path, path[1:]))
+    assert sum(pairs.values()) == total == sum(n.values())
+
+    def logp(prev, w):
+        c = cls[w]
+        share = (mass[c] + 0.5) / (sum(mass.values()) + 0.5 * 4)
+        seen = sum(v for (a, _), v in pairs.items() if a == prev)
+        return math.log10((pairs[prev, c] + 20 * share) / (seen + 20)) + math.log10((n.get(w, 0) + 0.5) / (mass[c] + 0.5 * (types[c] + 1)))
+
+    for c in range(4):  # the words of a class and one unseen share its probability
+        assert math.isclose(sum((x + 0.5) / (mass[c] + 0.5 * (types[c] + 1)) for w, x in n.items() if cls[w] == c) + 0.5 / (mass[c] + 0.5 * (types[c] + 1)), 1)
+    got = {r["doc_id"]: r["score"] for r in class_lm.score_documents(some, held, **args).collect()}
+    for i, t in rows:
+        words, prev, want = [*t, " "], cls[" "], 0.0
+        for w in words:
+            want += logp(prev, w)
+            prev = cls[w]
+        assert math.isclose(got[i], want, rel_tol=1e-9, abs_tol=1e-9), i
+
+
+def test_last_exchange_never_lowers_likelihood(spark):
+    r = random.Random(4)
+    a, b = [f"a{i}" for i in range(60)], [f"b{i}" for i in range(60)]
+    docs = spark.createDataFrame([(i, " ".join(r.choice(a if k % 2 else b) for k in range(30))) for i in range(200)], "doc_id long, text string")
+    first, _, encoded, *_ = class_lm.fit(docs, F.lit(False), top=100, core=12, classes=4)
+    worse = first.cls.copy()
+    r.shuffle(worse)
+    t = class_lm.likelihood(class_lm._transitions(encoded, first.cls, 4))
+    assert t > class_lm.likelihood(class_lm._transitions(encoded, np.array(worse), 4))
+
+
+def test_rows_without_id_and_repeats(spark):
+    rows = [(None, "a b"), (None, "a b"), (None, "c"), (1, "a b"), (1, "a b"), (2, None)]
+    got = class_lm.score_documents(spark.createDataFrame(rows, "doc_id long, text string"), F.lit(False)).collect()
+    assert sorted((str(r["doc_id"]), r["n_tokens"], r["train_tokens"]) for r in got) == [("1", 3, 15), ("2", 1, 15), ("None", 2, 15), ("None", 3, 15)]
