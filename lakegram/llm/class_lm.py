@@ -208,16 +208,23 @@ def learn(encoded: DataFrame, units: Units, classes: int, core: int) -> tuple[np
         r = rank[ids]
         return np.concatenate([[rank[0]], r[:-1]]) * wide + r
 
-    got = _summed(encoded, core_pairs, "n").toPandas()
-    pairs = np.zeros(wide * wide)
-    pairs[got["code"].to_numpy()] = got["n"].to_numpy()
-    core_cls = exchange(pairs.reshape(wide, wide)[:-1, :-1], classes)
+    def packed(g: pd.DataFrame) -> pd.DataFrame:
+        code = g["code"].to_numpy()
+        return pd.DataFrame({"first": [code[0] // wide], "second": [(code % wide).astype("<i4").tobytes()], "n": [g["n"].to_numpy("<i8").tobytes()]})
+
+    # a row of the matrix at a time: the driver never holds the counts twice
+    got = _summed(encoded, core_pairs, "n").groupBy((F.col("code") / F.lit(wide)).cast("long").alias("r")).applyInPandas(packed, "first long, second binary, n binary")
+    pairs = np.zeros((wide, wide))
+    for r in got.toLocalIterator():
+        pairs[r["first"], np.frombuffer(r["second"], "<i4")] = np.frombuffer(r["n"], "<i8")
+    pairs = pairs[:-1, :-1]
+    core_cls = exchange(pairs, classes)
     k = classes
     known = np.full(m, k, np.int64)  # class k: not assigned yet
     known[core_ids] = core_cls
     one = np.zeros((len(core_ids), k))
     one[np.arange(len(core_ids)), core_cls] = 1
-    n = one.T @ pairs.reshape(wide, wide)[:-1, :-1] @ one + 0.1
+    n = one.T @ pairs @ one + 0.1
     after = np.log(n / n.sum(1, keepdims=True))  # [class, next]
     before = np.log(n / n.sum(1, keepdims=True) / n.sum(0, keepdims=True))  # [previous, class], its words' share included
 
