@@ -1,15 +1,17 @@
 """Document fingerprints by consistent weighted sampling, in DataFrame functions only.
 
 A text is a weighted set: its words with their counts. For sample j every word draws r and c from Gamma(2, 1) and b
-from U(0, 1), all fixed by hash(word, j). With t = floor(ln w / r + b), the word bids ln c - r (t - b + 1), and
+from U(0, 1), all fixed by hash(word, j). With t = floor(ln w / r + b), the word bids c exp(-r (t - b + 1)), and
 the lowest bid is the text's sample, identified by (word, t). Two texts agree in a sample with the probability of their
 generalised Jaccard similarity, sum of minima over sum of maxima of the weights, so the share of samples that
 agree estimates it.
 
-The gamma draws are -ln(u v) of uniform u and v taken from the bits of two hashes. Bid and identity are packed into one long,
-which keeps all samples in one hash aggregation with
-long buffers. A text's rows stay in the task that its key is dealt to: counting words and taking minima need no further
-exchange.
+The draws are arranged so that the common case is cheap. With x, y, e1 and e2 exponential, c = x + y and r = e1 + e2 are Gamma draws, and x / c
+and e2 / r are uniform and independent of the sums; so b = e2 / r, and u = x / c serves as the uniform draw behind e1 = -ln u. With v behind e2,
+r = ln((1 + y / x) / v), t = floor(ln(w / v) / r), and the bid is c exp(-e1 - r t) = x exp(-r t). A word that comes once has t = 0 and bids x.
+Bids are compared as 1 - exp(-bid), so for such a word that is the hash itself, without any logarithm. Bid and identity are packed into one long,
+which keeps all samples in one hash aggregation with long buffers. A text's rows stay in the task that its key is dealt to: counting
+words and taking minima need no further exchange.
 """
 
 from __future__ import annotations
@@ -21,6 +23,7 @@ from lakegram.llm.common import WORD, cut
 
 SAMPLES = 64
 NULL_KEY = -(2**63)
+ID = 2**24 - 1
 
 
 def _uniform(h: Column, shift: int, bits: int) -> Column:
@@ -29,15 +32,14 @@ def _uniform(h: Column, shift: int, bits: int) -> Column:
     return (part.bitwiseAND(F.lit(2**bits - 1)).cast("double") + F.lit(0.5)) * F.lit(2.0**-bits)
 
 
-def bid(term: Column, log_weight: Column, j: Column) -> Column:
-    """A term's bid in sample j, packed: 39 bits of the bid above 24 bits of its identity."""
-    h1, h2 = F.xxhash64(term, j), F.xxhash64(term, j, F.lit(1))
-    r = -F.ln(_uniform(h1, 0, 24) * _uniform(h1, 24, 24))
-    ln_c = F.ln(-F.ln(_uniform(h2, 0, 31) * _uniform(h2, 31, 31)))
-    b = _uniform(h1, 48, 16)
-    t = F.floor(log_weight / r + b)
-    value = ((ln_c - r * (t - b + F.lit(1.0)) + F.lit(80.0)) * F.lit(2.0**32)).cast("long")
-    return F.shiftleft(value, 24).bitwiseOR(F.xxhash64(term, t).bitwiseAND(F.lit(2**24 - 1)))
+def bid(term: Column, n: Column, once: Column, j: Column) -> Column:
+    """A term's bid in sample j, packed: 39 bits of its uniform value, which differs with t, above 24 bits of the term."""
+    h, more = F.xxhash64(term, j), F.xxhash64(term, j, F.lit(1))
+    x, y, v = -F.ln(F.lit(1.0) - _uniform(h, 25, 39)), -F.ln(_uniform(more, 0, 32)), _uniform(more, 32, 32)
+    r = F.ln((F.lit(1.0) + y / x) / v)
+    t = F.floor(F.ln(n / v) / r)
+    many = ((F.lit(1.0) - F.exp(-x * F.exp(-r * t))) * F.lit(2.0**39)).cast("long")
+    return F.shiftleft(F.when(n == 1, F.shiftrightunsigned(h, 25)).otherwise(many), 24).bitwiseOR(once)
 
 
 #: Samples that one row of the aggregation computes: more would make its generated method too long for the JIT compiler.
@@ -52,10 +54,10 @@ def fingerprints(texts: DataFrame, keys: list[str], text_col: str, name: str, sa
     words = texts.select(*keys, F.explode(F.split(F.col(text_col), r"[\x20\x09-\x0D]+")).alias("word"))
     counts = words.where("word != ''").select(*keys, F.xxhash64("word").alias("term")).groupBy(*keys, "term").agg(F.count(F.lit(1)).alias("n"))
     blocks = range(samples // WIDTH)
-    weighted = counts.select(*keys, "term", F.ln(F.col("n").cast("double")).alias("lw"))
+    weighted = counts.select(*keys, "term", "n", F.xxhash64("term").bitwiseAND(F.lit(ID)).alias("once"))
     spread = weighted.withColumn("block", F.explode(F.array(*[F.lit(b) for b in blocks])))
     sampled = spread.groupBy(*keys, "block").agg(
-        *[F.min(bid(F.col("term"), F.col("lw"), F.col("block") * WIDTH + i)).alias(f"m{i}") for i in range(WIDTH)])
+        *[F.min(bid(F.col("term"), F.col("n"), F.col("once"), F.col("block") * WIDTH + i)).alias(f"m{i}") for i in range(WIDTH)])
 
     def packed(four: list[int]) -> Column:
         out = F.lit(0).cast("long")

@@ -3,6 +3,7 @@ import random
 import numpy as np
 import pytest
 import xxhash
+from pyspark.sql import functions as F
 
 from lakegram.llm import fingerprints, simhash
 
@@ -225,3 +226,24 @@ def test_likely_trees_find_what_they_promise():
             home = trees.place(y, t)[1][:4000]
             np.logical_or.at(found, rows, shard == home[rows])
     assert found.mean() > 0.98
+
+
+def test_bids_are_consistent_over_weights(spark):
+    """A word's sample is the same for all weights with the same t, and lower bids never come from lower weights."""
+    rows = spark.range(3000).selectExpr("id as term").crossJoin(spark.createDataFrame([(w,) for w in (1, 2, 3, 7, 40)], "n long"))
+    once = F.xxhash64("term").bitwiseAND(F.lit(fingerprints.ID))
+    got = {}
+    for r in rows.select("term", "n", fingerprints.bid(F.col("term"), F.col("n"), once, F.lit(5)).alias("bid"), once.alias("once")).collect():
+        assert r["bid"] >= 0 and r["bid"] & fingerprints.ID == r["once"]
+        got.setdefault(r["term"], []).append((r["n"], r["bid"]))
+    same = 0
+    for bids in got.values():
+        in_order = [b for _, b in sorted(bids)]
+        assert in_order == sorted(in_order, reverse=True)
+        same += in_order[0] == in_order[1]
+    # t stays 0 for a weight of 2 when ln 2 < r - e2 = e1: half of all words
+    assert abs(same / 3000 - 0.5) < 0.05
+    first = np.array([b[0][1] >> 24 for b in map(sorted, got.values())]) / 2.0**39
+    assert abs(first.mean() - 0.5) < 0.03  # uniform: the bid of weight 1 is exponential
+    fifth = -np.log1p(-np.array([sorted(b)[3][1] >> 24 for b in got.values()]) / 2.0**39)
+    assert abs(fifth.mean() * 7 - 1) < 0.08  # the bid of weight w is exponential with mean 1 / w
