@@ -25,8 +25,9 @@ def aggregate_numeric(df: DataFrame, key: str, cols: list[str], aggs=AGGS, media
 
     ``median`` exact sorts each group; approx and kll are mergeable, so a hot key is folded before the shuffle.
     """
-    d = df.select(to_token(key).alias("token"), *[F.col(c).cast("double").alias(c) for c in cols if c != "token"]).where("token is not null")
-    return d.groupBy("token").agg(F.count(F.lit(1)).alias("n"), *[_agg(a, F.col(c), median).cast("double").alias(f"{a}_{c}") for c in cols for a in aggs])
+    # source columns get names of their own: one may be called token
+    d = df.select(to_token(key).alias("token"), *[F.col(c).cast("double").alias(f"__x{i}") for i, c in enumerate(cols)]).where("token is not null")
+    return d.groupBy("token").agg(F.count(F.lit(1)).alias("n"), *[_agg(a, F.col(f"__x{i}"), median).cast("double").alias(f"{a}_{c}") for i, c in enumerate(cols) for a in aggs])
 
 
 def aggregate_categorical(df: DataFrame, key: str, cols: list[str], encoding: str = "relative", keep_mean: bool = True) -> DataFrame:
@@ -36,10 +37,12 @@ def aggregate_categorical(df: DataFrame, key: str, cols: list[str], encoding: st
     leave the maximum alone, nonzero counts what is there, and the mean is the total over the dictionary's size.
     """
     parts = []
-    for c in cols:
+    # one scan for the dictionary sizes of all columns
+    sizes = df.where(to_token(key).isNotNull()).agg(*[F.count_distinct(F.col(c).cast("string")).alias(f"__d{i}") for i, c in enumerate(cols)]).first()
+    for i, c in enumerate(cols):
         d = df.select(to_token(key).alias("token"), F.col(c).cast("string").alias("cat")).where("token is not null and cat is not null")
         per = d.groupBy("token", "cat").agg(F.count(F.lit(1)).alias("k"))
-        dictionary = d.agg(F.count_distinct("cat").alias("size")).first()["size"] or 1
+        dictionary = sizes[i] or 1
         top, total = F.max("k"), F.sum("k")
         if encoding == "relative":
             aggs = [(top / total).alias(f"max_{c}"), F.count(F.lit(1)).cast("double").alias(f"nonzero_{c}"), F.lit(1.0 / dictionary).alias(f"mean_{c}")]
@@ -65,10 +68,10 @@ def aggregate_all_keys(df: DataFrame, keys: list[str], cols: list[str], aggs=AGG
     if how == "loop":
         return reduce(DataFrame.unionByName, [aggregate_numeric(df, k, cols, aggs, median).withColumn("key_col", F.lit(k)) for k in keys]).select(
             "key_col", "token", "n", *[f"{a}_{c}" for c in cols for a in aggs])
-    named = df.select(*[to_token(k).alias(f"__k{i}") for i, k in enumerate(keys)], *[F.col(c).cast("double").alias(c) for c in cols])
+    named = df.select(*[to_token(k).alias(f"__k{i}") for i, k in enumerate(keys)], *[F.col(c).cast("double").alias(f"__x{i}") for i, c in enumerate(cols)])
     ks = [F.col(f"__k{i}") for i in range(len(keys))]
     grouped = named.groupingSets([[k] for k in ks], *ks).agg(
-        F.grouping_id().alias("__g"), F.count(F.lit(1)).alias("n"), *[_agg(a, F.col(c), median).cast("double").alias(f"{a}_{c}") for c in cols for a in aggs])
+        F.grouping_id().alias("__g"), F.count(F.lit(1)).alias("n"), *[_agg(a, F.col(f"__x{i}"), median).cast("double").alias(f"{a}_{c}") for i, c in enumerate(cols) for a in aggs])
     # grouping_id has a zero bit, from the left, for the key that is grouped by
     full = (1 << len(keys)) - 1
     which = F.element_at(F.create_map(*[x for i, k in enumerate(keys) for x in (F.lit(full ^ (1 << (len(keys) - 1 - i))).cast("long"), F.lit(k))]), F.col("__g").cast("long"))

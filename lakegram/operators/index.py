@@ -1,7 +1,7 @@
 """The sketch index: per (table, key column, token) a moment sketch, with a catalogue of what its positions mean.
 
-Postings are the plain columns token, table_id, key_col_id; retrieval reads these only. Each key column has its own folder, so
-tables are written at the same time, dropped and excluded by partition; inside, files are partitioned by a bucket of
+Postings are the plain columns token, table_id, key_col_id; retrieval reads these only. Each build of a key column has its own folder, so
+tables are written at the same time, replaced, dropped and excluded by partition; inside, files are partitioned by a bucket of
 the token, which a touched token's rewrite is confined to.
 """
 
@@ -74,25 +74,40 @@ def bucket(token, buckets: int):
     return F.pmod(F.xxhash64(token), F.lit(buckets)).cast("int")
 
 
-def write_entries(frames: list[DataFrame], table_id: int, path: str, buckets: int, mode: str = "overwrite") -> None:
+def write_entries(frames: list[DataFrame], table_id: int, path: str, buckets: int, build: int = 0) -> None:
     for kid, f in enumerate(frames):
-        f.withColumn("bucket", bucket("token", buckets)).repartition("bucket").sortWithinPartitions("bucket", "token").write.mode(mode).partitionBy("bucket").parquet(
-            f"{path}/entries/table_id={table_id}/key_col_id={kid}")
+        f.withColumn("bucket", bucket("token", buckets)).repartition("bucket").sortWithinPartitions("bucket", "token").write.mode("overwrite").partitionBy("bucket").parquet(
+            f"{path}/entries/build={build}/table_id={table_id}/key_col_id={kid}")
 
 
 class SketchIndex:
-    """Reader of an index; the catalogue is small and held on the driver."""
+    """Reader of an index; the catalogue is small and held on the driver.
+
+    Every write is a build with a number. A table's entries and features are those of its latest build, unless a drop came
+    after it; a build without a catalogue, left by a writer that failed, is not read.
+    """
 
     def __init__(self, spark: SparkSession, path: str):
         self.spark, self.path = spark, path
         rows = spark.read.parquet(f"{path}/catalogue").orderBy("build", "table_id", "key_col_id", "pos").collect()
-        self.gone = _dropped(spark, path)
-        self.features = [Feature(**{k: r[k] for k in Feature.__dataclass_fields__}) for r in rows if r["table_id"] not in self.gone]
+        dropped = _dropped(spark, path)
+        latest: dict[int, int] = {}
+        for r in rows:
+            latest[r["table_id"]] = max(r["build"], latest.get(r["table_id"], -1))
+        self.next_build = max([*latest.values(), *dropped.values()], default=-1) + 1
+        self.builds = {t: b for t, b in latest.items() if dropped.get(t, -1) < b}
+        self.features = [Feature(**{k: r[k] for k in Feature.__dataclass_fields__}) for r in rows if self.builds.get(r["table_id"]) == r["build"]]
 
     @property
     def entries(self) -> DataFrame:
-        e = self.spark.read.parquet(f"{self.path}/entries")
-        return e.where(~F.col("table_id").isin(self.gone)) if self.gone else e
+        """One partition filter per build, and most tables of a lake are of its first."""
+        by_build: dict[int, list[int]] = {}
+        for t, b in self.builds.items():
+            by_build.setdefault(b, []).append(t)
+        cond = F.lit(False)
+        for b, tables in by_build.items():
+            cond = cond | ((F.col("build") == b) & F.col("table_id").isin(tables))
+        return self.spark.read.parquet(f"{self.path}/entries").where(cond).drop("build")
 
     def postings(self) -> DataFrame:
         return self.entries.select("token", "table_id", "key_col_id")
@@ -104,29 +119,29 @@ class SketchIndex:
         return any(f.table == name for f in self.features)
 
 
-def _dropped(spark: SparkSession, path: str) -> list[int]:
-    try:
-        return sorted({r["table_id"] for r in spark.read.parquet(f"{path}/dropped").collect()})
-    except Exception as e:  # noqa: BLE001
-        if "PATH_NOT_FOUND" not in str(e):
-            raise
-        return []
+def _dropped(spark: SparkSession, path: str) -> dict[int, int]:
+    """Table id -> the number of its last drop."""
+    if not _exists(spark, f"{path}/dropped"):
+        return {}
+    return {r["table_id"]: r["at"] for r in spark.read.parquet(f"{path}/dropped").groupBy("table_id").agg(F.max("at").alias("at")).collect()}
+
+
+def _exists(spark: SparkSession, path: str) -> bool:
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark._jsc.hadoopConfiguration()).exists(p)
 
 
 def drop_table(index: SketchIndex, name: str) -> SketchIndex:
     """Take a table out: its id is noted, and its partitions are no longer read. Nothing is rewritten."""
     ids = sorted({f.table_id for f in index.features if f.table == name})
     if ids:
-        index.spark.createDataFrame([(i,) for i in ids], "table_id int").coalesce(1).write.mode("append").parquet(f"{index.path}/dropped")
+        index.spark.createDataFrame([(i, index.next_build) for i in ids], "table_id int, at int").coalesce(1).write.mode("append").parquet(f"{index.path}/dropped")
     return SketchIndex(index.spark, index.path)
 
 
 def rebase_table(spark: SparkSession, lake, path: str, name: str, opts: IndexOptions | None = None) -> SketchIndex:
-    """Rebuild a table's entries from all its rows, over the old ones."""
-    opts = opts or IndexOptions()
-    frames, _ = table_sketches(lake.table(name), lake.id_of(name), name, opts)
-    write_entries(frames, lake.id_of(name), path, opts.buckets)
-    return SketchIndex(spark, path)
+    """Rebuild a table's entries and its part of the catalogue from all its rows; the new build replaces the old one."""
+    return build_index(spark, lake, path, opts, only=[name])
 
 
 def write_bucketed(df: DataFrame, table: str, buckets: int = BUCKETS, by: str = "token") -> None:
@@ -144,22 +159,23 @@ def build_index(spark: SparkSession, lake, path: str, opts: IndexOptions | None
     """Profile, aggregate, sketch and write every table of the lake; several tables run at once."""
     opts, began = opts or IndexOptions(), time.time()
     names = only or [e.name for e in lake.entries]
+    build = SketchIndex(spark, path).next_build if _exists(spark, f"{path}/catalogue") else 0
 
     def one(name: str) -> list[Feature]:
         frames, features = table_sketches(lake.table(name), lake.id_of(name), name, opts)
-        write_entries(frames, lake.id_of(name), path, opts.buckets)
+        write_entries(frames, lake.id_of(name), path, opts.buckets, build)
         return features
 
     with ThreadPoolExecutor(threads) as pool:
         features = [f for fs in pool.map(one, names) for f in fs]
-    _write_catalogue(spark, features, path, 0, "append")
+    _write_catalogue(spark, features, path, build, "append")
     index = SketchIndex(spark, path)
     index.seconds = time.time() - began
     return index
 
 
 def add_table(spark: SparkSession, lake, path: str, name: str, opts: IndexOptions | None = None) -> SketchIndex:
-    """A new table's entries beside the others."""
+    """A new table's entries beside the others; a table that the index has already is replaced, and a dropped one comes back."""
     return build_index(spark, lake, path, opts, only=[name])
 
 

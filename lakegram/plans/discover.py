@@ -155,12 +155,13 @@ def score_pool(pool: DataFrame, q: DataFrame, spec: QuerySpec, measure: str = "p
     """(cand_id, score): the pruning measure of each candidate, from one aggregation over the pool."""
     if spec.task == "classification":
         return prune.eta_squared(gram.class_blocks(pool, sketch.query_sketch(q, spec.key, [], spec.target))).select("cand_id", F.col("eta2").alias("score"))
-    rows = q.withColumn("__yy", F.col(spec.target) * F.col(spec.target))
-    qs = sketch.query_sketch(rows, spec.key, [spec.target, "__yy"])
+    square = next(n for i in range(len(q.columns) + 1) if (n := f"__yy{i}") not in q.columns)
+    rows = q.withColumn(square, F.col(spec.target) * F.col(spec.target))
+    qs = sketch.query_sketch(rows, spec.key, [spec.target, square])
     if measure == "qcr":  # concordance over tokens, the target being the token's mean
         j = pool.join(qs.select("token", (F.col("v")[0] / F.col("n")).alias("y")), "token")
         return prune.qcr_exact(j).select("cand_id", sketch.qcr_to_r(F.col("qcr")).alias("score"))
-    m = gram.candidate_moments(pool, qs, [spec.target, "__yy"]).withColumnRenamed("m___yy", f"yy_{spec.target}")
+    m = gram.candidate_moments(pool, qs, [spec.target, square]).withColumnRenamed(f"m_{square}", f"yy_{spec.target}")
     return prune.pearson_from_moments(m, spec.target).select("cand_id", F.col("r").alias("score"))
 
 

@@ -343,37 +343,18 @@ def pearson_moments_orders(spark, sf_dir):
 QCR_SQL = f"{JOINED_SQL}, mu AS (SELECT cand_id, avg(x) AS mx, avg(y) AS my FROM j GROUP BY 1), qcr AS (SELECT cand_id, count(*) AS n, sum(sign(x - mx) * sign(y - my)) / count(*)::DOUBLE AS q FROM j JOIN mu USING (cand_id) GROUP BY 1)"
 
 
-@query("qcr_exact_orders", f"{QCR_SQL} SELECT cand_id, n, round(q, 6) AS qcr, round(sin(pi() / 2 * q), 6) AS r FROM qcr WHERE cand_id IN ('max_price', 'min_price', 'max_qty')")
+@query("qcr_exact_orders", f"{QCR_SQL} SELECT cand_id, n, round(q, 6) AS qcr, round(sin(pi() / 2 * q), 6) AS r FROM qcr")
 def qcr_exact_orders(spark, sf_dir):
-    y = revenue(spark, sf_dir).select(profile.to_token("o_orderkey").alias("token"), "y")
-    j = line_pool(spark, sf_dir).where(F.col("cand_id").isin("max_price", "min_price", "max_qty")).join(y, "token")
-    return prune.qcr_exact(j).select("cand_id", "n", R6("qcr").alias("qcr"), R6(sketch.qcr_to_r(F.col("qcr"))).alias("r"))
-
-
-@query("qcr_sketch_orders", f"""WITH {FEATURE_SQL}, {LONG_SQL}, {REVENUE_SQL},
-t AS (SELECT l.cand_id, md5(CAST(k AS VARCHAR)) AS h, x >= mx AS up FROM long l JOIN (SELECT cand_id, avg(x) AS mx FROM long GROUP BY 1) USING (cand_id) WHERE l.cand_id IN ('max_price', 'max_qty')
-      QUALIFY row_number() OVER (PARTITION BY l.cand_id ORDER BY md5(CAST(k AS VARCHAR))) <= 1024),
-q AS (SELECT md5(CAST(k AS VARCHAR)) AS h, y >= (SELECT avg(y) FROM rev) AS up FROM rev QUALIFY row_number() OVER (ORDER BY h) <= 1024)
-SELECT cand_id, count(*) AS matches, round(sum(CASE WHEN t.up = q.up THEN 1 ELSE -1 END) / count(*)::DOUBLE, 6) AS qcr FROM t JOIN q USING (h) GROUP BY 1""")
-def qcr_sketch_orders(spark, sf_dir):
-    pool = line_pool(spark, sf_dir).where(F.col("cand_id").isin("max_price", "max_qty"))
-    y = revenue(spark, sf_dir).select(F.lit("y").alias("cand_id"), profile.to_token("o_orderkey").alias("token"), F.col("y").alias("x"))
-    s = sketch.qcr_sketch(sketch.concordance_terms(pool), sketch.concordance_terms(y))
-    return s.select("cand_id", "matches", R6("qcr").alias("qcr"))
-
-
-@query("qcr_exact_all_orders", f"{QCR_SQL} SELECT cand_id, n, round(q, 6) AS qcr, round(sin(pi() / 2 * q), 6) AS r FROM qcr")
-def qcr_exact_all_orders(spark, sf_dir):
     y = revenue(spark, sf_dir).select(profile.to_token("o_orderkey").alias("token"), "y")
     return prune.qcr_exact(line_pool(spark, sf_dir).join(y, "token")).select("cand_id", "n", R6("qcr").alias("qcr"), R6(sketch.qcr_to_r(F.col("qcr"))).alias("r"))
 
 
-@query("qcr_sketch_all_orders", f"""WITH {FEATURE_SQL}, {LONG_SQL}, {REVENUE_SQL},
+@query("qcr_sketch_orders", f"""WITH {FEATURE_SQL}, {LONG_SQL}, {REVENUE_SQL},
 t AS (SELECT l.cand_id, md5(CAST(k AS VARCHAR)) AS h, x >= mx AS up FROM long l JOIN (SELECT cand_id, avg(x) AS mx FROM long GROUP BY 1) USING (cand_id)
       QUALIFY row_number() OVER (PARTITION BY l.cand_id ORDER BY md5(CAST(k AS VARCHAR))) <= 1024),
 q AS (SELECT md5(CAST(k AS VARCHAR)) AS h, y >= (SELECT avg(y) FROM rev) AS up FROM rev QUALIFY row_number() OVER (ORDER BY h) <= 1024)
 SELECT cand_id, count(*) AS matches, round(sum(CASE WHEN t.up = q.up THEN 1 ELSE -1 END) / count(*)::DOUBLE, 6) AS qcr FROM t JOIN q USING (h) GROUP BY 1""")
-def qcr_sketch_all_orders(spark, sf_dir):
+def qcr_sketch_orders(spark, sf_dir):
     y = revenue(spark, sf_dir).select(F.lit("y").alias("cand_id"), profile.to_token("o_orderkey").alias("token"), F.col("y").alias("x"))
     s = sketch.qcr_sketch(sketch.concordance_terms(line_pool(spark, sf_dir)), sketch.concordance_terms(y))
     return s.select("cand_id", "matches", R6("qcr").alias("qcr"))
@@ -444,8 +425,12 @@ def fisher_round1(spark, sf_dir):
 
 
 def _sweep_sql(rounds: int) -> str:
-    """Rounds of sweeps over triples, unrolled; the ridge is a share of the features' own scatter."""
-    out = f"""{ZL_SQL}, tot AS (SELECT count(*)::DOUBLE AS n, avg(y) AS my, stddev_pop(y) AS sy FROM rev),
+    return sweep_rounds(ZL_SQL, rounds)
+
+
+def sweep_rounds(z_sql: str, rounds: int) -> str:
+    """Rounds of sweeps over triples of z (cand_id, k, z) and rev (k, y), unrolled; the ridge is a share of the features' own scatter."""
+    out = f"""{z_sql}, tot AS (SELECT count(*)::DOUBLE AS n, avg(y) AS my, stddev_pop(y) AS sy FROM rev),
 zz AS (SELECT cand_id AS i, k, z FROM z UNION ALL SELECT 'y', k, (y - my) / sy FROM rev, tot),
 g0 AS (SELECT a.i AS i, b.i AS j, sum(a.z * b.z) * CASE WHEN a.i = b.i AND a.i <> 'y' THEN 1 + 1e-6 ELSE 1 END AS v FROM zz a JOIN zz b USING (k) GROUP BY a.i, b.i)"""
     for r in range(1, rounds + 1):

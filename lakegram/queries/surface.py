@@ -21,18 +21,8 @@ def asof_last_order(spark, sf_dir):
 
 
 @query("range_join_events", """SELECT a.event_id, count(*) AS n, round(sum(b.value), 4) AS total FROM events a JOIN events b ON a.user_id = b.user_id
-AND epoch(b.ts)::BIGINT BETWEEN epoch(a.ts)::BIGINT - 21600 AND epoch(a.ts)::BIGINT WHERE a.event_id % 10 = 0 GROUP BY 1""")
-def range_join_events(spark, sf_dir):
-    """What a user did in the six hours before each tenth event."""
-    e = load(spark, sf_dir, "events").select(F.col("user_id").alias("key"), "event_id", F.unix_timestamp(F.col("ts").cast("timestamp")).alias("at"), "value")
-    spans = e.where("event_id % 10 = 0").select("key", F.col("event_id").alias("anchor"), (F.col("at") - 21600).alias("lo"), F.col("at").alias("hi"))
-    j = relational.interval_join(e, spans, ["key"], "at", "lo", "hi", 21600)
-    return j.groupBy(F.col("anchor").alias("event_id")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
-
-
-@query("range_join_all_events", """SELECT a.event_id, count(*) AS n, round(sum(b.value), 4) AS total FROM events a JOIN events b ON a.user_id = b.user_id
 AND epoch(b.ts)::BIGINT BETWEEN epoch(a.ts)::BIGINT - 21600 AND epoch(a.ts)::BIGINT GROUP BY 1""")
-def range_join_all_events(spark, sf_dir):
+def range_join_events(spark, sf_dir):
     """What a user did in the six hours before each event."""
     e = load(spark, sf_dir, "events").select(F.col("user_id").alias("key"), "event_id", F.unix_timestamp(F.col("ts").cast("timestamp")).alias("at"), "value")
     spans = e.select("key", F.col("event_id").alias("anchor"), (F.col("at") - 21600).alias("lo"), F.col("at").alias("hi"))
@@ -150,7 +140,8 @@ def web_like_small_tables(spark, sf_dir):
     return small_tables(o, ("max", "min")).drop("source_col")
 
 
-@query("udtf_triangle")
+@query("udtf_triangle", """SELECT s_suppkey, unnest([0, 0, 1]) AS i, unnest([1, 2, 2]) AS j,
+round(unnest([s_suppkey::DOUBLE * s_nationkey::DOUBLE, s_suppkey::DOUBLE * s_acctbal, s_nationkey::DOUBLE * s_acctbal]), 4) AS v FROM supplier""")
 def udtf_triangle(spark, sf_dir):
     """Pair products of a row's values by a table function."""
     from pyspark.sql.functions import udtf

@@ -377,7 +377,7 @@ def overlap_stress(spark: SparkSession, sf_dir: str, n_tables: int = 20) -> Data
 
 
 def parallel_scaling(spark: SparkSession, sf_dir: str, cores=(1, 2, 4), wid: str = "W1") -> DataFrame:
-    """Seconds of one query in a session of its own per number of cores, and the share that is not task time."""
+    """Seconds of one query in a session of its own per number of cores, and the share of it in which neither tasks (per core) nor this process computed."""
     rows = []
     for c in cores:
         out = subprocess.run([sys.executable, "-m", "lakegram.workloads", wid, sf_dir, str(c)], capture_output=True, text=True, check=True, cwd=os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
@@ -389,14 +389,18 @@ def _one_session(wid: str, sf_dir: str, cores: str) -> dict:
     """The measures of one run in a fresh local session."""
     spark = SparkSession.builder.master(f"local[{cores}]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", cores).getOrCreate()
     index_for(spark, sf_dir, **query_table(wid, spark, sf_dir)[2])
-    began = time.time()
+    before, began, cpu = _task_seconds(spark), time.time(), time.process_time()
     r, *_ = discover_one(wid, spark, sf_dir)
     total = time.time() - began
-    t0 = time.process_time()
-    selection.forward_select(_noise_pool(60), 10)
-    compute = time.process_time() - t0
+    compute = (_task_seconds(spark) - before) / int(cores) + time.process_time() - cpu
     spark.stop()
-    return {"seconds": total, "selection": r.seconds["selection"], "overhead_share": evaluate.overhead_share(r.seconds["selection"] + compute, compute)}
+    return {"seconds": total, "selection": r.seconds["selection"], "overhead_share": evaluate.overhead_share(total, min(total, compute))}
+
+
+def _task_seconds(spark: SparkSession) -> float:
+    """Seconds that all tasks so far have run, over all executors, as Spark's own status store has them."""
+    listed = spark.sparkContext._jsc.sc().statusStore().executorList(False)
+    return sum(listed.apply(i).totalDuration() for i in range(listed.size())) / 1000
 
 
 def resource_report(index: SketchIndex) -> dict:

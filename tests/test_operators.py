@@ -314,8 +314,38 @@ def test_queries_over_the_whole_pool_and_all_events(spark):
 
     sf = "/root/testdata/sf0.001"
     ids = {r["event_id"] for r in spark.read.parquet(f"{sf}/events.parquet").collect()}
-    assert {r["event_id"] for r in QUERIES["range_join_all_events"](spark, sf).collect()} == ids
-    every = QUERIES["qcr_sketch_all_orders"](spark, sf).collect()
-    assert {r["cand_id"] for r in QUERIES["qcr_exact_all_orders"](spark, sf).collect()} == {r["cand_id"] for r in every} == set(NAMES)
-    top = {r["cand_id"] for r in QUERIES["baseline_quadrant_topk_all"](spark, sf).collect()}
+    assert {r["event_id"] for r in QUERIES["range_join_events"](spark, sf).collect()} == ids
+    every = QUERIES["qcr_sketch_orders"](spark, sf).collect()
+    assert {r["cand_id"] for r in QUERIES["qcr_exact_orders"](spark, sf).collect()} == {r["cand_id"] for r in every} == set(NAMES)
+    top = {r["cand_id"] for r in QUERIES["baseline_quadrant_topk"](spark, sf).collect()}
     assert len(top) == 2 and top <= set(NAMES)
+
+
+def test_a_source_column_called_token(spark):
+    df = spark.createDataFrame([("a", 100.0), ("a", 200.0), ("b", 5.0)], "k string, token double")
+    got = {r["token"]: r["max_token"] for r in aggregate.aggregate_numeric(df, "k", ["token"], aggs=("max",)).collect()}
+    assert got == {"a": 200.0, "b": 5.0}
+    sets = aggregate.aggregate_all_keys(df, ["k"], ["token"], aggs=("max",))
+    assert {r["token"]: r["max_token"] for r in sets.collect()} == {"a": 200.0, "b": 5.0}
+
+
+def test_rebase_replaces_the_catalogue_and_drops_can_be_undone(spark, tmp_path):
+    from lakegram.operators.index import drop_table, rebase_table
+    from lakegram.sources.lake import LakeCatalog
+
+    data = {"t": spark.createDataFrame([(i, i % 7, "same") for i in range(40)], "id long, a long, b string")}
+    cat = LakeCatalog()
+    cat.add("t", lambda: data["t"])
+    opts = IndexOptions(min_card=0.9, median="exact")
+    first = build_index(spark, cat, str(tmp_path), opts)
+    assert {f.source_col for f in first.features} == {"a"}
+    # column b now varies, a no longer does: positions mean other columns than before
+    data["t"] = spark.createDataFrame([(i, 3, f"c{i % 4}") for i in range(50)], "id long, a long, b string")
+    ix = rebase_table(spark, cat, str(tmp_path), "t", opts)
+    assert {f.source_col for f in ix.features} == {"b"} and ix.entries.count() == 50
+    assert {len(r["feat"]) for r in ix.entries.collect()} == {len(ix.features)}
+    gone = drop_table(ix, "t")
+    assert gone.features == [] and gone.entries.count() == 0
+    back = add_table(spark, cat, str(tmp_path), "t", opts)
+    again = add_table(spark, cat, str(tmp_path), "t", opts)
+    assert back.features == again.features == ix.features and again.entries.count() == 50
