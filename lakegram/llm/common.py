@@ -50,6 +50,11 @@ def cut(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def small_side(df: DataFrame, rows: int = 500_000) -> DataFrame:
+    """A written table for the narrow side of a join: broadcast if it has at most ``rows`` narrow rows, which are counted; else Spark decides."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+
+
 def documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, text) with null texts as empty ones; every other column is dropped, so names cannot clash."""
     return docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
