@@ -19,6 +19,7 @@ Training takes at most ``max_rows`` labelled rows of each label, in the order of
 from __future__ import annotations
 
 import zlib
+from array import array
 from collections import Counter
 from collections.abc import Iterator
 
@@ -108,11 +109,18 @@ def samples(own: list[list[str]], other: list[list[str]], share: float = 0.012,
     """
     mine, theirs = votes(own), votes(other)
     least, scale = max(3.0, share * mine.sum()), theirs.sum() / max(1.0, mine.sum())
+    # most n-grams come once: votes by hash first, and exact ones only where they can reach ``least``
+    few, at = least - 1e-9, (1 << 21) - 1
+    rough = array("d", bytes(8 * (at + 1)))
+    for d, v in zip(own, mine):
+        for g in _grams(d):
+            rough[hash(g) & at] += v
     a: Counter[str] = Counter()
     for d, v in zip(own, mine):
         for g in _grams(d):
-            a[g] += v
-    a = Counter({g: n for g, n in a.items() if n >= least - 1e-9})  # no other n-gram can mark
+            if rough[hash(g) & at] >= few:
+                a[g] += v
+    a = Counter({g: n for g, n in a.items() if n >= few})
     b: Counter[str] = Counter()
     for d, v in zip(other, theirs):
         for g in _grams(d) & a.keys():
