@@ -128,6 +128,13 @@ def forward_select(pool: PoolGram, budget: int = 10, eps: float | str = 1e-3, ri
     return Trace(rows, picks, dict(pool.ops), loss)
 
 
+def whole(pool: PoolGram) -> np.ndarray:
+    """The pool's Gram; an error where the pool was assembled without it, as only ``forward_select`` works pick by pick."""
+    if pool.G_cc is None:
+        raise ValueError(f"this selection needs the Gram of all {len(pool.names)} candidates: raise full_gram_limit, or prune more")
+    return pool.G_cc
+
+
 def forward_refit(pool: PoolGram, budget: int = 10, eps: float | str = 1e-3, ridge: float = 1e-6, solver: str = "cholesky", reuse: str = "none",
                   X: np.ndarray | None = None, y: np.ndarray | None = None) -> Trace:
     """The same greedy with a model refitted for every trial: the ablations of reuse and of incremental factors.
@@ -137,7 +144,7 @@ def forward_refit(pool: PoolGram, budget: int = 10, eps: float | str = 1e-3, rid
     """
     eps = _tolerance(pool, eps)
     q = len(pool.G_bb)
-    G = np.block([[pool.G_bb, pool.G_bc], [pool.G_bc.T, pool.G_cc]])
+    G = np.block([[pool.G_bb, pool.G_bc], [pool.G_bc.T, whole(pool)]])
     S = np.vstack([pool.S_b, pool.S_c]) if q else pool.S_c
     penal = G + ridge * np.diag(np.diag(G))
 
@@ -203,7 +210,7 @@ def backward_eliminate(pool: PoolGram, eps: float | str = 1e-3, ridge: float = 1
     """
     eps = _tolerance(pool, eps)
     q = len(pool.G_bb)
-    G = np.block([[pool.G_bb, pool.G_bc], [pool.G_bc.T, pool.G_cc]])
+    G = np.block([[pool.G_bb, pool.G_bc], [pool.G_bc.T, whole(pool)]])
     S = np.vstack([pool.S_b, pool.S_c]) if q else pool.S_c
     keep = drop_collinear(G, tau_col)
     rows = []
@@ -235,7 +242,7 @@ def best_subset(pool: PoolGram, size: int, ridge: float = 1e-6) -> tuple[float,
         raise ValueError("exhaustive search is for at most 16 candidates")
     best = (np.inf, ())
     q = len(pool.G_bb)
-    G = np.block([[pool.G_bb, pool.G_bc], [pool.G_bc.T, pool.G_cc]])
+    G = np.block([[pool.G_bb, pool.G_bc], [pool.G_bc.T, whole(pool)]])
     S = np.vstack([pool.S_b, pool.S_c]) if q else pool.S_c
     for r in range(size + 1):
         for c in combinations(range(len(pool.names)), r):

@@ -184,3 +184,14 @@ def test_rotation_and_leaks():
     C = np.column_stack([x, t, X[:, 3] / X[:, 3].std()])
     pool = selection.PoolGram(["partner", "leak", "clean"], 200, float(t @ t), np.array([[base @ base]]), np.array([[base @ t]]), (base @ C)[None, :], (C**2).sum(0), (C.T @ t)[:, None], G_cc=C.T @ C)
     assert selection.leaky(pool) == ["partner", "leak"]
+
+
+def test_selections_that_need_the_whole_gram_say_so():
+    import pytest
+
+    from lakegram.plans import selection
+
+    pool = selection.PoolGram(["a", "b"], 10, 1.0, np.zeros((0, 0)), np.zeros((0, 1)), np.zeros((0, 2)), np.ones(2), np.ones((2, 1)), "regression")
+    for f in (selection.backward_eliminate, selection.forward_refit):
+        with pytest.raises(ValueError, match="full_gram_limit"):
+            f(pool, eps=1e-3)
