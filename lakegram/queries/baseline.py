@@ -69,15 +69,26 @@ def baseline_exact_topk(spark, sf_dir):
     return retrieval.exact_topk(_columns(spark, sf_dir), q, 4)
 
 
-@query("baseline_minhash_containment")
+_SIG = "SELECT {c} AS col_id, count(DISTINCT token) AS size, list_value(" + ", ".join(f"min({_H.format(i=i)})" for i in range(32)) + ") AS sig FROM {t} GROUP BY 1"
+
+
+@query("baseline_minhash_containment", f"""{COL_SQL}, tok AS (SELECT CAST(c_custkey AS VARCHAR) AS token FROM customer WHERE c_custkey IS NOT NULL), s AS ({_SIG.format(c='col_id', t='cols')}),
+q AS (SELECT sig AS q_sig, size AS q_size FROM ({_SIG.format(c="'query'", t='tok')})),
+f AS (SELECT col_id, size, q_size, len(list_filter(range(1, 33), lambda i: sig[i] = q_sig[i])) / 32.0::DOUBLE AS j,
+             len(list_filter(range(0, 16), lambda b: sig[2 * b + 1] = q_sig[2 * b + 1] AND sig[2 * b + 2] = q_sig[2 * b + 2])) AS bands FROM s, q)
+SELECT col_id, round(least(1.0::DOUBLE, j * (q_size + size) / (1 + j) / q_size), 6) AS est FROM f WHERE bands > 0 AND least(1.0::DOUBLE, j * (q_size + size) / (1 + j) / q_size) >= 0.3""")
 def baseline_minhash_containment(spark, sf_dir):
     c = _columns(spark, sf_dir)
     sig = retrieval.minhash_signatures(c, 32)
     q = load(spark, sf_dir, "customer").select(profile.to_token("c_custkey").alias("token"))
-    return retrieval.minhash_query(retrieval.minhash_index(c, 32, 2), sig, q, 0.3, 32, 2)
+    return retrieval.minhash_query(retrieval.minhash_index(c, 32, 2), sig, q, 0.3, 32, 2).select("col_id", R6("est").alias("est"))
 
 
-@query("baseline_embed_topk")
+@query("baseline_embed_topk", f"""{COL_SQL}, both_ AS (SELECT col_id, token FROM cols UNION ALL SELECT DISTINCT '?', CAST(c_custkey AS VARCHAR) FROM customer WHERE c_custkey IS NOT NULL),
+g AS (SELECT col_id, substr(' ' || token || ' ', CAST(unnest(range(1, greatest(length(token), 1) + 1)) AS INTEGER), 3) AS g FROM both_),
+v AS (SELECT col_id, CAST(('0x' || substr(md5('0:' || g), 1, 8)) AS BIGINT) % 64 AS d, ln(1 + count(*)) AS v FROM g GROUP BY 1, 2),
+u AS (SELECT col_id, d, v / sqrt(sum(v * v) OVER (PARTITION BY col_id)) AS v FROM v)
+SELECT a.col_id, round(sum(a.v * b.v), 6) AS cosine FROM u a JOIN u b ON a.d = b.d AND b.col_id = '?' WHERE a.col_id <> '?' GROUP BY 1 ORDER BY sum(a.v * b.v) DESC, a.col_id LIMIT 4""")
 def baseline_embed_topk(spark, sf_dir):
     v = retrieval.embed_columns(_columns(spark, sf_dir))
     q = retrieval.embed_columns(load(spark, sf_dir, "customer").select(F.lit("q").alias("col_id"), profile.to_token("c_custkey").alias("token")).distinct())

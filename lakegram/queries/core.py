@@ -491,20 +491,90 @@ def forward_refit_orders(spark, sf_dir):
     return _trace(spark, selection.forward_refit(_stats(spark, sf_dir), budget=3))
 
 
-@query("forward_select_quality")
+def _steps_sql(rounds: int) -> str:
+    """Within-class scatter of the document columns (ridge on the diagonal) beside the classes' scaled sums, pivoted pick by pick; a round's gain is a
+    column's squared sums over its own scatter."""
+    out = f"""WITH {DOC_SQL}, lab AS (SELECT doc_id, quality AS cls FROM labels), sz AS (SELECT cls, count(*)::DOUBLE AS nc FROM lab GROUP BY 1),
+dm AS (SELECT cand_id, avg(x) AS mx, stddev_pop(x) AS sx FROM dl JOIN lab USING (doc_id) GROUP BY 1),
+dz AS MATERIALIZED (SELECT cand_id, doc_id, cls, (x - mx) / sx AS z FROM dl JOIN lab USING (doc_id) JOIN dm USING (cand_id) WHERE sx > 1e-12),
+h0 AS MATERIALIZED (SELECT cand_id AS i, 'class ' || cls AS c, sum(z) / sqrt(any_value(nc)) AS s FROM dz JOIN sz USING (cls) GROUP BY cand_id, cls),
+w0 AS MATERIALIZED (SELECT t.i, t.j, (t.v - b.v) * CASE WHEN t.i = t.j THEN 1 + 1e-6 ELSE 1 END AS v
+  FROM (SELECT a.cand_id AS i, b.cand_id AS j, sum(a.z * b.z) AS v FROM dz a JOIN dz b USING (doc_id) GROUP BY 1, 2) t
+  JOIN (SELECT a.i, b.i AS j, sum(a.s * b.s) AS v FROM h0 a JOIN h0 b USING (c) GROUP BY 1, 2) b ON t.i = b.i AND t.j = b.j)"""
+    for r in range(1, rounds + 1):
+        w, h = f"w{r - 1}", f"h{r - 1}"
+        out += f""", p{r} AS MATERIALIZED (SELECT {h}.i AS p, sum(s * s) / any_value(v) AS gain FROM {h} JOIN {w} ON {w}.i = {h}.i AND {w}.j = {h}.i GROUP BY 1 ORDER BY gain DESC, p LIMIT 1),
+d{r} AS MATERIALIZED (SELECT v AS d FROM {w}, p{r} WHERE i = p AND j = p),
+h{r} AS MATERIALIZED (SELECT x.i, x.c, x.s - g.v * y.s / d AS s FROM {h} x, p{r}, d{r}, {h} y, {w} g WHERE y.i = p AND y.c = x.c AND g.i = x.i AND g.j = p AND x.i <> p),
+w{r} AS MATERIALIZED (SELECT x.i, x.j, x.v - a.v * b.v / d AS v FROM {w} x, p{r}, d{r}, {w} a, {w} b WHERE a.i = x.i AND a.j = p AND b.i = p AND b.j = x.j AND x.i <> p AND x.j <> p)"""
+    return out
+
+
+def fisher_trace_sql(rounds: int, name: str = "p") -> str:
+    """The picks while a round gains at least 0.001, with the negative of what they explain together."""
+    all_rounds = " UNION ALL ".join(f"SELECT {r} AS round, {name} AS cand_id, gain FROM p{r}" for r in range(1, rounds + 1))
+    return f"""{_steps_sql(rounds)}, tr AS ({all_rounds}) SELECT round, cand_id, round(-sum(gain) OVER (ORDER BY round), 5) AS loss FROM tr
+QUALIFY min(gain) OVER (ORDER BY round) >= 1e-3"""
+
+
+@query("forward_select_quality", fisher_trace_sql(4))
 def forward_select_quality(spark, sf_dir):
     labels = load(spark, sf_dir, "labels").select("doc_id", "quality")
     stats = discover.assemble(_doc_pool(spark, sf_dir), labels, discover.QuerySpec("doc_id", "quality", "classification"), labels.count())
     return _trace(spark, selection.forward_select(stats, budget=4))
 
 
-@query("backward_orders")
+def _backward_sql(budget: int) -> str:
+    """All features swept in, which leaves minus the inverse scatter beside the weights, then the least useful one swept out again, round by round.
+
+    Assumes, as holds on these tables, that no feature is collinear with those before it.
+    """
+    m, names = len(NAMES), sorted(NAMES)
+    out = f"""{_sweep_sql(0).replace("g0 AS (", "g0 AS MATERIALIZED (")}, s0 AS MATERIALIZED (SELECT i, j, v FROM g0)"""
+    for r, p in enumerate(names, 1):
+        g = f"s{r - 1}"
+        out += f""", s{r} AS MATERIALIZED (SELECT x.i, x.j, CASE WHEN x.i = '{p}' AND x.j = '{p}' THEN -1 / d.v WHEN x.i = '{p}' OR x.j = '{p}' THEN x.v / d.v ELSE x.v - a.v * b.v / d.v END AS v
+ FROM {g} x JOIN {g} a ON a.i = x.i AND a.j = '{p}' JOIN {g} b ON b.i = '{p}' AND b.j = x.j, (SELECT v FROM {g} WHERE i = '{p}' AND j = '{p}') d)"""
+    for r in range(1, m + 1):
+        g = f"s{m + r - 1}"
+        out += f""", o{r} AS MATERIALIZED (SELECT w.i AS p, w.v * w.v / -d.v AS rise FROM {g} w JOIN {g} d ON d.i = w.i AND d.j = w.i WHERE w.j = 'y' AND w.i <> 'y' ORDER BY rise, p LIMIT 1),
+s{m + r} AS MATERIALIZED (SELECT x.i, x.j, x.v - a.v * b.v / d.v AS v FROM {g} x, o{r}, {g} a, {g} b, {g} d
+ WHERE a.i = x.i AND a.j = p AND b.i = p AND b.j = x.j AND d.i = p AND d.j = p AND x.i <> p AND x.j <> p)"""
+    rows = f"SELECT 0 AS round, '' AS cand_id, v / n / power(1 - {m + 1} / n, 2) AS loss FROM s{m}, tot WHERE i = 'y' AND j = 'y'"
+    for r in range(1, m + 1):
+        rows += f" UNION ALL SELECT {r}, p, v / n / power(1 - {m + 1 - r} / n, 2) FROM o{r}, s{m + r}, tot WHERE i = 'y' AND j = 'y'"
+    return f"""{out}, tr AS (SELECT round, cand_id, loss, loss - lag(loss) OVER (ORDER BY round) AS rise FROM ({rows}))
+SELECT round, cand_id, round(loss, 5) AS loss FROM tr WHERE round > 0 QUALIFY max(CASE WHEN round > {m - budget} THEN rise ELSE 0 END) OVER (ORDER BY round) <= 1e-3"""
+
+
+@query("backward_orders", _backward_sql(4))
 def backward_orders(spark, sf_dir):
     t = selection.backward_eliminate(_stats(spark, sf_dir), budget=4)
     return _trace(spark, t)
 
 
-@query("forward_powers_orders")
+def _powers_sql(rounds: int) -> str:
+    """Powers 1 to 3 of every standardised feature, standardised again; a round takes the three that explain most together, by elimination."""
+    zp = f"""{ZL_SQL}, tot AS (SELECT count(*)::DOUBLE AS n, avg(y) AS my, stddev_pop(y) AS sy FROM rev),
+pw AS (SELECT cand_id, e AS p, k, power(z, e) AS x FROM z, (SELECT unnest([1, 2, 3]) AS e)),
+pm AS (SELECT cand_id, p, avg(x) AS mx, stddev_pop(x) AS sx FROM pw GROUP BY 1, 2),
+zz AS MATERIALIZED (SELECT cand_id || '^' || p AS i, k, (x - mx) / sx AS z FROM pw JOIN pm USING (cand_id, p) WHERE sx > 1e-12 UNION ALL SELECT 'y', k, (y - my) / sy FROM rev, tot),
+g0 AS MATERIALIZED (SELECT a.i AS i, b.i AS j, sum(a.z * b.z) * CASE WHEN a.i = b.i AND a.i <> 'y' THEN 1 + 1e-6 ELSE 1 END AS v FROM zz a JOIN zz b USING (k) GROUP BY a.i, b.i)"""
+    cell = lambda a, b: f"max(v) FILTER (WHERE i[-1] = '{a}' AND j[-1] = '{b}')"
+    for r in range(1, rounds + 1):
+        g, cells = f"g{3 * (r - 1)}", ", ".join(f"{cell(a, b)} AS {n}" for a, b, n in (("1", "1", "a"), ("1", "2", "b"), ("1", "3", "c"), ("2", "2", "d"), ("2", "3", "e"), ("3", "3", "f"), ("1", "y", "s"), ("2", "y", "t"), ("3", "y", "u")))
+        zp += f""", c{r} AS MATERIALIZED (SELECT split_part(i, '^', 1) AS p, {cells} FROM {g} WHERE i <> 'y' AND (j = 'y' OR split_part(i, '^', 1) = split_part(j, '^', 1)) GROUP BY 1),
+e{r} AS (SELECT p, a, s, d - b * b / a AS d2, e - b * c / a AS e2, f - c * c / a AS f2, t - b * s / a AS t2, u - c * s / a AS u2 FROM c{r}),
+b{r} AS MATERIALIZED (SELECT p, ((SELECT v FROM {g} WHERE i = 'y' AND j = 'y') - s * s / a - t2 * t2 / d2 - power(u2 - e2 * t2 / d2, 2) / (f2 - e2 * e2 / d2)) / n / power(1 - {3 * r + 1} / n, 2) AS loss
+ FROM e{r}, tot ORDER BY loss, p LIMIT 1)"""
+        for e in (1, 2, 3):
+            h = f"g{3 * (r - 1) + e - 1}"
+            zp += f""", g{3 * (r - 1) + e} AS MATERIALIZED (SELECT x.i, x.j, x.v - l.v * q.v / o.v AS v FROM {h} x, b{r}, {h} l, {h} q, {h} o
+ WHERE l.i = x.i AND l.j = p || '^{e}' AND q.i = l.j AND q.j = x.j AND o.i = l.j AND o.j = l.j AND x.i <> l.j AND x.j <> l.j)"""
+    return zp + " " + " UNION ALL ".join(f"SELECT {r} AS round, p AS cand_id, round(loss, 5) AS loss FROM b{r}" for r in range(1, rounds + 1))
+
+
+@query("forward_powers_orders", _powers_sql(3))
 def forward_powers_orders(spark, sf_dir):
     return _trace(spark, selection.forward_select(_stats(spark, sf_dir, degree=3), budget=3))
 

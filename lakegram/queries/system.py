@@ -10,9 +10,9 @@ from pyspark.sql import functions as F
 from lakegram.operators import retrieve
 from lakegram.operators.index import IndexOptions, SketchIndex, build_index
 from lakegram.plans import discover
-from lakegram.queries.core import REVENUE_SQL, revenue, sweep_rounds
+from lakegram.queries.core import DOC_COLS, REVENUE_SQL, fisher_trace_sql, revenue, sweep_rounds
 from lakegram.queries.registry import query
-from lakegram.sources.lake import LakeCatalog, load
+from lakegram.sources.lake import LakeCatalog, doc_stats, load
 from lakegram.workloads import _root
 
 NUMERIC = ("l_extendedprice", "l_quantity", "l_discount")
@@ -91,3 +91,15 @@ def discover_augmented(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The query table with the selected features beside it: every row, in the order of the picks."""
     r = _found(spark, sf_dir)
     return r.augmented.select(F.col("o_orderkey").cast("long").alias("o_orderkey"), *[F.round(F.col(f"`{f.cand_id}`"), 5).alias(f"x{i}") for i, f in enumerate(r.selected, 1)])
+
+
+@query("discover_quality", fisher_trace_sql(3, "'docs.doc_id.mean_' || p"))
+def discover_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Discovery for a class target: numbers about the documents, indexed by document, that tell the quality labels apart."""
+    lake = LakeCatalog()
+    lake.add("docs", lambda: doc_stats(load(spark, sf_dir, "documents")).select("doc_id", *DOC_COLS))
+    labels = load(spark, sf_dir, "labels").select("doc_id", "quality")
+    cfg = discover.DiscoveryConfig(k=1, tau_cls=0.0, budget=3)
+    found = discover.discover(labels, discover.QuerySpec("doc_id", "quality", "classification"), _index(spark, lake, min_card=0.9, aggs=("mean",)), cfg)
+    rows = [(r[0], r[1], float(r[2])) for r in found.trace.rows]
+    return spark.createDataFrame(rows, "round int, cand_id string, loss double").select("round", "cand_id", F.round("loss", 5).alias("loss"))
