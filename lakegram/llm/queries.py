@@ -67,4 +67,4 @@ QUERIES = {f.__name__: f for f in (
     op1_simhash_near_dedup, op2_chat_formatting, op3_cws_fingerprints, op4_attention_quality, op5_source_mixing, op6_exact_dedup,
     op7_best_fit_packing, op8_compression_toxicity, op9_token_counts, op10_brown_class_lm)}
 
-ORACLES = {"op5_source_mixing": mixing.SQL, "op6_exact_dedup": exact_dedup.SQL}
+ORACLES = {"op2_chat_formatting": chat.SQL, "op5_source_mixing": mixing.SQL, "op6_exact_dedup": exact_dedup.SQL}

@@ -1,6 +1,7 @@
 import random
 import zlib
 
+import duckdb
 import numpy as np
 import pytest
 from hypothesis import given, settings
@@ -215,3 +216,16 @@ def test_equal_rows_are_dealt_to_many_chunks(spark):
     docs = spark.createDataFrame([(1, "one two three")] * 500, "doc_id long, text string")
     got = packing.pack(docs, chunk_rows=20).collect()
     assert len(got) == 500 and len({(r["sequence_id"], r["offset"]) for r in got}) == 500
+
+
+def test_the_sql_of_conversations_counts_escapes(spark, tmp_path):
+    """The query's digests and its SQL agree on texts with backslashes, control strings, nulls and repeated turns."""
+    from lakegram.llm import queries
+
+    rows = [(1, 0, "user", "a\\b <|im_end|> c"), (1, 1, "assistant", "\\<| \\n\n"), (2, 0, "sys\ntem", None), (2, 0, "assistant", "tie"), (2, 0, "assistant", "tie"), (3, 5, None, "")]
+    spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    got = queries.op2_chat_formatting(spark, str(tmp_path))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW conversations AS SELECT * FROM '{tmp_path}/conversations.parquet/*.parquet'")
+    want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({queries.ORACLES['op2_chat_formatting']})").fetchall()
+    assert sorted(map(tuple, got.collect())) == sorted(want)
