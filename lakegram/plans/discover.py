@@ -140,17 +140,53 @@ def assemble(pool: DataFrame, q: DataFrame, spec: QuerySpec, n: int, keep: list[
         G = gram.pool_gram(block, len(names)) if names else np.zeros((0, 0))
         out.G_cc = G - shift[1] @ shift[1].T if cls else G
         out.ops["candidate"] += 1
+        qs.unpersist()
     else:
         kept = block.persist()
 
+        def release() -> None:
+            kept.unpersist()
+            qs.unpersist()
+
+        out.release = release
+
         def cross(i: int) -> np.ndarray:
             w = gram.pick_products(kept, len(names), i)
             return w - shift[1] @ shift[1][i] if cls else w
 
         out.cross = cross
+    if not cls:
+        out.fetch = lambda cands, last_only: _fetch(z, qs, q, spec, cands, last_only)
     return out
 
 
+def _fetch(z: DataFrame, qs: DataFrame, q: DataFrame, spec: QuerySpec, cands: list[int], last_only: bool) -> tuple[np.ndarray, np.ndarray]:
+    """One trial's Gram and target products, base columns first, from the sketches: the block that is computed again where nothing is reused.
+
+    With ``last_only`` a row is computed, the last candidate's; the base columns' own block is computed only without it.
+    """
+    b, k = len(spec.features), len(cands)
+    at = z.where(F.col("i").isin(cands)).groupBy("token").agg(*[F.max(F.when(F.col("i") == c, F.col("z"))).alias(f"c{j}") for j, c in enumerate(cands)]).na.fill(0.0)
+    from_row = k - 1 if last_only else 0
+    sums = [F.sum(F.col("v")[a] * F.col(f"c{j}")) for j in range(from_row, k) for a in range(b + 1)]
+    sums += [F.sum(F.col("n") * F.col(f"c{j}") * F.col(f"c{h}")) for j in range(from_row, k) for h in range(j + 1)]
+    got = [float(x or 0.0) for x in at.join(qs, "token").agg(*[s.alias(f"s{i}") for i, s in enumerate(sums)]).first()]
+    G, S = np.zeros((b + k, b + k)), np.zeros((b + k, 1))
+    rows, cell = range(from_row, k), iter(got)
+    for j in rows:
+        G[b + j, :b] = [next(cell) for _ in range(b)]
+        S[b + j] = next(cell)
+    for j in rows:
+        G[b + j, b : b + j + 1] = [next(cell) for _ in range(j + 1)]
+    if not last_only:
+        cols = [*spec.features, spec.target]
+        own = {(r["i"], r["j"]): r["v"] for r in sketch.query_block(q.select(*cols), cols).collect()}
+        for i, a in enumerate(spec.features):
+            G[i, : i + 1] = [own.get((c, a), own.get((a, c))) for c in spec.features[: i + 1]]
+            S[i] = own[(a, spec.target)]
+    return G + np.tril(G, -1).T if not last_only else G, S
+
+
 def score_pool(pool: DataFrame, q: DataFrame, spec: QuerySpec, measure: str = "pearson") -> DataFrame:
     """(cand_id, score): the pruning measure of each candidate, from one aggregation over the pool."""
     if spec.task == "classification":
@@ -198,6 +234,7 @@ def discover(q: DataFrame, spec: QuerySpec, index: SketchIndex, cfg: DiscoveryCo
     else:
         trace = forward_refit(stats, cfg.budget, cfg.eps, cfg.ridge, "cholesky" if cfg.solver == "gso" else cfg.solver, cfg.reuse)
     lap("selection")
+    stats.release()
     by_name = {f.cand_id: f for f in index.features}
     chosen = []
     for i in trace.picks:

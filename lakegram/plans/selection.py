@@ -20,6 +20,8 @@ class PoolGram:
     ``S`` has a column per target: the centred target (regression, Gram = total scatter) or, per class, the root of the class
     size times the class mean (classification, Gram = within-class scatter). ``cross(i)`` gives the products of
     candidate i with all candidates when ``G_cc`` is not held. ``groups`` lists the columns that are judged together.
+    ``fetch(cands, last_only)`` asks Spark anew for the Gram and targets of the base and ``cands``: of all of them, or the last one's row.
+    ``release`` gives back what Spark holds for the pool.
     """
 
     names: list[str]
@@ -35,6 +37,8 @@ class PoolGram:
     cross: Callable[[int], np.ndarray] | None = None
     groups: list[list[int]] | None = None
     ops: dict = field(default_factory=lambda: {"query": 0, "cross": 0, "candidate": 0})
+    fetch: Callable[[list[int], bool], tuple[np.ndarray, np.ndarray]] | None = None
+    release: Callable[[], None] = lambda: None
 
     def products(self, i: int) -> np.ndarray:
         self.ops["cross"] += 1
@@ -139,19 +143,36 @@ def forward_refit(pool: PoolGram, budget: int = 10, eps: float | str = 1e-3, rid
                   X: np.ndarray | None = None, y: np.ndarray | None = None) -> Trace:
     """The same greedy with a model refitted for every trial: the ablations of reuse and of incremental factors.
 
-    ``reuse`` none counts a whole joint Gram per trial, query a candidate block per trial. ``solver`` is cholesky, chol_append,
-    lu, cg or, on materialised rows ``X`` (base columns first) and ``y``, qr. Picks equal those of ``forward_select``.
+    Every trial takes its statistics by ``reuse``: none asks for the whole joint Gram, query for the candidate's block beside what is
+    chosen, full reads the pool's Gram. A pool without ``fetch`` is read instead, and the blocks are only counted. ``solver`` is cholesky,
+    chol_append, lu, cg or, on materialised rows ``X`` (base columns first) and ``y``, qr. Picks equal those of ``forward_select``.
     """
     eps = _tolerance(pool, eps)
     q = len(pool.G_bb)
-    G = np.block([[pool.G_bb, pool.G_bc], [pool.G_bc.T, whole(pool)]])
-    S = np.vstack([pool.S_b, pool.S_c]) if q else pool.S_c
-    penal = G + ridge * np.diag(np.diag(G))
+    anew = pool.fetch is not None and reuse != "full"
+    if anew:
+        m = q + len(pool.names)
+        G, S = np.zeros((m, m)), np.zeros((m, pool.S_c.shape[1]))
+        G[:q, :q], S[:q] = pool.G_bb, pool.S_b
+    else:
+        G = np.block([[pool.G_bb, pool.G_bc], [pool.G_bc.T, whole(pool)]])
+        S = np.vstack([pool.S_b, pool.S_c]) if q else pool.S_c
+
+    def ask(cols: list[int]) -> None:
+        """This trial's statistics into their places: all of them, or the last column's where the others were asked for before."""
+        g, t = pool.fetch([c - q for c in cols if c >= q], reuse == "query")
+        if reuse == "query":
+            G[cols[-1], cols], G[cols, cols[-1]], S[cols[-1]] = g[-1], g[-1], t[-1]
+        else:
+            G[np.ix_(cols, cols)], S[cols] = g, t
 
     def explained(cols: list[int]) -> float:
         pool.ops["query"] += reuse == "none"
         pool.ops["candidate"] += 1
-        sub, s = penal[np.ix_(cols, cols)], S[cols]
+        if anew and cols[-1] >= q:
+            ask(cols)
+        sub, s = G[np.ix_(cols, cols)], S[cols]
+        sub = sub + ridge * np.diag(np.diag(sub))
         if solver == "qr":
             beta = np.linalg.lstsq(X[:, cols], y, rcond=None)[0]
             return float(2 * beta @ s[:, 0] - beta @ G[np.ix_(cols, cols)] @ beta)

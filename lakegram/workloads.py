@@ -343,6 +343,16 @@ def reuse_ablation(spark: SparkSession, m: int = 40, budget: int = 6) -> DataFra
     return _frame(spark, rows, "reuse string, query int, candidate int, cross int, picks string")
 
 
+def reuse_levels(spark: SparkSession, sf_dir: str, wid: str = "W1", budget: int = 2, tau: float = 0.5) -> DataFrame:
+    """A query's selection with every trial's Gram asked anew, with the query's block kept, and with all blocks kept; picks agree."""
+    rows = []
+    for reuse in ("none", "query", "full"):
+        r, *_ = discover_one(wid, spark, sf_dir, reuse=reuse, budget=budget, tau_reg=tau)
+        o = r.trace.ops
+        rows.append({"reuse": reuse, "candidates": r.counts["kept"], "blocks": o["query"] + o["candidate"] + o["cross"], "seconds": r.seconds["sketching"] + r.seconds["selection"], "picks": ",".join(r.trace.selected)})
+    return _frame(spark, rows, "reuse string, candidates int, blocks int, seconds double, picks string")
+
+
 def aggregate_ablation(spark: SparkSession, sf_dir: str, wid: str = "W1") -> DataFrame:
     """Adaptive aggregates against means only."""
     rows = []
@@ -415,7 +425,7 @@ WORKLOADS = {
     "W16": step_breakdown, "W17": lambda spark, sf_dir: offline_cost(spark, sf_dir, f"{_root(spark)}/offline-{time.time_ns()}"),
     "W18": retrieval_engines, "W19": sweep_k, "W20": sweep_tau, "W21": lambda spark, sf_dir: incremental_vs_refit(spark), "W22": parallel_scaling,
     "W23": lambda spark, sf_dir: maintenance(spark, sf_dir, f"{_root(spark)}/maintain-{time.time_ns()}"),
-    "W24": powers, "W24square": lambda spark, sf_dir: powers(spark, sf_dir, "W24square"), "W25": forward_vs_backward, "W26": lambda spark, sf_dir: reuse_ablation(spark), "W27": aggregate_ablation, "W28": preprocess,
+    "W24": powers, "W24square": lambda spark, sf_dir: powers(spark, sf_dir, "W24square"), "W25": forward_vs_backward, "W26": reuse_levels, "W27": aggregate_ablation, "W28": preprocess,
     "rivals": rival_report, "web_like": overlap_stress,
 }
 

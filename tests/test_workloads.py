@@ -4,6 +4,7 @@ import pytest
 
 from lakegram import evaluate, workloads as W
 from lakegram.baselines import augmenters
+from lakegram.plans import selection
 from lakegram.plans.discover import QuerySpec
 from lakegram.queries import core
 
@@ -83,3 +84,22 @@ def test_measures(spark):
     assert evaluate.mean_improvement(e).first()["mean_delta"] == 25 and evaluate.runtime_summary(e).first()["geo_mean"] == pytest.approx(4)
     r = W.accuracy_report(spark, SF, wids=("W1",), regimes=("key", "categorical"), folds=2).collect()
     assert [x["regime"] for x in r] == ["key", "categorical"] and all(x["delta_pct"] > 10 for x in r)
+
+
+def test_reuse_levels_fetch_what_they_do_not_keep(spark, monkeypatch):
+    """Each trial of the lower levels asks Spark again, and all levels pick the same."""
+    from lakegram.plans import discover as D
+
+    asked, fetch = [], D._fetch
+    monkeypatch.setattr(D, "_fetch", lambda *a: asked.append(a[-1]) or fetch(*a))
+    q = spark.createDataFrame([(i, float(i % 7) + 0.3 * (i % 3), float(i % 5)) for i in range(60)], "k long, y double, b double")
+    pool = spark.createDataFrame([(c, str(i), f(i)) for i in range(50) for c, f in (("a", lambda i: float(i % 7)), ("c", lambda i: float(i % 3)), ("d", lambda i: float(i * i % 11)))], "cand_id string, token string, x double")
+    spec = D.QuerySpec("k", "y", features=["b"])
+    clean, n = D.standardise_query(q, spec)
+    picks = {}
+    for reuse in ("none", "query", "full"):
+        stats = D.assemble(pool, clean, spec, n)
+        t = selection.forward_refit(stats, 2, 0.0, reuse=reuse) if reuse != "full" else selection.forward_select(stats, 2, 0.0)
+        picks[reuse] = [(r[1], round(r[2], 8)) for r in t.rows]
+    assert picks["none"] == picks["query"] == picks["full"] and len(picks["full"]) == 2
+    assert asked == [False] * 5 + [True] * 5
