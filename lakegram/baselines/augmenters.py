@@ -62,51 +62,74 @@ def coreset_noise(q: DataFrame, spec: QuerySpec, wide: DataFrame, cols: list[str
 
 
 def path_ranker(q: DataFrame, spec: QuerySpec, tables: dict[str, DataFrame], edges: list[tuple[str, str, str, str]], start: str, hops: int = 2, kappa: int = 10) -> Augmented:
-    """Breadth first over a graph of keys: join each path once, rank its columns by |rank correlation| with the target less
-    their mean redundancy with those chosen.
+    """Breadth first over a graph of keys: join each path, and pick columns by |rank correlation| with the target less
+    their mean |rank correlation| with those picked before, until none gains more than 0.01.
 
-    ``edges`` are (table, column, other table, other column); columns are unique across tables. Cost is the number of
-    paths, which grows with the degree to the power ``hops``.
+    ``edges`` are (table, column, other table, other column). A table may end several paths, but is once on each; a column that
+    another path or the query has already is named by its path. All columns are brought to one row per query key, so any two
+    can be compared; cost is the number of paths, which grows with the degree to the power ``hops``.
     """
     began = time.time()
-    seen, frontier = {start}, [(start, q)]
-    pool: list[tuple[str, DataFrame]] = []
+    frontier = [((start,), q)]
+    key = _free("__k", q.columns)
+    wide = q.groupBy(F.col(spec.key).alias(key)).agg(F.avg(spec.target).alias(spec.target))
+    cands: list[str] = []
     for _ in range(hops):
-        nxt = []
-        for at, df in frontier:
+        grown = []
+        for path, df in frontier:
             for a, ca, b, cb in edges:
-                if a == at and b not in seen and ca in df.columns:
-                    t = tables[b].groupBy(cb).agg(*[F.avg(c).alias(c) for c, k in tables[b].dtypes if k in ("double", "float", "int", "bigint") and c != cb])
-                    j = df.join(t, F.col(ca) == t[cb], "left").drop(t[cb]) if ca == cb else df.join(t, F.col(ca) == F.col(cb), "left")
-                    seen.add(b)
-                    nxt.append((b, j))
-                    pool += [(c, j) for c in t.columns if c != cb]
-        frontier = nxt
-    chosen: list[tuple[str, DataFrame]] = []
-    scores = []
-    for c, j in pool:
-        r = _rank_corr(j, c, spec.target)
-        scores.append((abs(r), c, j))
-    for rel, c, j in sorted(scores, key=lambda s: (-s[0], s[1])):
-        red = np.mean([abs(_rank_corr(j, c, d)) for d, dj in chosen if d in j.columns] or [0.0])
-        if rel - red > 0.01 and len(chosen) < kappa:
-            chosen.append((c, j))
-    table = q
-    for c, j in chosen:
-        part = j.groupBy(spec.key).agg(F.avg(c).alias(c)).withColumnRenamed(spec.key, "__k")
-        table = table.join(part, F.col(spec.key) == F.col("__k"), "left").drop("__k")
-    return Augmented([c for c, _ in chosen], table, time.time() - began)
-
-
-def _rank_corr(df: DataFrame, a: str, b: str, grid: int = 64) -> float:
-    """Spearman correlation over quantile ranks, so no global sort is needed."""
-    d = df.select(F.col(a).cast("double").alias("a"), F.col(b).cast("double").alias("b")).dropna()
-    e = d.agg(*[F.percentile_approx(c, [i / grid for i in range(1, grid)], 2000).alias(c) for c in ("a", "b")]).first()
-    if not e["a"] or not e["b"]:
-        return 0.0
-    rank = lambda c: F.size(F.filter(F.lit(sorted(set(e[c]))), lambda x: x < F.col(c)))
-    r = d.select(F.corr(rank("a").cast("double"), rank("b").cast("double")).alias("r")).first()["r"]
-    return 0.0 if r is None or np.isnan(r) else float(r)
+                if a != path[-1] or b in path or ca not in df.columns:
+                    continue
+                kinds = {c: k for c, k in tables[b].dtypes if c != cb}
+                numbers = [c for c, k in kinds.items() if k in ("double", "float", "int", "bigint", "smallint") or k.startswith("decimal")]
+                name = {c: c if c not in cands and c not in q.columns else ">".join((*path[1:], b, c)) for c in numbers}
+                at = _free("__at", df.columns)
+                t = tables[b].groupBy(F.col(cb).alias(at)).agg(*[F.avg(c).alias(name[c]) for c in numbers])
+                j = df.join(t.where(F.col(at).isNotNull()), F.col(f"`{ca}`") == F.col(at), "left").drop(at)
+                # the next hop finds its keys under their own names
+                hop = j.select("*", *[F.col(f"`{name[c]}`").alias(c) for c in numbers if name[c] != c and c not in j.columns])
+                grown.append(((*path, b), hop))
+                if numbers:
+                    own = _free("__own", wide.columns)
+                    part = j.groupBy(F.col(spec.key).alias(own)).agg(*[F.avg(f"`{name[c]}`").alias(name[c]) for c in numbers])
+                    wide = wide.join(part, F.col(key) == F.col(own), "left").drop(own)
+                    cands += name.values()
+        frontier = grown
+    r = _rank_corrs(wide, [*cands, spec.target])
+    rel, red, chosen = {c: abs(r[c, spec.target]) for c in cands}, dict.fromkeys(cands, 0.0), []
+    while len(chosen) < kappa and len(chosen) < len(cands):
+        worth = {c: rel[c] - (red[c] / len(chosen) if chosen else 0.0) for c in cands if c not in chosen}
+        best = min(worth, key=lambda c: (-worth[c], c))
+        if worth[best] <= 0.01:
+            break
+        chosen.append(best)
+        for c in cands:
+            red[c] += abs(r[c, best])
+    table = q.join(wide.select(key, *[F.col(f"`{c}`") for c in chosen]), F.col(spec.key) == F.col(key), "left").drop(key)
+    return Augmented(chosen, table, time.time() - began)
+
+
+def _free(name: str, taken: list[str]) -> str:
+    while name in taken:
+        name += "_"
+    return name
+
+
+def _rank_corrs(df: DataFrame, cols: list[str], grid: int = 64) -> dict[tuple[str, str], float]:
+    """Spearman correlations of all pairs of columns over quantile ranks, where both have values: two jobs for all pairs."""
+    x = df.select(*[F.col(f"`{c}`").cast("double").alias(f"c{i}") for i, c in enumerate(cols)])
+    cuts = x.agg(*[F.percentile_approx(f"c{i}", [g / grid for g in range(1, grid)], 2000).alias(f"c{i}") for i in range(len(cols))]).first()
+    def rank(c: str):
+        below = F.filter(F.lit(sorted(set(cuts[c] or [0.0]))), lambda v: v < F.col(c))
+        return F.when(F.col(c).isNotNull(), F.size(below)).cast("double").alias(c)
+
+    ranks = x.select(*[rank(c) for c in x.columns])
+    pairs = [(i, j) for i in range(len(cols)) for j in range(i)]
+    got = ranks.agg(*[F.corr(f"c{i}", f"c{j}").alias(f"p{i}_{j}") for i, j in pairs]).first() if pairs else []
+    out = {(c, c): 1.0 for c in cols}
+    for (i, j), v in zip(pairs, got):
+        out[cols[i], cols[j]] = out[cols[j], cols[i]] = 0.0 if v is None or np.isnan(v) else float(v)
+    return out
 
 
 def linear_proxy_single(q: DataFrame, spec: QuerySpec, tables: dict[str, tuple[DataFrame, list[str]]], eps: float = 1e-3) -> Augmented:
@@ -162,18 +185,37 @@ def default_proposer(cols: list[str], round_: int) -> list[tuple[str, F.Column]]
     return out[round_::3]
 
 
+def group_statistics(q: DataFrame, spec: QuerySpec) -> tuple[DataFrame, list[str]]:
+    """Beside each text column of the query: the rows of its group, and the group's means of the base features. The target is not read.
+
+    Groups are counted before they are joined back, and a null is a group of its own.
+    """
+    names, out = [], q
+    for c in [c for c, k in q.dtypes if k == "string" and c not in (spec.key, spec.target)]:
+        new = {f"rows_by_{c}": F.count(F.lit(1)).cast("double")} | {f"mean_{f}_by_{c}": F.avg(f) for f in spec.features}
+        new = {n: e for n, e in new.items() if n not in q.columns}
+        at = _free("__g", out.columns)
+        g = q.groupBy(F.col(c).alias(at)).agg(*[e.alias(n) for n, e in new.items()]) if new else None
+        if g is not None:
+            out = out.join(g, F.col(c).eqNullSafe(F.col(at)), "left").drop(at)
+            names += new
+    return out, names
+
+
 def proposer_loop(q: DataFrame, spec: QuerySpec, proposer: Callable = default_proposer, rounds: int = 3, model: str = "linear") -> Augmented:
-    """Propose, validate, keep if better; each proposal costs a cross-validated fit."""
-    began, have, table = time.time(), list(spec.features), q
+    """Propose, validate, keep if better; each proposal costs a cross-validated fit. Group statistics are proposed before the proposer's own."""
+    began, have = time.time(), list(spec.features)
+    table, stats = group_statistics(q, spec)
     best = cv_loss(table, spec, have, model)
     kept = []
     for r in range(rounds):
-        for name, expr in proposer(spec.features, r):
+        for name, expr in [*((c, F.col(c)) for c in stats if r == 0), *proposer(spec.features, r)]:
             trial = table.withColumn(name, F.coalesce(expr, F.lit(0.0)))
             loss = cv_loss(trial, spec, [*have, name], model)
             if loss < best - 1e-9:
                 best, table, have = loss, trial, [*have, name]
                 kept.append(name)
+    table = table.drop(*[c for c in stats if c not in kept])
     return Augmented(kept, table, time.time() - began)
 
 

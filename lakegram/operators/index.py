@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from lakegram.operators.aggregate import AGGS, feature_table
 from lakegram.operators.profile import judge_columns, normalise_types, profile_columns, sample_rows, split_columns
-from lakegram.operators.sketch import moment_sketch
+from lakegram.operators.sketch import concordance_terms, moment_sketch
 
 BUCKETS = 16
 
@@ -50,6 +50,8 @@ class IndexOptions:
     store_cross: bool = False
     exact_profile: bool = True
     buckets: int = BUCKETS
+    #: hashed signs kept per feature for the concordance pruner; 0 stores none
+    concordance: int = 0
 
 
 def table_sketches(df: DataFrame, table_id: int, name: str, opts: IndexOptions) -> tuple[list[DataFrame], list[Feature]]:
@@ -80,6 +82,13 @@ def write_entries(frames: list[DataFrame], table_id: int, path: str, buckets: in
             f"{path}/entries/build={build}/table_id={table_id}/key_col_id={kid}")
 
 
+def write_concordance(frames: list[DataFrame], table_id: int, path: str, size: int, build: int = 0) -> None:
+    """(key_col_id, pos, h, up) beside the entries: at most ``size`` rows per feature, whatever the table's size."""
+    for kid, f in enumerate(frames):
+        long = f.select("token", F.posexplode("feat").alias("cand_id", "x")).where("x is not null and not isnan(x)")
+        concordance_terms(long, size).withColumnRenamed("cand_id", "pos").coalesce(1).write.mode("overwrite").parquet(f"{path}/concordance/build={build}/table_id={table_id}/key_col_id={kid}")
+
+
 class SketchIndex:
     """Reader of an index; the catalogue is small and held on the driver.
 
@@ -109,11 +118,25 @@ class SketchIndex:
             cond = cond | ((F.col("build") == b) & F.col("table_id").isin(tables))
         return self.spark.read.parquet(f"{self.path}/entries").where(cond).drop("build")
 
+    def concordance(self, keys: list[tuple[int, int]]) -> DataFrame:
+        """(cand_id, h, up) of the features of some key columns; hits are pushed to the scan as partition filters."""
+        if not _exists(self.spark, f"{self.path}/concordance"):
+            raise ValueError("the index was built without concordance hashes")
+        cond = F.lit(False)
+        for t, k in keys:
+            cond = cond | ((F.col("build") == self.builds[t]) & (F.col("table_id") == t) & (F.col("key_col_id") == k))
+        names = self.catalogue(keys).select(F.col("table_id").alias("t"), F.col("key_col_id").alias("k"), F.col("pos").alias("p"), "cand_id")
+        rows = self.spark.read.parquet(f"{self.path}/concordance").where(cond)
+        return rows.join(names, (F.col("t") == F.col("table_id")) & (F.col("k") == F.col("key_col_id")) & (F.col("p") == F.col("pos"))).select("cand_id", "h", "up")
+
     def postings(self) -> DataFrame:
         return self.entries.select("token", "table_id", "key_col_id")
 
-    def catalogue(self) -> DataFrame:
-        return self.spark.createDataFrame([asdict(f) for f in self.features], "table_id int, table string, key_col_id int, key string, pos int, cand_id string, source_col string, agg string, power int")
+    def catalogue(self, keys: list[tuple[int, int]] | None = None) -> DataFrame:
+        """Features of all key columns, or of some."""
+        wanted = None if keys is None else set(keys)
+        rows = [asdict(f) for f in self.features if wanted is None or (f.table_id, f.key_col_id) in wanted]
+        return self.spark.createDataFrame(rows, "table_id int, table string, key_col_id int, key string, pos int, cand_id string, source_col string, agg string, power int")
 
     def is_indexed(self, name: str) -> bool:
         return any(f.table == name for f in self.features)
@@ -164,6 +187,8 @@ def build_index(spark: SparkSession, lake, path: str, opts: IndexOptions | None
     def one(name: str) -> list[Feature]:
         frames, features = table_sketches(lake.table(name), lake.id_of(name), name, opts)
         write_entries(frames, lake.id_of(name), path, opts.buckets, build)
+        if opts.concordance:
+            write_concordance(frames, lake.id_of(name), path, opts.concordance, build)
         return features
 
     with ThreadPoolExecutor(threads) as pool:

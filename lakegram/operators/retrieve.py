@@ -49,10 +49,13 @@ def fetch_sketches(entries: DataFrame, hits: list[tuple[int, int]], tokens: Data
 
 
 def to_long(sketches: DataFrame, catalogue: DataFrame) -> DataFrame:
-    """(cand_id, token, x): the feature space; null values are unmatched for their candidate only."""
+    """(cand_id, token, x): the feature space; null values are unmatched for their candidate only.
+
+    The catalogue may be that of the hits alone, and Spark decides how to join it.
+    """
     cat = catalogue.select(F.col("table_id").alias("c_t"), F.col("key_col_id").alias("c_k"), F.col("pos").alias("c_p"), "cand_id")
     long = sketches.select("token", "table_id", "key_col_id", F.posexplode("feat").alias("pos", "x")).where("x is not null and not isnan(x)")
-    return long.join(F.broadcast(cat), (F.col("table_id") == F.col("c_t")) & (F.col("key_col_id") == F.col("c_k")) & (F.col("pos") == F.col("c_p"))).select("cand_id", "token", "x")
+    return long.join(cat, (F.col("table_id") == F.col("c_t")) & (F.col("key_col_id") == F.col("c_k")) & (F.col("pos") == F.col("c_p"))).select("cand_id", "token", "x")
 
 
 # ---- the same two queries as SQL text

@@ -57,13 +57,15 @@ def query_block(q: DataFrame, cols: list[str]) -> DataFrame:
 # ---- concordance
 
 
-def concordance_terms(long: DataFrame, size: int = 1024, value: str = "x") -> DataFrame:
+def concordance_terms(long: DataFrame, size: int | None = 1024, value: str = "x") -> DataFrame:
     """(cand_id, token, x) -> (cand_id, term): the ``size`` smallest hashes of token and sign against the candidate's mean.
 
-    A term's hash is that of its token, so sketches of different candidates keep the same tokens.
+    A term's hash is that of its token, so sketches of different candidates keep the same tokens. Without a size all are kept.
     """
     mean = long.groupBy("cand_id").agg(F.avg(value).alias("mean"))
     signed = long.join(mean, "cand_id").select("cand_id", F.md5("token").alias("h"), (F.col(value) >= F.col("mean")).alias("up"))
+    if size is None:
+        return signed
     first = Window.partitionBy("cand_id").orderBy("h")
     return signed.withColumn("place", F.row_number().over(first)).where(F.col("place") <= size).select("cand_id", "h", "up")
 

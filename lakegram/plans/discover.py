@@ -201,6 +201,15 @@ def score_pool(pool: DataFrame, q: DataFrame, spec: QuerySpec, measure: str = "p
     return prune.pearson_from_moments(m, spec.target).select("cand_id", F.col("r").alias("score"))
 
 
+def hashed_scores(index: SketchIndex, found: list[tuple[int, int]], q: DataFrame, spec: QuerySpec) -> DataFrame:
+    """(cand_id, score): concordance with the target from the hashes that the index holds; no entry is read.
+
+    A token's target is its mean. The query's own hashes are all kept, so every stored hash of a shared token counts.
+    """
+    y = sketch.query_sketch(q, spec.key, [spec.target]).select(F.lit("y").alias("cand_id"), "token", (F.col("v")[0] / F.col("n")).alias("x"))
+    return sketch.qcr_sketch(index.concordance(found), sketch.concordance_terms(y, None)).select("cand_id", sketch.qcr_to_r(F.col("qcr")).alias("score"))
+
+
 def discover(q: DataFrame, spec: QuerySpec, index: SketchIndex, cfg: DiscoveryConfig | None = None) -> DiscoveryResult:
     """Retrieve joinable tables, prune their features, select by the linear proxy, and join the winners."""
     cfg = cfg or DiscoveryConfig()
@@ -220,8 +229,12 @@ def discover(q: DataFrame, spec: QuerySpec, index: SketchIndex, cfg: DiscoveryCo
     found = [(r["table_id"], r["key_col_id"]) for r in hits]
     lap("retrieval")
     sketches = retrieve.fetch_sketches(index.entries, found, tokens, n_tokens).persist()  # read once, used by each step below
-    pool = retrieve.to_long(sketches, index.catalogue())
-    scored = {r["cand_id"]: r["score"] for r in score_pool(pool, clean, spec, cfg.prune_measure).collect() if r["score"] is not None}
+    pool = retrieve.to_long(sketches, index.catalogue(found))
+    if cfg.prune_measure == "qcr_sketch" and spec.task == "regression":
+        scores = hashed_scores(index, found, clean, spec)
+    else:
+        scores = score_pool(pool, clean, spec, cfg.prune_measure)
+    scored = {r["cand_id"]: r["score"] for r in scores.collect() if r["score"] is not None}
     tau = cfg.tau_cls if spec.task == "classification" else cfg.tau_reg
     keep = sorted(c for c, s in scored.items() if tau <= abs(s) <= (cfg.guard if spec.task == "regression" else 1.0))
     lap("pruning")

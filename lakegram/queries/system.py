@@ -103,3 +103,17 @@ def discover_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = discover.discover(labels, discover.QuerySpec("doc_id", "quality", "classification"), _index(spark, lake, min_card=0.9, aggs=("mean",)), cfg)
     rows = [(r[0], r[1], float(r[2])) for r in found.trace.rows]
     return spark.createDataFrame(rows, "round int, cand_id string, loss double").select("round", "cand_id", F.round("loss", 5).alias("loss"))
+
+
+@query("index_concordance_orders", f"""WITH {LONG}, {REVENUE_SQL}, t AS (SELECT cand_id, md5(CAST(k AS VARCHAR)) AS h, x >= avg(x) OVER (PARTITION BY cand_id) AS up FROM long
+  QUALIFY row_number() OVER (PARTITION BY cand_id ORDER BY md5(CAST(k AS VARCHAR))) <= 512),
+o AS (SELECT md5(CAST(k AS VARCHAR)) AS h, y >= (SELECT avg(y) FROM rev) AS up FROM rev)
+SELECT cand_id, round(sin(pi() / 2 * sum(CASE WHEN t.up = o.up THEN 1 ELSE -1 END) / count(*)), 6) AS score FROM t JOIN o USING (h) GROUP BY 1""")
+def index_concordance_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every indexed feature's association with the orders' revenue, from the hashes that the index holds."""
+    lake = LakeCatalog()
+    lake.add("lines", lambda: load(spark, sf_dir, "lineitem").select("l_orderkey", *NUMERIC, "l_returnflag"))
+    ix = _index(spark, lake, min_card=0.2, concordance=512)
+    keys = sorted({(f.table_id, f.key_col_id) for f in ix.features if f.key == "l_orderkey"})
+    got = discover.hashed_scores(ix, keys, revenue(spark, sf_dir), discover.QuerySpec("o_orderkey", "y"))
+    return got.select(_bare("cand_id").alias("cand_id"), F.round("score", 6).alias("score"))

@@ -103,3 +103,43 @@ def test_reuse_levels_fetch_what_they_do_not_keep(spark, monkeypatch):
         picks[reuse] = [(r[1], round(r[2], 8)) for r in t.rows]
     assert picks["none"] == picks["query"] == picks["full"] and len(picks["full"]) == 2
     assert asked == [False] * 5 + [True] * 5
+
+
+def test_paths_compare_columns_of_different_joins(spark):
+    """A copy that another path brings is redundant; two paths may end at the same table."""
+    q = spark.createDataFrame([(i, i % 10, i % 7, float(i % 10) + 0.1 * (i % 7)) for i in range(140)], "k long, a long, b long, y double")
+    left = spark.createDataFrame([(i, float(i)) for i in range(10)], "ida long, x double")
+    copy = spark.createDataFrame([(i, 2.0 * i) for i in range(10)], "idb long, x2 double")
+    last = spark.createDataFrame([(i, float(i)) for i in range(7)], "idc long, w double")
+    edges = [("q", "a", "left", "ida"), ("q", "a", "copy", "idb"), ("q", "b", "last", "idc"), ("q", "a", "last", "idc")]
+    r = augmenters.path_ranker(q, QuerySpec("k", "y"), {"left": left, "copy": copy, "last": last}, edges, "q", 1, kappa=2)
+    assert r.selected == ["x", "w"] and r.table.count() == 140
+    assert set(r.table.columns) == {*q.columns, *r.selected}
+
+
+def test_group_statistics_are_proposed(spark):
+    rows = [(i, "ab"[i % 3 == 0], float(i % 3 == 0) * 5 + 0.01 * (i % 11)) for i in range(120)]
+    q = spark.createDataFrame(rows, "k long, g string, y double")
+    p = augmenters.proposer_loop(q, QuerySpec("k", "y"), rounds=1)
+    assert p.selected == ["rows_by_g"] and p.table.count() == 120
+
+
+def test_partitioned_minhash_finds_contained_columns(spark):
+    """Columns that hold the whole query are found at every size; columns too small or disjoint are not."""
+    from lakegram.baselines import retrieval
+
+    q = [f"t{i}" for i in range(64)]
+    cols = {"same": q, "more": q + [f"u{i}" for i in range(64)], "other": [f"v{i}" for i in range(64)], "tiny": q[:4]}
+    df = spark.createDataFrame([(c, t) for c, ts in cols.items() for t in ts], "col_id string, token string")
+    tokens = spark.createDataFrame([(t,) for t in q], "token string")
+    got = {r["col_id"]: r["est"] for r in retrieval.minhash_partitioned(df, tokens, 0.5, 64).collect()}
+    assert set(got) == {"same", "more"} and got["same"] == 1.0
+    assert retrieval.band_rows(0.5, 64, 20, 64) <= retrieval.band_rows(0.5, 64, 6, 64)
+    exact = retrieval.exact_topk(df, tokens, 3).collect()
+    assert [(r["col_id"], r["overlap"]) for r in exact] == [("more", 64), ("same", 64), ("tiny", 4)]
+
+
+def test_hashed_pruner_keeps_what_goes_with_the_target(spark):
+    t = W.run("W7", spark, SF).collect()
+    r, *_ = W.discover_one("W7", spark, SF, W.IndexOptions(sample=100_000, concordance=512), prune_measure="qcr_sketch", tau_reg=0.1)
+    assert set(r.trace.selected) <= {f.cand_id for f in r.selected} and t[0]["cand_id"] in r.trace.selected
