@@ -482,7 +482,10 @@ def forward_select_orders(spark, sf_dir):
 @query("forward_per_round_orders", _sweep_sql(3) + " " + " UNION ALL ".join(f"SELECT {r} AS round, p AS cand_id, round(loss, 5) AS loss FROM b{r}" for r in (1, 2, 3)))
 def forward_per_round_orders(spark, sf_dir):
     """The same picks with one vector of products per round instead of the pool's whole Gram."""
-    return _trace(spark, selection.forward_select(_stats(spark, sf_dir, "per_round"), budget=3))
+    stats = _stats(spark, sf_dir, "per_round")
+    trace = selection.forward_select(stats, budget=3)
+    stats.release()
+    return _trace(spark, trace)
 
 
 @query("forward_refit_orders", _sweep_sql(3) + " " + " UNION ALL ".join(f"SELECT {r} AS round, p AS cand_id, round(loss, 5) AS loss FROM b{r}" for r in (1, 2, 3)))
