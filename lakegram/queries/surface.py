@@ -23,8 +23,9 @@ def asof_last_order(spark, sf_dir):
 @query("range_join_events", """SELECT a.event_id, count(*) AS n, round(sum(b.value), 4) AS total FROM events a JOIN events b ON a.user_id = b.user_id
 AND epoch(b.ts)::BIGINT BETWEEN epoch(a.ts)::BIGINT - 21600 AND epoch(a.ts)::BIGINT GROUP BY 1""")
 def range_join_events(spark, sf_dir):
-    """What a user did in the six hours before each event."""
-    e = load(spark, sf_dir, "events").select(F.col("user_id").alias("key"), "event_id", F.unix_timestamp(F.col("ts").cast("timestamp")).alias("at"), "value")
+    """What a user did in the six hours before each event, in whole seconds to the nearest, halves to the even one."""
+    at = F.rint(F.unix_micros(F.col("ts").cast("timestamp")) / 1e6).cast("long")
+    e = load(spark, sf_dir, "events").select(F.col("user_id").alias("key"), "event_id", at.alias("at"), "value")
     spans = e.select("key", F.col("event_id").alias("anchor"), (F.col("at") - 21600).alias("lo"), F.col("at").alias("hi"))
     j = relational.interval_join(e, spans, ["key"], "at", "lo", "hi", 21600)
     return j.groupBy(F.col("anchor").alias("event_id")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))

@@ -349,3 +349,17 @@ def test_rebase_replaces_the_catalogue_and_drops_can_be_undone(spark, tmp_path):
     back = add_table(spark, cat, str(tmp_path), "t", opts)
     again = add_table(spark, cat, str(tmp_path), "t", opts)
     assert back.features == again.features == ix.features and again.entries.count() == 50
+
+
+def test_range_join_rounds_seconds_as_its_sql_does(spark, tmp_path):
+    """Fractions of a second decide at both ends of the six hours."""
+    import duckdb
+
+    from lakegram.entry_queries import ORACLES, QUERIES
+
+    con = duckdb.connect()
+    con.execute("""CREATE TABLE events AS SELECT event_id, TIMESTAMP '2024-01-01 06:00:00' + to_microseconds(us) AS ts, u AS user_id, 'view' AS event_type, 1.25 + event_id AS value, '{}' AS props
+      FROM (VALUES (0, 0, 7), (1, 700000, 7), (2, 21600400000, 7), (3, 21600600000, 7), (4, 500000, 8), (5, 1500000, 8), (6, 1400000, 8), (7, 21602500000, 8)) v(event_id, us, u)""")
+    con.execute(f"COPY events TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    got = sorted(tuple(r) for r in QUERIES["range_join_events"](spark, str(tmp_path)).select("event_id", "n", "total").collect())
+    assert got == sorted(con.execute(ORACLES["range_join_events"]).fetchall())
