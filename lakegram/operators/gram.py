@@ -75,6 +75,22 @@ def join_sketches(a: DataFrame, b: DataFrame) -> DataFrame:
         F.flatten(F.transform("lin", lambda x: F.transform("bl", lambda y: x * y))).alias("cross")).withColumnRenamed("pairs", "n")
 
 
+def wide_triples(wide: DataFrame, cols: list[str], target: str, ridge: float = 1e-6) -> tuple[DataFrame, int]:
+    """((i, j, v), n): products of the standardised columns and target over all rows, from two aggregations of a table read twice.
+
+    A missing value counts 0 after standardising; a column without variance is left out. The ridge is a share of a feature's own scatter.
+    """
+    from lakegram.operators.sketch import query_block
+
+    row = wide.agg(F.count(F.lit(1)).alias("n"), *[f(c).alias(f"{k}_{c}") for c in (*cols, target) for k, f in (("m", F.avg), ("s", F.stddev_pop))]).first()
+    kept = [*[c for c in cols if row[f"s_{c}"]], target]
+    z = wide.select(*[F.coalesce((F.col(c) - F.lit(row[f"m_{c}"])) / F.lit(row[f"s_{c}"] or 1.0), F.lit(0.0)).alias(c) for c in kept])
+    up = query_block(z, kept).where("i != '1' and j != '1'")
+    both = up.unionByName(up.where("i != j").select(F.col("j").alias("i"), F.col("i").alias("j"), "v"))
+    own = F.when((F.col("i") == F.col("j")) & (F.col("i") != target), 1 + ridge).otherwise(1.0)
+    return both.select("i", "j", (F.col("v") * own).alias("v")), row["n"]
+
+
 def token_major(z: DataFrame, qs: DataFrame) -> DataFrame:
     """(cand_id, i, token, z) -> (token, idx, val, n): per token its weight and its candidates' standardised values, sparse."""
     rows = z.groupBy("token").agg(F.collect_list("i").alias("idx"), F.collect_list("z").alias("val"))

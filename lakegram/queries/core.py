@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lakegram.operators import aggregate, augment, gram, profile, prune, relational, retrieve, sketch
+from lakegram.operators import aggregate, augment, gram, profile, prune, relational, retrieve, scratch, sketch
 from lakegram.plans import discover, selection, sweep
 from lakegram.queries.registry import query
 from lakegram.sources.lake import doc_stats, load, q_revenue
@@ -133,8 +133,9 @@ def line_features(spark, sf_dir, median="exact") -> DataFrame:
 
 
 def line_pool(spark, sf_dir) -> DataFrame:
-    w = line_features(spark, sf_dir)
-    return w.unpivot(["token"], NAMES, "cand_id", "x").where("x is not null").select("cand_id", "token", "x")
+    """(cand_id, token, x). A generator, unlike unpivot, leaves the rows partitioned by token, so the long pool is not exchanged."""
+    cells = F.array(*[F.struct(F.lit(c).alias("cand_id"), F.col(c).alias("x")) for c in NAMES])
+    return line_features(spark, sf_dir).select("token", F.inline(cells)).where("x is not null").select("cand_id", "token", "x")
 
 
 def revenue(spark, sf_dir) -> DataFrame:
@@ -461,16 +462,11 @@ def gcv_round1(spark, sf_dir):
 
 @query("gcv_round2", f"{_sweep_sql(2)} SELECT p AS cand_id, round(loss, 5) AS loss FROM b2")
 def gcv_round2(spark, sf_dir):
-    q, qs, z = _z_wide(spark, sf_dir)
-    spec = discover.QuerySpec("o_orderkey", "y")
-    std, n = discover.standardise_query(q, spec)
-    y = std.select(F.lit("y").alias("cand_id"), profile.to_token("o_orderkey").alias("token"), F.col("y").alias("z"))
-    w = z.unionByName(y)
-    a, b = w.select(F.col("cand_id").alias("i"), "token", F.col("z").alias("a")), w.select(F.col("cand_id").alias("j"), "token", F.col("z").alias("b"))
-    v = F.sum(F.col("a") * F.col("b")) * F.when((F.col("i") == F.col("j")) & (F.col("i") != "y"), 1 + 1e-6).otherwise(1.0)
-    triples = a.join(b, "token").groupBy("i", "j").agg(F.sum(F.col("a") * F.col("b")).alias("v")).withColumn(
-        "v", F.col("v") * F.when((F.col("i") == F.col("j")) & (F.col("i") != "y"), 1 + 1e-6).otherwise(1.0)).cache()
-    got = sweep.forward(triples, n, 2)
+    """Two rounds of the relational sweep. The triples are sums over the orders' rows, so no row is paired with its own columns by a join."""
+    q = revenue(spark, sf_dir).select(profile.to_token("o_orderkey").alias("token"), F.col("y").cast("double").alias("y"))
+    wide = scratch.cut(q.join(line_features(spark, sf_dir).select("token", *NAMES), "token", "left").select("y", *NAMES), "gram-rows")
+    triples, n = gram.wide_triples(wide, NAMES, "y")
+    got = sweep.forward(scratch.cut(triples, "gram-triples"), n, 2)
     return spark.createDataFrame([(got[1][1], float(got[1][2]))], "cand_id string, loss double").withColumn("loss", F.round("loss", 5))
 
 

@@ -363,3 +363,29 @@ def test_range_join_rounds_seconds_as_its_sql_does(spark, tmp_path):
     con.execute(f"COPY events TO '{tmp_path}/events.parquet' (FORMAT parquet)")
     got = sorted(tuple(r) for r in QUERIES["range_join_events"](spark, str(tmp_path)).select("event_id", "n", "total").collect())
     assert got == sorted(con.execute(ORACLES["range_join_events"]).fetchall())
+
+
+def test_triples_of_wide_rows_against_joined_pairs(spark):
+    """Every pair of columns, both ways, without a join of rows with rows: missing values are means, constants are left out."""
+    r = [(float(i % 7), None if i % 5 == 0 else float(i * i % 11), 3.0, 2.0 * i - i % 3) for i in range(40)]
+    d = spark.createDataFrame(r, "a double, b double, c double, y double")
+    t, n = gram.wide_triples(d, ["a", "b", "c"], "y")
+    assert n == 40 and "Join" not in t._jdf.queryExecution().optimizedPlan().toString()
+    x = np.array([[np.nan if v is None else v for v in row] for row in r])[:, [0, 1, 3]]
+    z = np.nan_to_num((x - np.nanmean(x, 0)) / np.nanstd(x, 0))
+    G = z.T @ z * (1 + 1e-6 * np.diag([1, 1, 0]))
+    got = {(v["i"], v["j"]): v["v"] for v in t.collect()}
+    assert set(got) == {(i, j) for i in "aby" for j in "aby"}
+    assert all(got["aby"[i], "aby"[j]] == pytest.approx(G[i, j], abs=1e-9) for i in range(3) for j in range(3))
+
+
+def test_the_long_pool_stays_partitioned_by_token(spark):
+    """Joined with a sketch by token, the pool adds no exchange of its nine rows a token."""
+    q = sketch.query_sketch(core.revenue(spark, SF), "o_orderkey", ["y"])
+    wide, pool = core.line_features(spark, SF).join(q, "token"), core.line_pool(spark, SF).join(q, "token")
+    exchanges = lambda d: d._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        assert exchanges(pool) <= exchanges(wide)
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
