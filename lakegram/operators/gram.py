@@ -92,9 +92,9 @@ def wide_triples(wide: DataFrame, cols: list[str], target: str, ridge: float = 1
 
 
 def token_major(z: DataFrame, qs: DataFrame) -> DataFrame:
-    """(cand_id, i, token, z) -> (token, idx, val, n): per token its weight and its candidates' standardised values, sparse."""
+    """(cand_id, i, token, z) -> (token, idx, val, n, v): per token its weight, query sums and candidates' standardised values, sparse."""
     rows = z.groupBy("token").agg(F.collect_list("i").alias("idx"), F.collect_list("z").alias("val"))
-    return rows.join(qs.select("token", "n"), "token")
+    return rows.join(qs.select("token", "n", "v"), "token")
 
 
 def pool_gram(block: DataFrame, m: int) -> np.ndarray:
@@ -139,6 +139,30 @@ def pick_products(block: DataFrame, m: int, pick: int) -> np.ndarray:
     return got["v"].to_numpy()
 
 
+def trial_products(block: DataFrame, cands: list[int], m: int, width: int, from_row: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """Products of the candidates from ``from_row`` on with all of ``cands`` and with the ``width`` query columns: one narrow pass, a few rows per task."""
+    k = len(cands)
+    place = np.full(m, -1)
+    place[cands] = np.arange(k)
+
+    def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        G = np.zeros((k - from_row, k + width))
+        for b in batches:
+            n = b.column(0).to_numpy(zero_copy_only=False).astype(float)
+            v = np.nan_to_num(b.column(1).flatten().to_numpy(zero_copy_only=False).astype(float)).reshape(len(n), width)
+            row = np.repeat(np.arange(len(n)), np.diff(b.column(2).offsets.to_numpy()))
+            at = place[b.column(2).flatten().to_numpy()]
+            Z = np.zeros((len(n), k))
+            Z[row[at >= 0], at[at >= 0]] = b.column(3).flatten().to_numpy()[at >= 0]
+            G += Z[:, from_row:].T @ np.hstack([Z * n[:, None], v])
+        yield pa.RecordBatch.from_arrays([pa.array(range(len(G)), pa.int32()), pa.array(G.tolist(), pa.list_(pa.float64()))], ["i", "row"])
+
+    out = np.zeros((k - from_row, k + width))
+    for r in block.select("n", "v", "idx", "val").mapInArrow(partial, "i int, row array<double>").select("i", F.posexplode("row").alias("j", "x")).groupBy("i", "j").agg(F.sum("x").alias("x")).collect():
+        out[r["i"], r["j"]] = r["x"]
+    return out[:, :k], out[:, k:]
+
+
 def gram_by_join(q: DataFrame, key: str, features: DataFrame, cols: list[str]) -> DataFrame:
     """The oracle: join every row with its features, impute means over matched rows, and sum products of centred columns."""
     from lakegram.operators.profile import to_token

@@ -9,7 +9,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lakegram.operators import gram, prune, retrieve, sketch
+from lakegram.operators import gram, prune, retrieve, scratch, sketch
 from lakegram.operators.augment import augment
 from lakegram.operators.index import Feature, SketchIndex
 from lakegram.plans.selection import PoolGram, Trace, backward_eliminate, forward_refit, forward_select, guard_degree
@@ -144,47 +144,53 @@ def assemble(pool: DataFrame, q: DataFrame, spec: QuerySpec, n: int, keep: list[
     else:
         kept = block.persist()
 
-        def release() -> None:
-            kept.unpersist()
-            qs.unpersist()
-
-        out.release = release
-
         def cross(i: int) -> np.ndarray:
             w = gram.pick_products(kept, len(names), i)
             return w - shift[1] @ shift[1][i] if cls else w
 
         out.cross = cross
+    written: list[str] = []
+
+    def rows() -> tuple[DataFrame, DataFrame]:
+        """The sketch's rows and the query's, written by the first trial: a trial computes its products anew, not the features and the query."""
+        spark, own = pool.sparkSession, q.select(*cols)
+        if not written:
+            written.append(scratch.write(block.select("n", "v", "idx", "val"), "trial-rows"))
+            written.append(scratch.write(own, "trial-query"))
+        return spark.read.schema("n long, v array<double>, idx array<int>, val array<double>").parquet(written[0]), spark.read.schema(own.schema).parquet(written[1])
+
+    def release() -> None:
+        if not full:
+            kept.unpersist()
+            qs.unpersist()
+        while written:
+            scratch.delete(pool.sparkSession, written.pop())
+
+    out.release = release
     if not cls:
-        out.fetch = lambda cands, last_only: _fetch(z, qs, q, spec, cands, last_only)
+        out.fetch = lambda cands, last_only: _fetch(*rows(), len(names), spec, cands, last_only)
     return out
 
 
-def _fetch(z: DataFrame, qs: DataFrame, q: DataFrame, spec: QuerySpec, cands: list[int], last_only: bool) -> tuple[np.ndarray, np.ndarray]:
-    """One trial's Gram and target products, base columns first, from the sketches: the block that is computed again where nothing is reused.
+def _fetch(rows: DataFrame, q: DataFrame, m: int, spec: QuerySpec, cands: list[int], last_only: bool) -> tuple[np.ndarray, np.ndarray]:
+    """One trial's Gram and target products, base columns first, from the sketch's rows: the block that is computed again where nothing is reused.
 
     With ``last_only`` a row is computed, the last candidate's; the base columns' own block is computed only without it.
     """
     b, k = len(spec.features), len(cands)
-    at = z.where(F.col("i").isin(cands)).groupBy("token").agg(*[F.max(F.when(F.col("i") == c, F.col("z"))).alias(f"c{j}") for j, c in enumerate(cands)]).na.fill(0.0)
     from_row = k - 1 if last_only else 0
-    sums = [F.sum(F.col("v")[a] * F.col(f"c{j}")) for j in range(from_row, k) for a in range(b + 1)]
-    sums += [F.sum(F.col("n") * F.col(f"c{j}") * F.col(f"c{h}")) for j in range(from_row, k) for h in range(j + 1)]
-    got = [float(x or 0.0) for x in at.join(qs, "token").agg(*[s.alias(f"s{i}") for i, s in enumerate(sums)]).first()]
+    own_g, sums = gram.trial_products(rows, cands, m, b + 1, from_row)
     G, S = np.zeros((b + k, b + k)), np.zeros((b + k, 1))
-    rows, cell = range(from_row, k), iter(got)
-    for j in rows:
-        G[b + j, :b] = [next(cell) for _ in range(b)]
-        S[b + j] = next(cell)
-    for j in rows:
-        G[b + j, b : b + j + 1] = [next(cell) for _ in range(j + 1)]
-    if not last_only:
-        cols = [*spec.features, spec.target]
-        own = {(r["i"], r["j"]): r["v"] for r in sketch.query_block(q.select(*cols), cols).collect()}
-        for i, a in enumerate(spec.features):
-            G[i, : i + 1] = [own.get((c, a), own.get((a, c))) for c in spec.features[: i + 1]]
-            S[i] = own[(a, spec.target)]
-    return G + np.tril(G, -1).T if not last_only else G, S
+    G[b + from_row :, b:], G[b + from_row :, :b], S[b + from_row :, 0] = own_g, sums[:, :b], sums[:, b]
+    if last_only:
+        return G, S
+    G[:b, b:] = sums[:, :b].T
+    cols = [*spec.features, spec.target]
+    own = {(r["i"], r["j"]): r["v"] for r in sketch.query_block(q.select(*cols), cols).collect()}
+    for i, a in enumerate(spec.features):
+        G[i, :b] = [own.get((c, a), own.get((a, c))) for c in spec.features]
+        S[i] = own[(a, spec.target)]
+    return G, S
 
 
 def score_pool(pool: DataFrame, q: DataFrame, spec: QuerySpec, measure: str = "pearson") -> DataFrame:

@@ -487,7 +487,10 @@ def forward_per_round_orders(spark, sf_dir):
 @query("forward_refit_orders", _sweep_sql(3) + " " + " UNION ALL ".join(f"SELECT {r} AS round, p AS cand_id, round(loss, 5) AS loss FROM b{r}" for r in (1, 2, 3)))
 def forward_refit_orders(spark, sf_dir):
     """The same picks with a fresh factorisation for every trial."""
-    return _trace(spark, selection.forward_refit(_stats(spark, sf_dir), budget=3))
+    stats = _stats(spark, sf_dir)
+    trace = selection.forward_refit(stats, budget=3)
+    stats.release()
+    return _trace(spark, trace)
 
 
 def _steps_sql(rounds: int) -> str:

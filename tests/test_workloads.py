@@ -143,3 +143,30 @@ def test_hashed_pruner_keeps_what_goes_with_the_target(spark):
     t = W.run("W7", spark, SF).collect()
     r, *_ = W.discover_one("W7", spark, SF, W.IndexOptions(sample=100_000, concordance=512), prune_measure="qcr_sketch", tau_reg=0.1)
     assert set(r.trace.selected) <= {f.cand_id for f in r.selected} and t[0]["cand_id"] in r.trace.selected
+
+
+def test_trials_do_not_compute_the_features_anew(spark):
+    """However many trials ask, the pool's and the query's rows are computed once more than without trials; their files go with ``release``."""
+    import os
+
+    from lakegram.operators import scratch
+    from lakegram.plans import discover as D
+
+    made = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            made.add(b.num_rows)
+            yield b
+
+    q = spark.createDataFrame([(i, float(i % 7) + 0.3 * (i % 3), float(i % 5)) for i in range(60)], "k long, y double, b double")
+    pool = spark.createDataFrame([(c, str(i), f(i)) for i in range(50) for c, f in (("a", lambda i: float(i % 7)), ("c", lambda i: float(i % 3)), ("d", lambda i: float(i * i % 11)))], "cand_id string, token string, x double")
+    spec = D.QuerySpec("k", "y", features=["b"])
+    clean, n = D.standardise_query(q, spec)
+    before = set(os.listdir(f"{scratch.root(spark)}/lakegram")) if os.path.exists(f"{scratch.root(spark)}/lakegram") else set()
+    stats = D.assemble(pool.mapInArrow(count, pool.schema), clean, spec, n)
+    assembled = made.value
+    t = selection.forward_refit(stats, 3, 0.0)
+    assert len(t.rows) == 2 and made.value - assembled == 150
+    stats.release()
+    assert set(os.listdir(f"{scratch.root(spark)}/lakegram")) <= before
