@@ -83,9 +83,10 @@ def write_entries(frames: list[DataFrame], table_id: int, path: str, buckets: in
 
 
 def write_concordance(frames: list[DataFrame], table_id: int, path: str, size: int, build: int = 0) -> None:
-    """(key_col_id, pos, h, up) beside the entries: at most ``size`` rows per feature, whatever the table's size."""
+    """(key_col_id, pos, h, up) beside the entries, which are written before and read here: at most ``size`` rows per feature, whatever the table's size."""
     for kid, f in enumerate(frames):
-        long = f.select("token", F.posexplode("feat").alias("cand_id", "x")).where("x is not null and not isnan(x)")
+        rows = f.sparkSession.read.schema(f.select("token", "feat").schema).parquet(f"{path}/entries/build={build}/table_id={table_id}/key_col_id={kid}")
+        long = rows.select(F.md5("token").alias("h"), "feat").select("h", F.posexplode("feat").alias("cand_id", "x")).where("x is not null and not isnan(x)")
         concordance_terms(long, size).withColumnRenamed("cand_id", "pos").coalesce(1).write.mode("overwrite").parquet(f"{path}/concordance/build={build}/table_id={table_id}/key_col_id={kid}")
 
 

@@ -61,13 +61,20 @@ def concordance_terms(long: DataFrame, size: int | None = 1024, value: str = "x"
     """(cand_id, token, x) -> (cand_id, term): the ``size`` smallest hashes of token and sign against the candidate's mean.
 
     A term's hash is that of its token, so sketches of different candidates keep the same tokens. Without a size all are kept.
+    Rows may bring their hash as ``h``. Only hashes below a bound are sorted: the bound leaves four times ``size`` rows of a candidate on average, and a candidate of which it
+    leaves fewer than ``size`` has none. Means and bounds, a row per candidate, are broadcast.
     """
-    mean = long.groupBy("cand_id").agg(F.avg(value).alias("mean"))
-    signed = long.join(mean, "cand_id").select("cand_id", F.md5("token").alias("h"), (F.col(value) >= F.col("mean")).alias("up"))
+    hashed = long.select("cand_id", F.col(value).alias("x"), F.col("h") if "h" in long.columns else F.md5("token").alias("h"))
+    mean = hashed.groupBy("cand_id").agg(F.avg("x").alias("mean"), F.count(F.lit(1)).alias("n"))
     if size is None:
-        return signed
+        return hashed.join(F.broadcast(mean.select("cand_id", "mean")), "cand_id").select("cand_id", "h", (F.col("x") >= F.col("mean")).alias("up"))
+    lead = F.conv(F.substring("h", 1, 8), 16, 10).cast("long")
+    bounds = mean.withColumn("bound", F.ceil(F.lit(4.0 * size * 2**32) / F.col("n")))
+    kept = hashed.select("cand_id", "h", lead.alias("lead")).join(F.broadcast(bounds), "cand_id").where("lead < bound").groupBy("cand_id").agg(F.count(F.lit(1)).alias("left"))
+    limits = bounds.join(kept, "cand_id", "left").select("cand_id", "mean", F.when(F.col("left") >= size, F.col("bound")).otherwise(2**32).alias("bound"))
+    few = hashed.join(F.broadcast(limits), "cand_id").where(lead < F.col("bound")).select("cand_id", "h", (F.col("x") >= F.col("mean")).alias("up"))
     first = Window.partitionBy("cand_id").orderBy("h")
-    return signed.withColumn("place", F.row_number().over(first)).where(F.col("place") <= size).select("cand_id", "h", "up")
+    return few.withColumn("place", F.row_number().over(first)).where(F.col("place") <= size).select("cand_id", "h", "up")
 
 
 def qcr_sketch(terms: DataFrame, q_terms: DataFrame) -> DataFrame:

@@ -213,7 +213,10 @@ def hashed_scores(index: SketchIndex, found: list[tuple[int, int]], q: DataFrame
     A token's target is its mean. The query's own hashes are all kept, so every stored hash of a shared token counts.
     """
     y = sketch.query_sketch(q, spec.key, [spec.target]).select(F.lit("y").alias("cand_id"), "token", (F.col("v")[0] / F.col("n")).alias("x"))
-    return sketch.qcr_sketch(index.concordance(found), sketch.concordance_terms(y, None)).select("cand_id", sketch.qcr_to_r(F.col("qcr")).alias("score"))
+    terms = index.concordance(found)
+    if terms.limit(1_000_001).count() <= 1_000_000:  # the query's hashes, one a token, then stay where they are
+        terms = F.broadcast(terms)
+    return sketch.qcr_sketch(terms, sketch.concordance_terms(y, None)).select("cand_id", sketch.qcr_to_r(F.col("qcr")).alias("score"))
 
 
 def discover(q: DataFrame, spec: QuerySpec, index: SketchIndex, cfg: DiscoveryConfig | None = None) -> DiscoveryResult:

@@ -389,3 +389,32 @@ def test_the_long_pool_stays_partitioned_by_token(spark):
         assert exchanges(pool) <= exchanges(wide)
     finally:
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_concordance_terms_keep_the_smallest_hashes(spark, tmp_path):
+    """The bound leaves out no hash that counts, and one that would is not used: rows whose hashes crowd, and few rows."""
+    r = [("a", str(i), float(i % 13)) for i in range(3000)] + [("b", str(i), float(i % 5)) for i in range(20)] + [("c", "7", float(i)) for i in range(500)]
+    d = spark.createDataFrame(r, "cand_id string, token string, x double").withColumn("h", F.when(F.col("cand_id") == "c", F.concat(F.lit("f"), F.md5(F.col("x").cast("string")))).otherwise(F.md5("token")))
+    got = sketch.concordance_terms(d, 64)
+    every = d.join(d.groupBy("cand_id").agg(F.avg("x").alias("m")), "cand_id").select("cand_id", "h", (F.col("x") >= F.col("m")).alias("up")).collect()
+    want = [t for c in "abc" for t in sorted((tuple(e) for e in every if e[0] == c), key=lambda t: t[1])[:64]]
+    assert sorted(map(tuple, got.collect())) == sorted(want) and len(want) == 148
+    assert "bound" in got._jdf.queryExecution().analyzed().toString()
+
+
+def test_concordance_reads_the_written_entries(spark, tmp_path):
+    """The features are aggregated once for the entries, not again for their hashes."""
+    from lakegram.operators import index
+
+    made = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            made.add(b.num_rows)
+            yield b
+
+    f = spark.createDataFrame([(str(i), 1, [float(i % 7), float(i)]) for i in range(50)], "token string, n long, feat array<double>")
+    f = f.mapInArrow(count, f.schema)
+    index.write_entries([f], 0, str(tmp_path), 4)
+    index.write_concordance([f], 0, str(tmp_path), 8)
+    assert made.value == 50 and spark.read.parquet(f"{tmp_path}/concordance").count() == 16
