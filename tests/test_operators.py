@@ -418,3 +418,22 @@ def test_concordance_reads_the_written_entries(spark, tmp_path):
     index.write_entries([f], 0, str(tmp_path), 4)
     index.write_concordance([f], 0, str(tmp_path), 8)
     assert made.value == 50 and spark.read.parquet(f"{tmp_path}/concordance").count() == 16
+
+
+def _summary_reads_lines(spark, tmp_path, name):
+    """The query follows its SQL on order lines whose prices are changed, so it reads them."""
+    import duckdb
+
+    from lakegram.entry_queries import ORACLES, QUERIES
+
+    con = duckdb.connect()
+    con.execute(f"CREATE TABLE lineitem AS SELECT * REPLACE (CASE WHEN l_suppkey % 3 = 0 THEN l_extendedprice ELSE 2000 * l_quantity + 7000 END AS l_extendedprice) FROM '{SF}/lineitem.parquet'")
+    con.execute(f"COPY lineitem TO '{tmp_path}/lineitem.parquet' (FORMAT parquet)")
+    want = con.execute(ORACLES[name])
+    cols = [d[0] for d in want.description]
+    got = sorted(tuple(r) for r in QUERIES[name](spark, str(tmp_path)).select(*cols).collect())
+    assert got == sorted(want.fetchall()) and {r[0] for r in got} == {"QUANTITY", "FLAG"}
+
+
+def test_anytime_curve_reads_order_lines(spark, tmp_path):
+    _summary_reads_lines(spark, tmp_path, "anytime_curve")
