@@ -437,3 +437,7 @@ def _summary_reads_lines(spark, tmp_path, name):
 
 def test_anytime_curve_reads_order_lines(spark, tmp_path):
     _summary_reads_lines(spark, tmp_path, "anytime_curve")
+
+
+def test_completion_reads_order_lines(spark, tmp_path):
+    _summary_reads_lines(spark, tmp_path, "completion")
