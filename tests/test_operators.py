@@ -441,3 +441,7 @@ def test_anytime_curve_reads_order_lines(spark, tmp_path):
 
 def test_completion_reads_order_lines(spark, tmp_path):
     _summary_reads_lines(spark, tmp_path, "completion")
+
+
+def test_engaged_summary_reads_order_lines(spark, tmp_path):
+    _summary_reads_lines(spark, tmp_path, "engaged_summary")
