@@ -445,3 +445,7 @@ def test_completion_reads_order_lines(spark, tmp_path):
 
 def test_engaged_summary_reads_order_lines(spark, tmp_path):
     _summary_reads_lines(spark, tmp_path, "engaged_summary")
+
+
+def test_runtime_summary_reads_order_lines(spark, tmp_path):
+    _summary_reads_lines(spark, tmp_path, "runtime_summary")
