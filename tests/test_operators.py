@@ -449,3 +449,7 @@ def test_engaged_summary_reads_order_lines(spark, tmp_path):
 
 def test_runtime_summary_reads_order_lines(spark, tmp_path):
     _summary_reads_lines(spark, tmp_path, "runtime_summary")
+
+
+def test_winloss_summary_reads_order_lines(spark, tmp_path):
+    _summary_reads_lines(spark, tmp_path, "winloss_summary")
