@@ -5,18 +5,17 @@ sets of Jaccard similarity s differ in a share acos(2s / (1 + s)) / pi of the bi
 differ in 0.5, give or take 0.03. Vantage-point trees (``simhash.likely_trees``) find pairs that differ in up to ``WITHIN`` bits; what such
 links reach is a cluster. Only texts in clusters are compared by their whole shingle sets.
 
-Pairs of a cluster are not listed at first. In a star round every member is compared with one leader; of the leader and those near
-it one document stays, and goes on to the next round with the rest. After the star rounds, which go on while they find links and leave
-a cluster of over ``CHUNK`` texts, what is left is compared pair by pair inside tasks, and of each component of links one document
-stays. So no two documents that stay and share a cluster are near each other. As dropped texts are not searched again, a chain of
-links that runs only through texts dropped earlier can leave both its ends.
+Pairs of a cluster are not listed at first. In a star round every member is compared with one leader, and those near it are its star. Stars
+and texts in none are then compared by their leaders, pair by pair inside tasks. The Jaccard distance obeys the triangle inequality, so only
+stars whose leaders are at most three times as far apart as near texts can hold a link between their members, and of those only members
+within twice that distance of the other leader are compared. So components are those of all near pairs in a cluster, whatever its size
+and however many star rounds there were: the rounds decide the cost alone.
 """
 
 from __future__ import annotations
 
 import math
 from collections.abc import Iterator
-from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -98,36 +97,71 @@ def _verified(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     return rows.mapInArrow(run, "u long, v long")
 
 
+def _leaders(groups: DataFrame) -> DataFrame:
+    return groups.groupBy("key").agg(F.min_by("node", F.xxhash64("node", "key")).alias("u"))
+
+
 def star_links(groups: DataFrame, sets: DataFrame, least: float = NEAR, salts: int = 16) -> DataFrame:
     """(key, node) -> verified links (u, v): v is near u, the leader of its cluster. A cluster has one leader, so links are stars."""
-    lead = groups.groupBy("key").agg(F.min_by("node", F.xxhash64("node", "key")).alias("u"))
-    lead = lead.select(F.col("key").alias("l_key"), "u", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("l_salt"))
+    lead = _leaders(groups).select(F.col("key").alias("l_key"), "u", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("l_salt"))
     at = (F.col("key") == F.col("l_key")) & (F.pmod(F.xxhash64("node"), F.lit(salts)) == F.col("l_salt"))
     members = cut(groups.join(lead, at).where("node != u").select("u", F.col("node").alias("v")), "near-members")
     return cut(_verified(members, sets, least), "near-links")
 
 
 def pair_links(groups: DataFrame, sets: DataFrame, least: float = NEAR, chunk: int = CHUNK) -> DataFrame:
-    """(key, node) -> verified links that span all near pairs of each cluster.
+    """(key, node, star) -> (u, v, near): links that span all near pairs of each cluster's leaders, and not near pairs whose stars may be linked.
 
-    Pairs are compared inside tasks; a cluster of over ``chunk`` rows is dealt as pairs of its chunks.
+    Pairs are compared inside tasks; a cluster of over ``chunk`` rows is dealt as pairs of its chunks, which changes no component.
     """
     sizes = groups.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("long").alias("pieces"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
     rows = groups.join(sizes, ["key"]).withColumn("c", F.pmod(F.xxhash64("node"), F.col("pieces")))
-    dealt = rows.withColumn("other", F.explode(F.expr("sequence(0L, pieces - 1)"))).select("key", "node", F.least("c", "other").alias("a"), F.greatest("c", "other").alias("b"))
+    dealt = rows.withColumn("other", F.explode(F.expr("sequence(0L, pieces - 1)"))).select("key", "node", "star", F.least("c", "other").alias("a"), F.greatest("c", "other").alias("b"))
     dealt = dealt.join(sets, "node")
 
     def search(g: pd.DataFrame) -> pd.DataFrame:
-        node, held = g["node"].to_numpy(np.int64), [np.frombuffer(x, "<u8") for x in g["shingles"]]
+        node, star, held = g["node"].to_numpy(np.int64), g["star"].to_numpy(bool), [np.frombuffer(x, "<u8") for x in g["shingles"]]
         size, part, out = np.array([len(x) for x in held]), np.arange(len(held)), []
         for i in range(1, len(held)):
-            for j in np.flatnonzero(np.minimum(size[:i], size[i]) >= least * np.maximum(size[:i], size[i])).tolist():
-                if part[i] != part[j] and similarity(held[i], held[j]) >= least:
-                    out.append((node[i], node[j]))
+            enough = np.where(star[:i] | star[i], 1 - (1 - least) * (1 + star[:i] + int(star[i])) - 1e-9, least)
+            for j in np.flatnonzero(np.minimum(size[:i], size[i]) >= enough * np.maximum(size[:i], size[i])).tolist():
+                if part[i] == part[j]:
+                    continue
+                s = similarity(held[i], held[j])
+                if s >= least:
+                    out.append((node[i], node[j], True))
                     part[part == part[i]] = part[j]
-        return pd.DataFrame(out, columns=["u", "v"], dtype="int64")
+                elif s >= enough[j]:
+                    out.append((node[i], node[j], False))
+        return pd.DataFrame({"u": [x[0] for x in out], "v": [x[1] for x in out], "near": [x[2] for x in out]}).astype({"u": "int64", "v": "int64", "near": "bool"})
+
+    found = dealt.groupBy("key", "a", "b").applyInPandas(search, "u long, v long, near boolean")
+    return found.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"), "near").distinct()
+
+
+def bridges(apart: DataFrame, members: DataFrame, sets: DataFrame, least: float = NEAR, chunk: int = CHUNK) -> DataFrame:
+    """Pairs (u, v) of leaders and (star, node) of all stars -> links between members of both stars: one or more where any is."""
+    both = apart.select(F.col("u").alias("own"), F.col("v").alias("far")).unionByName(apart.select(F.col("v").alias("own"), F.col("u").alias("far")))
+    asked = cut(both.join(members, F.col("own") == F.col("star")).select("own", "far", "node"), "near-asked")
+    close = cut(_verified(asked.select(F.col("far").alias("u"), F.col("node").alias("v")), sets, 1 - 2 * (1 - least) - 1e-9).select(F.col("u").alias("c_far"), F.col("v").alias("c_node")), "near-close")
+    rows = asked.join(close, (F.col("far") == F.col("c_far")) & (F.col("node") == F.col("c_node")), "left_semi")
+    sizes = rows.groupBy("own", "far").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("long").alias("pieces"))
+    rows = rows.join(sizes, ["own", "far"]).join(sizes.select(F.col("own").alias("far"), F.col("far").alias("own"), F.col("pieces").alias("others")), ["own", "far"])
+    first = F.col("own") < F.col("far")
+    rows = rows.withColumn("c", F.pmod(F.xxhash64("node"), F.col("pieces"))).withColumn("d", F.explode(F.expr("sequence(0L, others - 1)"))).select(
+        F.least("own", "far").alias("a"), F.greatest("own", "far").alias("b"), F.when(first, F.col("c")).otherwise(F.col("d")).alias("x"), F.when(first, F.col("d")).otherwise(F.col("c")).alias("y"), first.alias("first"), "node")
+
+    def search(g: pd.DataFrame) -> pd.DataFrame:
+        left, right = g[g["first"]], g[~g["first"]]
+        held = [np.frombuffer(x, "<u8") for x in right["shingles"]]
+        for u, x in zip(left["node"], left["shingles"]):
+            x = np.frombuffer(x, "<u8")
+            for v, y in zip(right["node"], held):
+                if min(len(x), len(y)) >= least * max(len(x), len(y)) and similarity(x, y) >= least:
+                    return pd.DataFrame({"u": [u], "v": [v]}, dtype="int64")
+        return pd.DataFrame({"u": [], "v": []}, dtype="int64")
 
-    return dealt.groupBy("key", "a", "b").applyInPandas(search, "u long, v long").distinct()
+    return rows.join(sets, "node").groupBy("a", "b", "x", "y").applyInPandas(search, "u long, v long")
 
 
 def _crowded(groups: DataFrame, salts: int = 16) -> DataFrame:
@@ -179,26 +213,38 @@ def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     sets = cut(sets.mapInArrow(set_rows, "node long, shingles binary"), "near-sets")
     order = F.struct(F.col("b_id").isNull().alias("missing"), "b_id", "node")
 
-    def drop_from(whole: DataFrame) -> None:
-        """Of each component (node, root) all rows but the first go."""
-        nonlocal groups
-        best = whole.join(named, "node").groupBy("root").agg(F.min(order)["node"].alias("best")).select("best")
-        out = cut(whole.join(best, F.col("node") == F.col("best"), "left_anti").select("node"), "near-gone")
-        gone.append(out)
-        groups = cut(_crowded(groups.join(out, "node", "left_anti").select("key", "node")), "near-groups")
-
-    gone: list[DataFrame] = []
-    while len(gone) < STAR_ROUNDS or not groups.groupBy("key").count().where(F.col("count") > CHUNK).isEmpty():
-        found = star_links(groups, sets, least)
+    stars = cut(groups.select(F.col("key").alias("u"), F.col("node").alias("v")).limit(0), "near-stars")
+    rest, rounds = groups, 0
+    while rounds < STAR_ROUNDS or not rest.groupBy("key").count().where(F.col("count") > CHUNK).isEmpty():
+        found = star_links(rest, sets, least)
         if found.isEmpty():
             break
-        drop_from(found.select(F.col("v").alias("node"), F.col("u").alias("root")).unionByName(found.select(F.col("u").alias("node"), F.col("u").alias("root")).distinct()))
-    found = cut(pair_links(groups, sets, least), "near-found")
+        stars, rounds = stars.unionByName(found), rounds + 1
+        used = cut(found.select(F.col("v").alias("node")).unionByName(_leaders(rest).select(F.col("u").alias("node"))), "near-used")
+        rest = cut(_crowded(rest.join(used, "node", "left_anti").select("key", "node")), "near-groups")
+    leads = stars.select(F.col("u").alias("node")).distinct().withColumn("star", F.lit(True))
+    tops = groups.join(stars.select(F.col("v").alias("node")), "node", "left_anti").join(leads, "node", "left").select("key", "node", F.coalesce("star", F.lit(False)).alias("star"))
+    pairs = cut(pair_links(cut(tops, "near-tops"), sets, least, CHUNK), "near-pairs")
+    found = cut(stars.unionByName(pairs.where("near").select("u", "v")), "near-found")
+    gone = None
     if not found.isEmpty():
         comp = components(found)
-        drop_from(comp.unionByName(comp.select(F.col("root").alias("node"), "root").distinct()))
+        comp = cut(comp.unionByName(comp.select(F.col("root").alias("node"), "root").distinct()), "near-comp")
+        ends = [comp.select(F.col("node").alias(x), F.col("root").alias(f"{x}_root")) for x in "uv"]
+        apart = pairs.where("not near").join(ends[0], "u", "left").join(ends[1], "v", "left").where(F.coalesce("u_root", "u") != F.coalesce("v_root", "v")).select("u", "v").distinct()
+        apart = cut(apart, "near-apart")
+        if not apart.isEmpty():
+            ids = apart.select(F.col("u").alias("node")).unionByName(apart.select(F.col("v").alias("node"))).distinct()
+            members = stars.select(F.col("u").alias("star"), F.col("v").alias("node")).unionByName(ids.select(F.col("node").alias("star"), "node"))
+            more = cut(bridges(apart, members, sets, least, CHUNK), "near-bridges")
+            if not more.isEmpty():
+                comp = components(found.unionByName(more))
+                comp = cut(comp.unionByName(comp.select(F.col("root").alias("node"), "root").distinct()), "near-comp")
+        # all rows of a component but the first go
+        best = comp.join(named, "node").groupBy("root").agg(F.min(order)["node"].alias("best")).select("best")
+        gone = cut(comp.join(best, F.col("node") == F.col("best"), "left_anti").select("node"), "near-gone")
     # rows to drop: those of dropped nodes, and those that only share the shingles of the row that names their node
-    dropped = reduce(DataFrame.unionByName, gone).withColumn("out", F.lit(True)) if gone else None
+    dropped = gone.withColumn("out", F.lit(True)) if gone is not None else None
     marks = nodes.where("more") if dropped is None else nodes.join(dropped, "node", "left").where("more or out")
     out = F.coalesce(F.col("out"), F.lit(False)) if dropped is not None else F.lit(False)
     marks = cut(marks.select(F.col("sum").alias("m_sum"), F.col("fp").alias("m_fp"), F.col("doc_id").alias("m_id"), F.col("h").alias("m_h"), out.alias("out"),

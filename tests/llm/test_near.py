@@ -247,3 +247,29 @@ def test_bids_are_consistent_over_weights(spark):
     assert abs(first.mean() - 0.5) < 0.03  # uniform: the bid of weight 1 is exponential
     fifth = -np.log1p(-np.array([sorted(b)[3][1] >> 24 for b in got.values()]) / 2.0**39)
     assert abs(fifth.mean() * 7 - 1) < 0.08  # the bid of weight w is exponential with mean 1 / w
+
+
+def test_chains_of_near_copies_are_one_component_at_every_size(spark, monkeypatch):
+    """Of a chain whose ends are far apart one text stays, and star rounds, chunks and deals change nothing."""
+    from lakegram.llm import near_copies
+
+    r = random.Random(5)
+    vocab = [f"w{i}" for i in range(5000)]
+    rows = []
+    for c in range(4):
+        text = [r.choice(vocab) for _ in range(220)]
+        for step in range(14):
+            rows.append((100 * c + step, " ".join(text)))
+            at = (17 * step) % 200
+            text = [*text[:at], *(r.choice(vocab) for _ in range(12)), *text[at + 12 :]]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    sets = {i: near_copies.shingles(t.encode()) for i, t in rows}
+    assert all(near_copies.similarity(sets[100 * c + i], sets[100 * c + i + 1]) >= 0.8 for c in range(4) for i in range(13))
+    assert near_copies.similarity(sets[0], sets[13]) < 0.4
+    # candidates are whole chains here: what is tested is how a cluster is taken apart
+    whole = lambda nodes, *a: near_copies.cut(nodes.select(F.floor(F.col("doc_id") / 100).alias("key"), "node"), "test-clusters")
+    monkeypatch.setattr(near_copies, "candidates", whole)
+    for rounds, chunk in ((2, 512), (0, 512), (1, 3)):
+        monkeypatch.setattr(near_copies, "STAR_ROUNDS", rounds)
+        monkeypatch.setattr(near_copies, "CHUNK", chunk)
+        assert sorted(x["doc_id"] for x in near_copies.drop_near_copies(docs).collect()) == [0, 100, 200, 300]
