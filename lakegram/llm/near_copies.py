@@ -5,17 +5,18 @@ sets of Jaccard similarity s differ in a share acos(2s / (1 + s)) / pi of the bi
 differ in 0.5, give or take 0.03. Vantage-point trees (``simhash.likely_trees``) find pairs that differ in up to ``WITHIN`` bits; what such
 links reach is a cluster. Only texts in clusters are compared by their whole shingle sets.
 
-Pairs of a cluster are not listed at first. In a star round every member is compared with one leader, and those near it are its star. Stars
-and texts in none are then compared by their leaders, pair by pair inside tasks. The Jaccard distance obeys the triangle inequality, so only
-stars whose leaders are at most three times as far apart as near texts can hold a link between their members, and of those only members
-within twice that distance of the other leader are compared. So components are those of all near pairs in a cluster, whatever its size
-and however many star rounds there were: the rounds decide the cost alone.
+Clusters of up to ``DIRECT`` times ``CHUNK`` texts are compared whole inside tasks: small ones many to a task, larger ones as pairs of
+chunks. In a larger cluster every chunk first finds stars, a leader and texts near it. Stars and texts in none are then compared by their
+leaders, pair by pair inside tasks. The Jaccard distance obeys the triangle inequality, so only stars whose leaders are at most three
+times as far apart as near texts can hold a link between their members, and only those are compared member by member. So
+components are those of all near pairs in a cluster, whatever its size: stars and chunks decide the cost alone. Every shuffle of shingle
+sets is as large as the sets of all clusters, but for the chunks of large clusters.
 """
 
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -33,10 +34,12 @@ LANES = 4
 #: Bits of 256 by which candidates may differ: 39 are expected at a similarity of 0.8, with a deviation of 6; unrelated texts have 128.
 WITHIN = 64
 STAR_ROUNDS = 2
-#: Texts that a task compares pair by pair.
+#: Texts of a chunk; a task compares at most two chunks of one cluster.
 CHUNK = 512
-#: A leader with more members is dealt over several tasks.
-DEAL = 64
+#: Chunks up to which a cluster is compared whole.
+DIRECT = 4
+#: Texts of small clusters that a task has on average.
+BUCKET = 256
 _SPREAD = np.random.default_rng(5).integers(1, 2**63, LANES, dtype=np.uint64)
 
 
@@ -78,35 +81,96 @@ def similarity(a: np.ndarray, b: np.ndarray) -> float:
     return both / (len(a) + len(b) - both)
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """Pairs (u, v) whose whole shingle sets have a similarity of ``least`` or more."""
-    often = pairs.groupBy(F.col("u").alias("d_u")).count().where(F.col("count") > DEAL).select("d_u", F.ceil(F.col("count") / DEAL).cast("long").alias("deals"))
-    often = cut(often, "near-often")  # at most a row per DEAL pairs
-    one = F.coalesce(F.col("deals"), F.lit(1))
-    left = sets.join(often, F.col("node") == F.col("d_u"), "left").select(
-        F.col("node").alias("a_node"), F.col("shingles").alias("a"), F.explode(F.sequence(F.lit(0).cast("long"), one - 1)).alias("a_deal"))
-    right = pairs.join(often, F.col("u") == F.col("d_u"), "left").select("u", "v", F.pmod(F.xxhash64("v"), one).alias("deal"))
-    right = right.join(sets.select(F.col("node").alias("b_node"), F.col("shingles").alias("b")), F.col("v") == F.col("b_node")).select("u", "v", "deal", "b")
-    rows = right.join(left, (F.col("u") == F.col("a_node")) & (F.col("deal") == F.col("a_deal"))).select("u", "v", "a", "b")
+class Sets:
+    """Shingle sets that are compared with one another: one pass over all their shingles compares one with all."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for x in batches:
-            near = [similarity(np.frombuffer(a.as_py(), "<u8"), np.frombuffer(b.as_py(), "<u8")) >= least for a, b in zip(x.column(2), x.column(3))]
-            yield x.select(["u", "v"]).filter(pa.array(near, pa.bool_()))
+    def __init__(self, held: Iterable[bytes]):
+        sets = [np.frombuffer(x, "<u8") for x in held]
+        self.size = np.array([len(x) for x in sets], np.int64)
+        self.starts = np.cumsum(self.size) - self.size
+        self.known, self.ids = np.unique(np.concatenate(sets), return_inverse=True)
+        self.mark = np.zeros(len(self.known), np.int32)
 
-    return rows.mapInArrow(run, "u long, v long")
+    def likeness(self, i: int) -> np.ndarray:
+        """Jaccard similarity of set i to every set."""
+        own = self.ids[self.starts[i] : self.starts[i] + self.size[i]]
+        self.mark[own] = 1
+        both = np.add.reduceat(self.mark[self.ids], self.starts)
+        self.mark[own] = 0
+        return both / (self.size + self.size[i] - both)
 
+    def central(self) -> np.ndarray:
+        """All sets, those first whose shingles most sets have."""
+        often = np.bincount(self.ids)
+        return np.argsort(-np.add.reduceat(often[self.ids], self.starts) / self.size, kind="stable")
 
-def _leaders(groups: DataFrame) -> DataFrame:
-    return groups.groupBy("key").agg(F.min_by("node", F.xxhash64("node", "key")).alias("u"))
 
+def forest(sets: Sets, least: float) -> list[tuple[int, int]]:
+    """(i, root) of a spanning forest of all near pairs; a reached set is never compared again."""
+    left, out = np.ones(len(sets.size), bool), []
+    for root in range(len(left)):
+        if not left[root]:
+            continue
+        left[root], queue = False, [root]
+        while queue and left.any():
+            hit = np.flatnonzero(left & (sets.likeness(queue.pop()) >= least)).tolist()
+            left[hit] = False
+            queue += hit
+            out += [(i, root) for i in hit]
+    return out
 
-def star_links(groups: DataFrame, sets: DataFrame, least: float = NEAR, salts: int = 16) -> DataFrame:
-    """(key, node) -> verified links (u, v): v is near u, the leader of its cluster. A cluster has one leader, so links are stars."""
-    lead = _leaders(groups).select(F.col("key").alias("l_key"), "u", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("l_salt"))
-    at = (F.col("key") == F.col("l_key")) & (F.pmod(F.xxhash64("node"), F.lit(salts)) == F.col("l_salt"))
-    members = cut(groups.join(lead, at).where("node != u").select("u", F.col("node").alias("v")), "near-members")
-    return cut(_verified(members, sets, least), "near-links")
+
+def _links(pairs: list[tuple[int, int]]) -> pd.DataFrame:
+    return pd.DataFrame(pairs, columns=["u", "v"]).astype("int64")
+
+
+def _sized(groups: DataFrame, chunk: int) -> DataFrame:
+    """(key, node) of clusters of two or more, with the number of chunks of their cluster."""
+    sizes = groups.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key", F.ceil(F.col("n") / chunk).cast("long").alias("pieces"))
+    return groups.join(sizes, "key")
+
+
+def _pieces(rows: DataFrame) -> DataFrame:
+    """Rows with ``pieces`` -> their rows in every pair (a, b) of chunks; one chunk is a pair with itself."""
+    rows = rows.withColumn("c", F.pmod(F.xxhash64("node"), F.col("pieces"))).withColumn("other", F.explode(F.expr("sequence(0L, pieces - 1)")))
+    return rows.withColumn("a", F.least("c", "other")).withColumn("b", F.greatest("c", "other")).drop("c", "other")
+
+
+def whole_links(rows: DataFrame, sets: DataFrame, least: float = NEAR) -> DataFrame:
+    """(key, node, pieces) -> (u, v): links that span all near pairs of each cluster."""
+    buckets = max(1, math.ceil(rows.count() / BUCKET))
+    small = F.col("pieces") == 1  # many clusters to a group, else each has its own
+    dealt = _pieces(rows).select("key", "node", "a", "b", F.when(small, F.pmod(F.xxhash64("key"), F.lit(buckets))).otherwise(F.col("key")).alias("at"), small.alias("small"))
+    dealt = cut(dealt, "near-dealt")
+
+    def search(g: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for _, x in g.groupby("key"):
+            node = x["node"].tolist()
+            out += [(node[i], node[j]) for i, j in forest(Sets(x["shingles"]), least)]
+        return _links(out)
+
+    found = sets.join(small_side(dealt), "node").groupBy("small", "at", "a", "b").applyInPandas(search, "u long, v long")
+    return cut(found, "near-links")
+
+
+def star_links(groups: DataFrame, sets: DataFrame, seed: int, least: float = NEAR, chunk: int = CHUNK) -> DataFrame:
+    """(key, node) -> links (u, v): v is near u, a leader of a chunk of its cluster. Stars share no text."""
+    rows = _sized(groups, chunk).select("key", "node", F.pmod(F.xxhash64("node", F.lit(seed)), F.col("pieces")).alias("c"))
+
+    def search(g: pd.DataFrame) -> pd.DataFrame:
+        node, held, out = g["node"].tolist(), Sets(g["shingles"]), []
+        left = np.ones(len(node), bool)
+        for i in held.central().tolist():
+            if not left[i]:
+                continue
+            left[i] = False
+            hit = np.flatnonzero(left & (held.likeness(i) >= least)).tolist()
+            left[hit] = False
+            out += [(node[i], node[j]) for j in hit]
+        return _links(out)
+
+    return cut(sets.join(small_side(cut(rows, "near-members")), "node").groupBy("key", "c").applyInPandas(search, "u long, v long"), "near-stars")
 
 
 def pair_links(groups: DataFrame, sets: DataFrame, least: float = NEAR, chunk: int = CHUNK) -> DataFrame:
@@ -114,62 +178,77 @@ def pair_links(groups: DataFrame, sets: DataFrame, least: float = NEAR, chunk: i
 
     Pairs are compared inside tasks; a cluster of over ``chunk`` rows is dealt as pairs of its chunks, which changes no component.
     """
-    sizes = groups.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("long").alias("pieces"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    rows = groups.join(sizes, ["key"]).withColumn("c", F.pmod(F.xxhash64("node"), F.col("pieces")))
-    dealt = rows.withColumn("other", F.explode(F.expr("sequence(0L, pieces - 1)"))).select("key", "node", "star", F.least("c", "other").alias("a"), F.greatest("c", "other").alias("b"))
-    dealt = dealt.join(sets, "node")
+    dealt = cut(_pieces(_sized(groups, chunk)).select("key", "node", "star", "a", "b"), "near-dealt")
 
     def search(g: pd.DataFrame) -> pd.DataFrame:
-        node, star, held = g["node"].to_numpy(np.int64), g["star"].to_numpy(bool), [np.frombuffer(x, "<u8") for x in g["shingles"]]
-        size, part, out = np.array([len(x) for x in held]), np.arange(len(held)), []
-        for i in range(1, len(held)):
+        node, star, held, out = g["node"].to_numpy(np.int64), g["star"].to_numpy(bool), Sets(g["shingles"]), []
+        part = np.arange(len(node))
+        for i in range(1, len(node)):
+            s = held.likeness(i)[:i]
             enough = np.where(star[:i] | star[i], 1 - (1 - least) * (1 + star[:i] + int(star[i])) - 1e-9, least)
-            for j in np.flatnonzero(np.minimum(size[:i], size[i]) >= enough * np.maximum(size[:i], size[i])).tolist():
+            for j in np.flatnonzero(s >= enough).tolist():
                 if part[i] == part[j]:
                     continue
-                s = similarity(held[i], held[j])
-                if s >= least:
-                    out.append((node[i], node[j], True))
+                out.append((node[i], node[j], s[j] >= least))
+                if s[j] >= least:
                     part[part == part[i]] = part[j]
-                elif s >= enough[j]:
-                    out.append((node[i], node[j], False))
-        return pd.DataFrame({"u": [x[0] for x in out], "v": [x[1] for x in out], "near": [x[2] for x in out]}).astype({"u": "int64", "v": "int64", "near": "bool"})
+        return pd.DataFrame(out, columns=["u", "v", "near"]).astype({"u": "int64", "v": "int64", "near": "bool"})
 
-    found = dealt.groupBy("key", "a", "b").applyInPandas(search, "u long, v long, near boolean")
+    found = sets.join(small_side(dealt), "node").groupBy("key", "a", "b").applyInPandas(search, "u long, v long, near boolean")
     return found.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"), "near").distinct()
 
 
 def bridges(apart: DataFrame, members: DataFrame, sets: DataFrame, least: float = NEAR, chunk: int = CHUNK) -> DataFrame:
     """Pairs (u, v) of leaders and (star, node) of all stars -> links between members of both stars: one or more where any is."""
+    sizes = members.groupBy("star").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("long").alias("pieces"))
+    own, far = (sizes.select(F.col("star").alias(x), F.col("pieces").alias(f"{x}_pieces")) for x in ("own", "far"))
     both = apart.select(F.col("u").alias("own"), F.col("v").alias("far")).unionByName(apart.select(F.col("v").alias("own"), F.col("u").alias("far")))
-    asked = cut(both.join(members, F.col("own") == F.col("star")).select("own", "far", "node"), "near-asked")
-    close = cut(_verified(asked.select(F.col("far").alias("u"), F.col("node").alias("v")), sets, 1 - 2 * (1 - least) - 1e-9).select(F.col("u").alias("c_far"), F.col("v").alias("c_node")), "near-close")
-    rows = asked.join(close, (F.col("far") == F.col("c_far")) & (F.col("node") == F.col("c_node")), "left_semi")
-    sizes = rows.groupBy("own", "far").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("long").alias("pieces"))
-    rows = rows.join(sizes, ["own", "far"]).join(sizes.select(F.col("own").alias("far"), F.col("far").alias("own"), F.col("pieces").alias("others")), ["own", "far"])
+    rows = both.join(own, "own").join(far, "far").join(members, F.col("own") == F.col("star"))
     first = F.col("own") < F.col("far")
-    rows = rows.withColumn("c", F.pmod(F.xxhash64("node"), F.col("pieces"))).withColumn("d", F.explode(F.expr("sequence(0L, others - 1)"))).select(
+    rows = rows.withColumn("c", F.pmod(F.xxhash64("node"), F.col("own_pieces"))).withColumn("d", F.explode(F.expr("sequence(0L, far_pieces - 1)"))).select(
         F.least("own", "far").alias("a"), F.greatest("own", "far").alias("b"), F.when(first, F.col("c")).otherwise(F.col("d")).alias("x"), F.when(first, F.col("d")).otherwise(F.col("c")).alias("y"), first.alias("first"), "node")
 
     def search(g: pd.DataFrame) -> pd.DataFrame:
-        left, right = g[g["first"]], g[~g["first"]]
-        held = [np.frombuffer(x, "<u8") for x in right["shingles"]]
-        for u, x in zip(left["node"], left["shingles"]):
-            x = np.frombuffer(x, "<u8")
-            for v, y in zip(right["node"], held):
-                if min(len(x), len(y)) >= least * max(len(x), len(y)) and similarity(x, y) >= least:
-                    return pd.DataFrame({"u": [u], "v": [v]}, dtype="int64")
-        return pd.DataFrame({"u": [], "v": []}, dtype="int64")
+        node, held, left = g["node"].tolist(), Sets(g["shingles"]), g["first"].to_numpy(bool)
+        for i in np.flatnonzero(left).tolist():
+            hit = np.flatnonzero(~left & (held.likeness(i) >= least))
+            if len(hit):
+                return _links([(node[i], node[hit[0]])])
+        return _links([])
+
+    return sets.join(small_side(cut(rows, "near-asked")), "node").groupBy("a", "b", "x", "y").applyInPandas(search, "u long, v long")
 
-    return rows.join(sets, "node").groupBy("a", "b", "x", "y").applyInPandas(search, "u long, v long")
 
+def _whole(comp: DataFrame) -> DataFrame:
+    """Components with a row for the root itself."""
+    return cut(comp.unionByName(comp.select(F.col("root").alias("node"), "root").distinct()), "near-comp")
 
-def _crowded(groups: DataFrame, salts: int = 16) -> DataFrame:
-    """Rows of clusters of two or more."""
-    many = groups.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(
-        F.col("key").alias("m_key"), F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("m_salt"))
-    at = (F.col("key") == F.col("m_key")) & (F.pmod(F.xxhash64("node"), F.lit(salts)) == F.col("m_salt"))
-    return groups.join(many, at, "left_semi")
+
+def large_links(groups: DataFrame, sets: DataFrame, least: float = NEAR, rounds: int = STAR_ROUNDS, chunk: int = CHUNK) -> DataFrame:
+    """(key, node) -> (u, v): links that span all near pairs of each cluster, by stars of its chunks."""
+    stars, rest = groups.select(F.col("key").alias("u"), F.col("node").alias("v")).limit(0), groups
+    for seed in range(rounds):
+        found = star_links(rest, sets, seed, least, chunk)
+        if found.isEmpty():
+            break
+        stars = stars.unionByName(found)
+        used = found.select(F.col("v").alias("node")).unionByName(found.select(F.col("u").alias("node")))
+        rest = cut(rest.join(used, "node", "left_anti"), "near-rest")
+    leads = stars.select(F.col("u").alias("node")).distinct().withColumn("star", F.lit(True))
+    tops = groups.join(stars.select(F.col("v").alias("node")), "node", "left_anti").join(leads, "node", "left").select("key", "node", F.coalesce("star", F.lit(False)).alias("star"))
+    pairs = cut(pair_links(cut(tops, "near-tops"), sets, least, chunk), "near-pairs")
+    found = cut(stars.unionByName(pairs.where("near").select("u", "v")), "near-found")
+    if found.isEmpty() or pairs.where("not near").isEmpty():
+        return found
+    comp = _whole(components(found))
+    ends = [comp.select(F.col("node").alias(x), F.col("root").alias(f"{x}_root")) for x in "uv"]
+    apart = pairs.where("not near").join(ends[0], "u", "left").join(ends[1], "v", "left").where(F.coalesce("u_root", "u") != F.coalesce("v_root", "v")).select("u", "v").distinct()
+    apart = cut(apart, "near-apart")
+    if apart.isEmpty():
+        return found
+    ids = apart.select(F.col("u").alias("node")).unionByName(apart.select(F.col("v").alias("node"))).distinct()
+    members = stars.select(F.col("u").alias("star"), F.col("v").alias("node")).unionByName(ids.select(F.col("node").alias("star"), "node"))
+    return found.unionByName(cut(bridges(apart, members, sets, least, chunk), "near-bridges"))
 
 
 def candidates(nodes: DataFrame, least: float = NEAR, leaf_rows: int = LEAF_ROWS) -> DataFrame:
@@ -213,33 +292,14 @@ def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     sets = cut(sets.mapInArrow(set_rows, "node long, shingles binary"), "near-sets")
     order = F.struct(F.col("b_id").isNull().alias("missing"), "b_id", "node")
 
-    stars = cut(groups.select(F.col("key").alias("u"), F.col("node").alias("v")).limit(0), "near-stars")
-    rest, rounds = groups, 0
-    while rounds < STAR_ROUNDS or not rest.groupBy("key").count().where(F.col("count") > CHUNK).isEmpty():
-        found = star_links(rest, sets, least)
-        if found.isEmpty():
-            break
-        stars, rounds = stars.unionByName(found), rounds + 1
-        used = cut(found.select(F.col("v").alias("node")).unionByName(_leaders(rest).select(F.col("u").alias("node"))), "near-used")
-        rest = cut(_crowded(rest.join(used, "node", "left_anti").select("key", "node")), "near-groups")
-    leads = stars.select(F.col("u").alias("node")).distinct().withColumn("star", F.lit(True))
-    tops = groups.join(stars.select(F.col("v").alias("node")), "node", "left_anti").join(leads, "node", "left").select("key", "node", F.coalesce("star", F.lit(False)).alias("star"))
-    pairs = cut(pair_links(cut(tops, "near-tops"), sets, least, CHUNK), "near-pairs")
-    found = cut(stars.unionByName(pairs.where("near").select("u", "v")), "near-found")
+    sized = cut(_sized(groups, CHUNK), "near-sized")
+    found = whole_links(sized.where(F.col("pieces") <= DIRECT), sets, least)
+    large = cut(sized.where(F.col("pieces") > DIRECT).select("key", "node"), "near-large")
+    if not large.isEmpty():
+        found = found.unionByName(large_links(large, sets, least, STAR_ROUNDS, CHUNK))
     gone = None
     if not found.isEmpty():
-        comp = components(found)
-        comp = cut(comp.unionByName(comp.select(F.col("root").alias("node"), "root").distinct()), "near-comp")
-        ends = [comp.select(F.col("node").alias(x), F.col("root").alias(f"{x}_root")) for x in "uv"]
-        apart = pairs.where("not near").join(ends[0], "u", "left").join(ends[1], "v", "left").where(F.coalesce("u_root", "u") != F.coalesce("v_root", "v")).select("u", "v").distinct()
-        apart = cut(apart, "near-apart")
-        if not apart.isEmpty():
-            ids = apart.select(F.col("u").alias("node")).unionByName(apart.select(F.col("v").alias("node"))).distinct()
-            members = stars.select(F.col("u").alias("star"), F.col("v").alias("node")).unionByName(ids.select(F.col("node").alias("star"), "node"))
-            more = cut(bridges(apart, members, sets, least, CHUNK), "near-bridges")
-            if not more.isEmpty():
-                comp = components(found.unionByName(more))
-                comp = cut(comp.unionByName(comp.select(F.col("root").alias("node"), "root").distinct()), "near-comp")
+        comp = _whole(components(found))
         # all rows of a component but the first go
         best = comp.join(named, "node").groupBy("root").agg(F.min(order)["node"].alias("best")).select("best")
         gone = cut(comp.join(best, F.col("node") == F.col("best"), "left_anti").select("node"), "near-gone")

@@ -273,3 +273,42 @@ def test_chains_of_near_copies_are_one_component_at_every_size(spark, monkeypatc
         monkeypatch.setattr(near_copies, "STAR_ROUNDS", rounds)
         monkeypatch.setattr(near_copies, "CHUNK", chunk)
         assert sorted(x["doc_id"] for x in near_copies.drop_near_copies(docs).collect()) == [0, 100, 200, 300]
+
+
+def test_clusters_are_compared_whole_or_by_stars_alike(spark, monkeypatch):
+    """Links span all near pairs of a cluster, at whatever size it is taken apart, and no round over all sets is made per star."""
+    from lakegram.llm import near_copies
+
+    r = random.Random(8)
+    vocab = [f"w{i}" for i in range(4000)]
+    texts = []
+    for _ in range(3):  # copies of a text with a share of their own: near the text, and partly near one another
+        base = [r.choice(vocab) for _ in range(150)]
+        for i in range(40):
+            at = r.randrange(130)
+            texts.append(" ".join([*base[:at], *(r.choice(vocab) for _ in range(i % 20)), *base[at + i % 20 :]]))
+    held = [near_copies.shingles(t.encode()) for t in texts]
+    near = [[near_copies.similarity(a, b) >= near_copies.NEAR for b in held] for a in held]
+    x = near_copies.Sets([h.astype("<u8").tobytes() for h in held])
+    assert all((x.likeness(i) >= near_copies.NEAR).tolist() == near[i] for i in range(len(held)))
+    want, root = set(), {}
+    for i in range(len(held)):
+        if i not in root:
+            queue = [i]
+            while queue:
+                j = queue.pop()
+                if root.setdefault(j, i) == i:
+                    queue += [k for k in range(len(held)) if near[j][k] and k not in root]
+            want.add(i)
+    assert 3 <= len(want) < 60
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    whole = lambda nodes, *a: near_copies.cut(nodes.select(F.lit(0).cast("long").alias("key"), "node"), "test-clusters")
+    monkeypatch.setattr(near_copies, "candidates", whole)
+    put = near_copies.cut
+    for direct, chunk in ((4, 512), (8, 16), (0, 16)):
+        tags = []
+        monkeypatch.setattr(near_copies, "DIRECT", direct, raising=False)
+        monkeypatch.setattr(near_copies, "CHUNK", chunk)
+        monkeypatch.setattr(near_copies, "cut", lambda df, tag: (tags.append(tag), put(df, tag))[1])
+        assert {d["doc_id"] for d in near_copies.drop_near_copies(docs).collect()} == want
+        assert tags.count("near-members") <= near_copies.STAR_ROUNDS
