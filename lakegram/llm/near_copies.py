@@ -8,9 +8,10 @@ links reach is a cluster. Only texts in clusters are compared by their whole shi
 Clusters of up to ``DIRECT`` times ``CHUNK`` texts are compared whole inside tasks: small ones many to a task, larger ones as pairs of
 chunks. In a larger cluster every chunk first finds stars, a leader and texts near it. Stars and texts in none are then compared by their
 leaders, pair by pair inside tasks. The Jaccard distance obeys the triangle inequality, so only stars whose leaders are at most three
-times as far apart as near texts can hold a link between their members, and only those are compared member by member. So
-components are those of all near pairs in a cluster, whatever its size: stars and chunks decide the cost alone. Every shuffle of shingle
-sets is as large as the sets of all clusters, but for the chunks of large clusters.
+times as far apart as near texts can hold a link between their members. Stars are put in bins, and a star's texts are compared with those
+of each bin that holds such a star which nothing links to it yet: once a bin, not once a star. So components are those of all near
+pairs in a cluster, whatever its size: stars, chunks and bins decide the cost alone. Every shuffle of shingle sets is as large as the sets
+of all clusters, but for the chunks and bins of large clusters.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from lakegram.llm.common import cut, documents, fresh, small_side
@@ -174,49 +175,67 @@ def star_links(groups: DataFrame, sets: DataFrame, seed: int, least: float = NEA
 
 
 def pair_links(groups: DataFrame, sets: DataFrame, least: float = NEAR, chunk: int = CHUNK) -> DataFrame:
-    """(key, node, star) -> (u, v, near): links that span all near pairs of each cluster's leaders, and not near pairs whose stars may be linked.
+    """(key, node) -> (u, v): links that span all near pairs of each cluster's rows, compared as pairs of chunks."""
+    dealt = cut(_pieces(_sized(groups, chunk)).select("key", "node", "a", "b"), "near-dealt")
 
-    Pairs are compared inside tasks; a cluster of over ``chunk`` rows is dealt as pairs of its chunks, which changes no component.
+    def search(g: pd.DataFrame) -> pd.DataFrame:
+        node = g["node"].tolist()
+        return _links([(node[i], node[j]) for i, j in forest(Sets(g["shingles"]), least)])
+
+    return cut(sets.join(small_side(dealt), "node").groupBy("key", "a", "b").applyInPandas(search, "u long, v long"), "near-pairs")
+
+
+def binned(tops: DataFrame, members: DataFrame, chunk: int = CHUNK) -> DataFrame:
+    """(key, node, root) of leaders and (star, node) of their members -> the leaders with a bin of their cluster.
+
+    A star is in one bin. A bin has at most half a chunk of texts before its last star. Leaders are numbered in parts of a
+    cluster, so that no task numbers all of a large one.
     """
-    dealt = cut(_pieces(_sized(groups, chunk)).select("key", "node", "star", "a", "b"), "near-dealt")
+    sizes = members.groupBy(F.col("star").alias("s_star")).agg((F.count(F.lit(1)) + 1).alias("texts"))
+    spread = tops.groupBy(F.col("key").alias("s_key")).agg(F.ceil(F.count(F.lit(1)) / (16 * chunk)).cast("long").alias("spread"))
+    rows = tops.join(sizes, F.col("node") == F.col("s_star"), "left").join(spread, F.col("key") == F.col("s_key")).withColumn("texts", F.coalesce("texts", F.lit(1)))
+    rows = rows.withColumn("deal", F.pmod(F.xxhash64("node"), F.col("spread")))
+    before = F.sum("texts").over(Window.partitionBy("key", "deal").orderBy("root", "node")) - F.col("texts")
+    return rows.withColumn("bin", F.xxhash64("key", "deal", F.floor(before / max(1, chunk // 2)))).select(*tops.columns, "bin")
+
+
+def reached(tops: DataFrame, sets: DataFrame, least: float = NEAR, chunk: int = CHUNK) -> DataFrame:
+    """(key, node, star, root, bin) -> (star, bin): stars and the bins with a star of another root in which a member may be near one of theirs."""
+    dealt = cut(_pieces(_sized(tops, chunk)).select("key", "node", "star", "root", "bin", "a", "b"), "near-dealt")
 
     def search(g: pd.DataFrame) -> pd.DataFrame:
-        node, star, held, out = g["node"].to_numpy(np.int64), g["star"].to_numpy(bool), Sets(g["shingles"]), []
-        part = np.arange(len(node))
-        for i in range(1, len(node)):
-            s = held.likeness(i)[:i]
-            enough = np.where(star[:i] | star[i], 1 - (1 - least) * (1 + star[:i] + int(star[i])) - 1e-9, least)
-            for j in np.flatnonzero(s >= enough).tolist():
-                if part[i] == part[j]:
-                    continue
-                out.append((node[i], node[j], s[j] >= least))
-                if s[j] >= least:
-                    part[part == part[i]] = part[j]
-        return pd.DataFrame(out, columns=["u", "v", "near"]).astype({"u": "int64", "v": "int64", "near": "bool"})
-
-    found = sets.join(small_side(dealt), "node").groupBy("key", "a", "b").applyInPandas(search, "u long, v long, near boolean")
-    return found.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"), "near").distinct()
-
-
-def bridges(apart: DataFrame, members: DataFrame, sets: DataFrame, least: float = NEAR, chunk: int = CHUNK) -> DataFrame:
-    """Pairs (u, v) of leaders and (star, node) of all stars -> links between members of both stars: one or more where any is."""
-    sizes = members.groupBy("star").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("long").alias("pieces"))
-    own, far = (sizes.select(F.col("star").alias(x), F.col("pieces").alias(f"{x}_pieces")) for x in ("own", "far"))
-    both = apart.select(F.col("u").alias("own"), F.col("v").alias("far")).unionByName(apart.select(F.col("v").alias("own"), F.col("u").alias("far")))
-    rows = both.join(own, "own").join(far, "far").join(members, F.col("own") == F.col("star"))
-    first = F.col("own") < F.col("far")
-    rows = rows.withColumn("c", F.pmod(F.xxhash64("node"), F.col("own_pieces"))).withColumn("d", F.explode(F.expr("sequence(0L, far_pieces - 1)"))).select(
-        F.least("own", "far").alias("a"), F.greatest("own", "far").alias("b"), F.when(first, F.col("c")).otherwise(F.col("d")).alias("x"), F.when(first, F.col("d")).otherwise(F.col("c")).alias("y"), first.alias("first"), "node")
+        node, star, root, bins, held = g["node"].to_numpy(np.int64), g["star"].to_numpy(bool), g["root"].to_numpy(np.int64), g["bin"].to_numpy(np.int64), Sets(g["shingles"])
+        out = set()
+        for i in np.flatnonzero(star).tolist():
+            far = np.flatnonzero((root != root[i]) & (held.likeness(i) >= 1 - (1 - least) * (2 + star) - 1e-9))
+            out |= {(node[i], x) for x in bins[far].tolist()} | {(x, bins[i]) for x in node[far].tolist()}
+        return pd.DataFrame(list(out), columns=["star", "bin"]).astype("int64")
+
+    return sets.join(small_side(dealt), "node").groupBy("key", "a", "b").applyInPandas(search, "star long, bin long").distinct()
+
+
+def bridges(asks: DataFrame, tops: DataFrame, members: DataFrame, sets: DataFrame, least: float = NEAR) -> DataFrame:
+    """Stars and the bins they reach -> (u, v): links that span all near pairs of their members.
+
+    A star's texts meet a bin once, however many of its stars they reach: rows are at most the texts times the bins of their cluster.
+    """
+    both = members.select("star", "node").unionByName(tops.select(F.col("node").alias("star"), "node"))
+    own = tops.select(F.col("node").alias("star"), "root", F.col("bin").alias("own"))
+    rows = asks.join(own, "star").join(both, "star").select("node", "root", "own", F.least("own", "bin").alias("a"), F.greatest("own", "bin").alias("b"))
 
     def search(g: pd.DataFrame) -> pd.DataFrame:
-        node, held, left = g["node"].tolist(), Sets(g["shingles"]), g["first"].to_numpy(bool)
-        for i in np.flatnonzero(left).tolist():
-            hit = np.flatnonzero(~left & (held.likeness(i) >= least))
-            if len(hit):
-                return _links([(node[i], node[hit[0]])])
-        return _links([])
+        node, part, held, out = g["node"].tolist(), g["root"].to_numpy(np.int64).copy(), Sets(g["shingles"]), []
+        first = (g["own"] == g["a"]).to_numpy(bool)
+        second = ~first if not first.all() else first  # a bin that meets itself
+        for i in np.flatnonzero(first).tolist():
+            if (other := second & (part != part[i])).any():
+                for j in np.flatnonzero(other & (held.likeness(i) >= least)).tolist():
+                    if part[i] != part[j]:
+                        out.append((node[i], node[j]))
+                        part[part == part[j]] = part[i]
+        return _links(out)
 
-    return sets.join(small_side(cut(rows, "near-asked")), "node").groupBy("a", "b", "x", "y").applyInPandas(search, "u long, v long")
+    return cut(sets.join(small_side(cut(rows, "near-asked")), "node").groupBy("a", "b").applyInPandas(search, "u long, v long"), "near-bridges")
 
 
 def _whole(comp: DataFrame) -> DataFrame:
@@ -236,19 +255,21 @@ def large_links(groups: DataFrame, sets: DataFrame, least: float = NEAR, rounds:
         rest = cut(rest.join(used, "node", "left_anti"), "near-rest")
     leads = stars.select(F.col("u").alias("node")).distinct().withColumn("star", F.lit(True))
     tops = groups.join(stars.select(F.col("v").alias("node")), "node", "left_anti").join(leads, "node", "left").select("key", "node", F.coalesce("star", F.lit(False)).alias("star"))
-    pairs = cut(pair_links(cut(tops, "near-tops"), sets, least, chunk), "near-pairs")
-    found = cut(stars.unionByName(pairs.where("near").select("u", "v")), "near-found")
-    if found.isEmpty() or pairs.where("not near").isEmpty():
+    tops = cut(tops, "near-tops")
+    found = cut(stars.unionByName(pair_links(tops.select("key", "node"), sets, least, chunk)), "near-found")
+    if stars.isEmpty():
         return found
     comp = _whole(components(found))
-    ends = [comp.select(F.col("node").alias(x), F.col("root").alias(f"{x}_root")) for x in "uv"]
-    apart = pairs.where("not near").join(ends[0], "u", "left").join(ends[1], "v", "left").where(F.coalesce("u_root", "u") != F.coalesce("v_root", "v")).select("u", "v").distinct()
-    apart = cut(apart, "near-apart")
-    if apart.isEmpty():
+    tops = tops.join(comp, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    several = tops.groupBy("key").agg((F.max("star") & (F.min("root") != F.max("root"))).alias("several")).where("several").select("key")
+    members = stars.select(F.col("u").alias("star"), F.col("v").alias("node"))
+    tops = cut(binned(tops.join(several, "key", "left_semi"), members, chunk), "near-bins")
+    if tops.isEmpty():
+        return found
+    asks = cut(reached(tops, sets, least, chunk), "near-reached")
+    if asks.isEmpty():
         return found
-    ids = apart.select(F.col("u").alias("node")).unionByName(apart.select(F.col("v").alias("node"))).distinct()
-    members = stars.select(F.col("u").alias("star"), F.col("v").alias("node")).unionByName(ids.select(F.col("node").alias("star"), "node"))
-    return found.unionByName(cut(bridges(apart, members, sets, least, chunk), "near-bridges"))
+    return found.unionByName(bridges(asks, tops, members, sets, least))
 
 
 def candidates(nodes: DataFrame, least: float = NEAR, leaf_rows: int = LEAF_ROWS) -> DataFrame:

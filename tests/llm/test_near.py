@@ -312,3 +312,52 @@ def test_clusters_are_compared_whole_or_by_stars_alike(spark, monkeypatch):
         monkeypatch.setattr(near_copies, "cut", lambda df, tag: (tags.append(tag), put(df, tag))[1])
         assert {d["doc_id"] for d in near_copies.drop_near_copies(docs).collect()} == want
         assert tags.count("near-members") <= near_copies.STAR_ROUNDS
+
+
+def test_stars_meet_bins_not_every_star(spark, monkeypatch):
+    """Many texts within reach of a few stars: links between members are found, and rows do not grow with pairs of stars times their members."""
+    from lakegram.llm import near_copies
+
+    r = random.Random(12)
+    vocab = [f"w{i}" for i in range(4000)]
+    base = [r.choice(vocab) for _ in range(200)]
+
+    def edited(text, words, before=200):
+        at = r.randrange(before - words)
+        return [*text[:at], *(r.choice(vocab) for _ in range(words)), *text[at + words :]]
+
+    close = [edited(base, 12) for _ in range(50)]  # near the base
+    wide = [edited(edited(base, 35, 100), 35) for _ in range(100)]  # within reach of stars, near few
+    beyond = [edited(x, 13) for x in close[:12]]  # near a member of a star, mostly not near its leader
+    texts = [" ".join(x) for x in (*close, *wide, *beyond)]
+    held = [near_copies.shingles(t.encode()) for t in texts]
+    near = [[near_copies.similarity(a, b) >= near_copies.NEAR for b in held] for a in held]
+    want, seen = set(), set()
+    for i in range(len(held)):
+        if i not in seen:
+            want.add(i)
+            queue = [i]
+            while queue:
+                j = queue.pop()
+                seen.add(j)
+                queue += [k for k in range(len(held)) if near[j][k] and k not in seen and k not in queue]
+    assert 60 < len(want) < 120
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    whole = lambda nodes, *a: near_copies.cut(nodes.select(F.lit(0).cast("long").alias("key"), "node"), "test-clusters")
+    monkeypatch.setattr(near_copies, "candidates", whole)
+    monkeypatch.setattr(near_copies, "DIRECT", 0)
+    put, made = near_copies.cut, []
+
+    def counted(df, tag):
+        out = put(df, tag)
+        made.append((tag, out.count()))
+        return out
+
+    monkeypatch.setattr(near_copies, "cut", counted)
+    for chunk in (16, 48):
+        monkeypatch.setattr(near_copies, "CHUNK", chunk)
+        made.clear()
+        assert {d["doc_id"] for d in near_copies.drop_near_copies(docs).collect()} == want
+        asked = [n for tag, n in made if tag == "near-asked"]
+        assert asked and sum(n > 0 for tag, n in made if tag == "near-bridges") == 1
+        assert asked[0] <= len(texts) * (2 * len(texts) / chunk + 1), made
